@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import lang_cnn, packing, suffix_match
+from . import gray_simhash, lang_cnn, packing, suffix_match
 from .common import held_out, table
 
 
@@ -15,6 +15,10 @@ def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lang_cnn.identify(docs, docs.where(~held_out("doc_id", 4)))
 
 
+def op6_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return gray_simhash.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op8_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_match.decontaminate(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
