@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import gray_simhash, lang_cnn, packing, suffix_match
+from . import ctph, gray_simhash, lang_cnn, packing, suffix_match
 from .common import held_out, table
 
 
@@ -19,6 +19,10 @@ def op6_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return gray_simhash.near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op7_document_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ctph.fingerprint_neighbours(table(spark, sf_dir, "documents"))
+
+
 def op8_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_match.decontaminate(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
