@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import ctph, gray_simhash, lang_cnn, packing, suffix_match
+from . import ctph, gray_simhash, lang_cnn, packing, pii, suffix_match
 from .common import held_out, table
 
 
@@ -15,6 +15,10 @@ def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lang_cnn.identify(docs, docs.where(~held_out("doc_id", 4)))
 
 
+def op4_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.find(table(spark, sf_dir, "documents"))
+
+
 def op6_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return gray_simhash.near_duplicates(table(spark, sf_dir, "documents"))
 
