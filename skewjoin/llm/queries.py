@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import ctph, gray_simhash, lang_cnn, packing, pii, repeats, suffix_match
+from . import ctph, gray_simhash, lang_cnn, line_chunks, packing, pii, repeats, suffix_match
 from .common import held_out, table
 
 
@@ -19,6 +19,10 @@ def op4_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find(table(spark, sf_dir, "documents"))
 
 
+def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_chunks.dedup(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def op6_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return gray_simhash.near_duplicates(table(spark, sf_dir, "documents"))
 
