@@ -32,9 +32,9 @@ from pyspark.sql import functions as F
 from .common import LOWER_BYTES, blocks, held_out, map_arrow, materialise
 
 #: (bytes of context, slots as a power of two) of the predictors.
-ORDERS = ((1, 18), (2, 20), (3, 20), (4, 22), (6, 22))
+ORDERS = ((1, 18), (2, 20), (3, 21), (4, 22), (5, 23), (6, 23))
 LONGEST, END, BLOCK_BITS = 6, 0xFF, 16
-PRIOR, GROUP = 0.1, 6
+PRIOR, SPAN, GROUP = 0.1, 13.0, 6
 _SPACES = bytes(32 if 9 <= c <= 13 else c for c in range(256))
 
 
@@ -64,11 +64,11 @@ def slots(keys: np.ndarray, order: int, bits: int) -> Iterator[tuple[np.ndarray,
     context = (keys >> np.uint64(8)) & np.uint64((1 << 8 * order) - 1)
     h = (context + np.uint64(order)) * np.uint64(0x9E3779B97F4A7C15)
     h ^= h >> np.uint64(29)
-    symbol = (keys & np.uint64(0xFF)).astype(np.uint64) | np.uint64(0x100)
+    symbol = (keys & np.uint64(0xFF)) | np.uint64(0x100)
+    bit = symbol.astype(np.int64)
     for i in range(8):
-        node = symbol >> np.uint64(8 - i)
-        x = (h + node * np.uint64(0xD6E8FEB86659FD93)) * np.uint64(0xBF58476D1CE4E5B9)
-        yield (x >> np.uint64(64 - bits)).astype(np.int64), (symbol >> np.uint64(7 - i)) & np.uint64(1)
+        x = (h + (symbol >> np.uint64(8 - i)) * np.uint64(0xD6E8FEB86659FD93)) * np.uint64(0xBF58476D1CE4E5B9)
+        yield (x >> np.uint64(64 - bits)).astype(np.int64), (bit >> 7 - i) & 1
 
 
 def distinct(keys: np.ndarray, times: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
@@ -86,10 +86,10 @@ def distinct(keys: np.ndarray, times: np.ndarray | None = None) -> tuple[np.ndar
 def counts(keys: np.ndarray, times: np.ndarray, order: int, bits: int) -> np.ndarray:
     """Slot counts (2, slots) of bits 0 and 1 after contexts of one length."""
     keys, times = distinct(keys & np.uint64((1 << 8 * (order + 1)) - 1), times)
-    out = np.zeros(2 << bits, np.float64)
+    out = np.zeros(2 << bits, np.int32)
     for at, bit in slots(keys, order, bits):
-        out += np.bincount(at + (bit.astype(np.int64) << bits), weights=times, minlength=2 << bits)
-    return out.reshape(2, -1).astype(np.int64)
+        np.add.at(out, at + (bit << bits), times.astype(np.int32))
+    return out.reshape(2, -1)
 
 
 def squeeze(n: np.ndarray) -> bytes:
@@ -121,7 +121,7 @@ def gather(train: DataFrame, flush: int = 300_000) -> DataFrame:
         seen: Counter = Counter()
         keys, times = np.zeros(0, np.uint64), np.zeros(0, np.int64)
         task = TaskContext.get().partitionId()
-        total = {o: np.zeros((2, 1 << b), np.int64) for o, b in ORDERS}
+        total = {o: np.zeros((2, 1 << b), np.int32) for o, b in ORDERS}
         rows = 0
 
         def settle() -> None:
@@ -254,7 +254,6 @@ def samples(keys: np.ndarray, table: dict[int, np.ndarray]) -> Iterator[tuple]:
         x, level = [], []
         for (o, _), w in zip(ORDERS, walk, strict=True):
             at, bit = next(w)
-            bit = bit.astype(np.int64)
             n0, n1 = (table[o][v][at].astype(np.float32) for v in (0, 1))
             n0, n1 = np.maximum(n0 - (1 - bit), 0), np.maximum(n1 - bit, 0)
             x.append(np.log((n1 + PRIOR) / (n0 + PRIOR)))
@@ -264,14 +263,14 @@ def samples(keys: np.ndarray, table: dict[int, np.ndarray]) -> Iterator[tuple]:
 
 
 class Model:
-    """Predictors as log odds and levels of knowledge, a mixer, and a scoring loop."""
+    """Predictors as log odds and levels of knowledge in 16 bits, a mixer, and a scoring loop."""
 
     def __init__(self, table: dict[int, np.ndarray], mixer: Mixer):
-        self.mixer, self.odds, self.level = mixer, {}, {}
+        self.mixer, self.state = mixer, {}
         for o, _ in ORDERS:
             n0, n1 = table[o][0].astype(np.float32), table[o][1].astype(np.float32)
-            self.odds[o] = np.log((n1 + PRIOR) / (n0 + PRIOR)).astype(np.float16)
-            self.level[o] = known(n0 + n1)
+            odds = np.clip(np.log((n1 + PRIOR) / (n0 + PRIOR)), -SPAN, SPAN)
+            self.state[o] = np.rint((odds + SPAN) * (16383 / (2 * SPAN))).astype(np.uint16) | known(n0 + n1).astype(np.uint16) << 14
 
     def logs(self, keys: np.ndarray, at_once: int = 1 << 17) -> np.ndarray:
         """Log10 probability of each window's symbol, in units of 1e-9."""
@@ -284,10 +283,10 @@ class Model:
                 x, level = [], []
                 for (o, _), w in zip(ORDERS, walk, strict=True):
                     at, bit = next(w)
-                    x.append(self.odds[o][at].astype(np.float32))
-                    level.append(self.level[o][at])
+                    v = self.state[o][at]
+                    x.append((v & 0x3FFF).astype(np.float32) * np.float32(2 * SPAN / 16383) - np.float32(SPAN))
+                    level.append(v >> 14)
                 p = self.mixer.refined(self.mixer.odds(x, Mixer.gate(level, i)), node).astype(np.float64)
-                bit = bit.astype(np.int64)
                 total += np.log10(np.where(bit == 1, p, 1 - p))
                 node = node * 2 + bit
             out[lo : lo + at_once] = np.rint(total * 1e9)
