@@ -245,7 +245,12 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, differ: int = DIFFE
 
 
 def keep_one(docs: DataFrame, shingle: int = SHINGLE, differ: int = DIFFER) -> DataFrame:
-    """The documents that are the first of their component, and one of those with equal ids; all columns of docs."""
-    found = near_duplicates(docs, shingle, differ)
-    first = found.where("doc_id = component_id or component_id is null").select("doc_id").distinct()
-    return docs.join(first, docs["doc_id"].eqNullSafe(first["doc_id"]), "left_semi").dropDuplicates(["doc_id"])
+    """The documents that are the first of their component, one row of those with equal ids, with all columns of docs.
+    Rows without an id stay: nothing tells which of them is first."""
+    found = near_duplicates(docs, shingle, differ).where("doc_id = component_id")
+    first = materialise(found.groupBy("doc_id").agg(F.count("*").alias("rows_with_id")), "first")
+    out = docs.join(first.select("doc_id"), "doc_id", "left_semi").select(*docs.columns)
+    shared = first.where("rows_with_id > 1").select("doc_id")
+    if shared.limit(1).count():
+        out = out.join(shared, "doc_id", "left_anti").select(*docs.columns).unionByName(out.join(shared, "doc_id", "left_semi").select(*docs.columns).dropDuplicates(["doc_id"]))
+    return out.unionByName(docs.where("doc_id is null"))

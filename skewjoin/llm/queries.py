@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import ctph, gray_simhash, lang_cnn, line_chunks, mix_score, packing, pii, repeats, suffix_match
+from . import ctph, gray_simhash, lang_cnn, line_chunks, mix_score, packing, pii, repeats, suffix_match, token_trie
 from .common import held_out, table
 
 
@@ -15,6 +15,10 @@ def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lang_cnn.identify(docs, docs.where(~held_out("doc_id", 4)))
 
 
+def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_trie.count_tokens(table(spark, sf_dir, "documents"))
+
+
 def op3_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix_score.score(table(spark, sf_dir, "documents"))
 
