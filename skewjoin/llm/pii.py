@@ -95,7 +95,7 @@ _WORDS = {
 _DIGIT = {w: d for d, ws in _WORDS.items() for w in ws.split()}
 _AT, _DOT, _PLUS = "at|arroba|arobase", "dot|punto|punkt|point", "plus|más|mas"
 
-_ODD = re.compile(f"[{''.join(map(re.escape, _ALIKE))}{_INVISIBLE}]")
+_FAR = re.compile("[\u00a0\u00ad\u0370-\U0010ffff]")  # all of the above lie there
 _W = "|".join(sorted(_DIGIT, key=len, reverse=True))
 _OPEN, _SHUT = r"[\[({<]\s{0,2}", r"\s{0,2}[\])}>]"
 _AT_SIGN = rf"(?:\s{{0,2}}{_OPEN}(?:{_AT}|@){_SHUT}\s{{0,2}}|\s{{1,2}}(?:{_AT})\s{{1,2}}|\s?@\s?|[-_]at[-_])"
@@ -131,7 +131,7 @@ class Mapped:
 
 
 def characters(m: Mapped) -> None:
-    m.replace([(x.start(), x.end(), _ALIKE.get(x[0], "")) for x in _ODD.finditer(m.text)])
+    m.replace([(x.start(), x.end(), _ALIKE.get(x[0], "")) for x in _FAR.finditer(m.text) if x[0] in _ALIKE or x[0] in _INVISIBLE])
 
 
 def signs(m: Mapped, lo: int, hi: int, pattern: str, sign: str) -> list[tuple[int, int, str]]:
@@ -190,7 +190,7 @@ def spelled_digits(m: Mapped) -> None:
 
 def disguised(text: str) -> dict[str, list[Span]]:
     """Spans in the source of identifiers that only show in the normalised text."""
-    odd, signed, spelled = _ODD.search(text), _TRIGGER.search(text), _THREE_WORDS.search(text)
+    odd, signed, spelled = not text.isascii() and _FAR.search(text), _TRIGGER.search(text), _THREE_WORDS.search(text)
     if not (odd or signed or spelled):
         return {k: [] for k in KINDS}
     m = Mapped(text)
