@@ -7,21 +7,22 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(T.IntegerType())
 def owner_of(k: pd.Series, n: pd.Series) -> pd.Series:
     """The node that owns a key."""
     return (k % n).astype("int32")
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def balance(x: pd.Series) -> float:
     """Largest over mean."""
     return float(x.max() / x.mean())
 
 
-@F.udtf(returnType="t: bigint")
+@F.udtf(returnType=T.StructType([T.StructField("t", T.LongType())]))
 class Thresholds:
     """Powers of two from lo to hi."""
 
@@ -32,7 +33,7 @@ class Thresholds:
             t *= 2
 
 
-@F.udtf(returnType="salt: int")
+@F.udtf(returnType=T.StructType([T.StructField("salt", T.IntegerType())]))
 class Salts:
     def eval(self, n: int) -> Iterator[tuple[int]]:
         for i in range(n):
