@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import ctph, gray_simhash, lang_cnn, line_chunks, mix_score, packing, pii, repeats, suffix_match, token_trie
+from . import ctph, gray_simhash, lang_cnn, line_chunks, mix_score, packing, pii, repeats, sql, suffix_match, token_trie
 from .common import held_out, table
 
 
@@ -56,4 +56,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op8_benchmark_decontamination": sql.decontamination()}
