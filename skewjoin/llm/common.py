@@ -78,7 +78,8 @@ def map_arrow(df: DataFrame, rows: Callable[[dict[str, list]], Iterator[dict]],
 
 
 def components(edges: DataFrame, max_rounds: int = 40) -> DataFrame:
-    """Connected components of edges (u, v): returns (node, component), the smallest node reachable, without isolated nodes.
+    """Connected components of edges (u, v): returns (node, component) for every node that isn't
+    itself the smallest of its component.
 
     Alternates the two star contractions on (larger, smaller) edges until nothing changes; each round is
     written to the shared folder. Hubs are only ever met by aggregations that combine on the map side and

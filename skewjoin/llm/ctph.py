@@ -67,7 +67,7 @@ def pieces(b: np.ndarray, ends: np.ndarray) -> np.ndarray:
         s, e = np.maximum(starts[a:z], lo) - lo, np.minimum(ends[a:z], lo + len(x)) - lo
         here = (sums[e] - sums[s]) * _BACK[s]
         if z > a and starts[a] < lo:  # the piece began in an earlier part
-            here[0] *= np.uint64(pow(int(_ODD), lo - int(starts[a]), 1 << 64))
+            here[:1] *= np.uint64(pow(int(_ODD), lo - int(starts[a]), 1 << 64))
         out[a:z] += here
     out ^= out >> np.uint64(31)
     out *= np.uint64(0xBF58476D1CE4E5B9)

@@ -68,7 +68,7 @@ class ByteNet:
         z = np.exp(z - z.max(1, keepdims=True))
         q = z / z.sum(1, keepdims=True)
         n = len(x)
-        loss = -float(np.log(q[np.arange(n), y] + 1e-9).mean())
+        loss = -float(np.log(np.maximum(q[np.arange(n), y], 1e-30)).mean())
         q[np.arange(n), y] -= 1
         q /= n
         g = (q @ self.p["out"].T) * (pooled > 0)
