@@ -29,12 +29,14 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER_BYTES, blocks, held_out, map_arrow, materialise
+from .common import LOWER_BYTES, blocks, expected_bytes, held_out, map_arrow, materialise
 
 #: (bytes of context, slots as a power of two) of the predictors.
 ORDERS = ((1, 18), (2, 20), (3, 21), (4, 22), (5, 23), (6, 23))
 LONGEST, END, BLOCK_BITS = 6, 0xFF, 16
 PRIOR, SPAN, GROUP = 0.1, 13.0, 6
+#: Bytes of the table that a gathering task reads at least, and windows whose logs a worker keeps.
+SPLIT, REMEMBERED = 32 << 20, 3_000_000
 _SPACES = bytes(32 if 9 <= c <= 13 else c for c in range(256))
 
 
@@ -83,13 +85,15 @@ def distinct(keys: np.ndarray, times: np.ndarray | None = None) -> tuple[np.ndar
     return keys[first], n
 
 
-def counts(keys: np.ndarray, times: np.ndarray, order: int, bits: int) -> np.ndarray:
-    """Slot counts (2, slots) of bits 0 and 1 after contexts of one length."""
+def counts(keys: np.ndarray, times: np.ndarray, order: int, bits: int, out: np.ndarray | None = None) -> np.ndarray:
+    """Slot counts (2, slots) of bits 0 and 1 after contexts of one length, added to `out`."""
     keys, times = distinct(keys & np.uint64((1 << 8 * (order + 1)) - 1), times)
-    out = np.zeros(2 << bits, np.int32)
+    out = np.zeros((2, 1 << bits), np.int32) if out is None else out
+    flat = out.reshape(-1)
+    times = times.astype(np.int32)
     for at, bit in slots(keys, order, bits):
-        np.add.at(out, at + (bit << bits), times.astype(np.int32))
-    return out.reshape(2, -1)
+        np.add.at(flat, at + (bit << bits), times)
+    return out
 
 
 def squeeze(n: np.ndarray) -> bytes:
@@ -127,7 +131,7 @@ def gather(train: DataFrame, flush: int = 300_000) -> DataFrame:
         def settle() -> None:
             nonlocal keys, times
             for o, b in ORDERS:
-                total[o] += counts(keys, times, o, b)
+                counts(keys, times, o, b, total[o])
             keys, times = keys[:0], times[:0]
 
         for b in batches:
@@ -154,7 +158,8 @@ def gather(train: DataFrame, flush: int = 300_000) -> DataFrame:
                     if part.any():
                         yield out(1, ord=[o], block=[k], task=[task], payload=[squeeze(part)])
 
-    return train.select("text").mapInArrow(run, GATHERED)
+    # a task's table has a floor, so small splits are read together
+    return train.select("text").coalesce(max(1, min(1_000_000, -(-expected_bytes(train) // SPLIT)))).mapInArrow(run, GATHERED)
 
 
 def tables(gathered: DataFrame) -> dict[int, np.ndarray]:
@@ -267,10 +272,27 @@ class Model:
 
     def __init__(self, table: dict[int, np.ndarray], mixer: Mixer):
         self.mixer, self.state = mixer, {}
-        for o, _ in ORDERS:
-            n0, n1 = table[o][0].astype(np.float32), table[o][1].astype(np.float32)
-            odds = np.clip(np.log((n1 + PRIOR) / (n0 + PRIOR)), -SPAN, SPAN)
-            self.state[o] = np.rint((odds + SPAN) * (16383 / (2 * SPAN))).astype(np.uint16) | known(n0 + n1).astype(np.uint16) << 14
+        for o, bits in ORDERS:
+            state = np.empty(1 << bits, np.uint16)
+            for lo in range(0, 1 << bits, 1 << 18):
+                n0, n1 = (table[o][v, lo : lo + (1 << 18)].astype(np.float32) for v in (0, 1))
+                odds = np.clip(np.log((n1 + PRIOR) / (n0 + PRIOR)), -SPAN, SPAN)
+                state[lo : lo + (1 << 18)] = np.rint((odds + SPAN) * (16383 / (2 * SPAN))).astype(np.uint16) | known(n0 + n1).astype(np.uint16) << 14
+            self.state[o] = state
+        self.met, self.met_logs = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+
+    def remembered(self, keys: np.ndarray) -> np.ndarray:
+        """logs() of sorted distinct windows; a worker keeps those it has met, so that common windows are evaluated once."""
+        at = np.minimum(np.searchsorted(self.met, keys), max(0, len(self.met) - 1))
+        new = np.flatnonzero(self.met[at] != keys) if len(self.met) else np.arange(len(keys))
+        out = self.met_logs[at] if len(self.met) else np.empty(len(keys), np.int64)
+        out[new] = self.logs(keys[new])
+        room = REMEMBERED - len(self.met)
+        if room > 0 and len(new):
+            new = new[:: -(-len(new) // room)]
+            place = np.searchsorted(self.met, keys[new])
+            self.met, self.met_logs = np.insert(self.met, place, keys[new]), np.insert(self.met_logs, place, out[new])
+        return out
 
     def logs(self, keys: np.ndarray, at_once: int = 1 << 17) -> np.ndarray:
         """Log10 probability of each window's symbol, in units of 1e-9."""
@@ -306,7 +328,7 @@ class Model:
             s = k[order]
             new = np.r_[True, s[1:] != s[:-1]]
             value = np.empty(len(k), np.int64)
-            value[order] = self.logs(s[new])[np.cumsum(new) - 1]
+            value[order] = self.remembered(s[new])[np.cumsum(new) - 1]
             sums = np.r_[0, np.cumsum(value)]
             ends = np.cumsum(sizes)
             for (i, lo, hi), e, n in zip(part, ends.tolist(), sizes.tolist(), strict=True):
@@ -337,7 +359,7 @@ def fit(gathered: DataFrame, train: DataFrame, sample_rows: int = 800, sample_ch
 SCORED = "rid long, doc_id long, held_out boolean, n_tokens long, n_bytes long, part_known long, part_sum double, score double, rare array<struct<word:binary,n:long>>"
 
 
-def score(docs: DataFrame, fold: int = 7, frequent: int = 1 << 17, **options) -> DataFrame:
+def score(docs: DataFrame, fold: int = 7, frequent: int = 1 << 18, **options) -> DataFrame:
     """Per document: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, bits_per_byte."""
     spark = docs.sparkSession
     d = docs.select("doc_id", "text", held_out("doc_id", fold).alias("held_out"))
