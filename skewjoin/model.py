@@ -42,9 +42,9 @@ class JoinSpec:
         left, right = list(self.r_cols), list(self.s_cols)
         return left if self.how in ("left_semi", "left_anti") else right if self.how in ("right_semi", "right_anti") else left + right
 
-    def r(self, df: DataFrame) -> DataFrame:
+    def r(self, df: DataFrame, *more: str) -> DataFrame:
         """Keys and needed columns of r only: what an exchange carries."""
-        return df.select(*[_key(df, a).alias(k) for (a, _), k in zip(self.on, self.keys, strict=True)], *self.r_cols)
+        return df.select(*[_key(df, a).alias(k) for (a, _), k in zip(self.on, self.keys, strict=True)], *self.r_cols, *more)
 
     def s(self, df: DataFrame, cl: Cluster) -> DataFrame:
         return df.select(cl.node(df).alias(NODE), *[_key(df, b).alias(k) for (_, b), k in zip(self.on, self.keys, strict=True)], *self.s_cols)

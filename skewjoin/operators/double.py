@@ -19,7 +19,7 @@ def double_skew_join(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster, t_
         raise ValueError("double-skew joins are inner joins")
     keys, home = spec.keys, [NODE, *spec.keys]
     r_cl = Cluster(cl.n, r_node, cl.dest, cl.place, cl.persist, cl.broadcast_limit)
-    a = spec.r(r).withColumn(NODE, r_cl.node(r))
+    a = spec.r(r.withColumn(NODE, r_cl.node(r)), NODE)
     a_cool, a_hot = split(with_local_count(cl.placed(a), keys), t_r)
     b_cool, b_hot = split(with_local_count(cl.placed(spec.s(s, cl)), keys), t_s)
     a_asks, b_asks = requests(a_hot, keys), requests(b_hot, keys)

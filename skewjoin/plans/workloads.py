@@ -121,13 +121,13 @@ def inputs(spark: SparkSession, sf_dir: str, workload: str, n: int = N) -> tuple
 def staircase(spark: SparkSession, n: int) -> DataFrame:
     """One key that occurs n, n - 1, ..., 1 times on nodes 0 to n - 1."""
     nodes = spark.range(n).select(F.col("id").cast("int").alias("node"))
-    return nodes.select("node", F.lit(0).cast("long").alias("k"), F.explode(F.sequence(F.lit(1), F.lit(n) - F.col("node"))).cast("long").alias("s_v"))
+    return nodes.select("node", F.lit(0).cast("long").alias("k"), F.explode(F.sequence(F.lit(1).cast("long"), (F.lit(n) - F.col("node")).cast("long"))).alias("s_v"))
 
 
 def midskew(spark: SparkSession, n: int, keys: int, reps: int) -> DataFrame:
     """Each node holds keys of its own, every one `reps` times."""
     k = spark.range(n * keys).select(F.expr(f"cast(id div {keys} as int)").alias("node"), F.col("id").alias("k"))
-    return k.select("node", "k", F.explode(F.sequence(F.lit(1), F.lit(reps))).cast("long").alias("s_v"))
+    return k.select("node", "k", F.explode(F.sequence(F.lit(1).cast("long"), F.lit(reps).cast("long"))).alias("s_v"))
 
 
 # --- the same inputs for DuckDB -------------------------------------------------------------------------------------
