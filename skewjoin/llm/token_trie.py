@@ -36,7 +36,9 @@ class Pieces:
     def __init__(self, ranked: list[str], shift: float = 2.7, byte_cost: float = 2.0):
         norm = math.log(sum(1 / (r + shift) for r in range(len(ranked)))) if ranked else 0.0
         self.log = {p: -math.log(r + shift) - norm for r, p in enumerate(ranked)}
-        self.longest = max(map(len, ranked), default=1)
+        # every ending of a piece: its log probability, or None where only longer pieces end so
+        self.endings: dict[str, float | None] = dict.fromkeys(p[i:] for p in ranked for i in range(len(p)))
+        self.endings |= self.log
         self.byte = (min(self.log.values()) if ranked else 0.0) - byte_cost
 
     def single(self, c: str) -> tuple[float, int]:
@@ -71,11 +73,14 @@ def step(word: str, d: int, before: list[tuple[float, int]], vocabulary: Pieces)
     """Best (score, tokens) of word[:d], given those of its shorter prefixes."""
     s, n = vocabulary.single(word[d - 1])
     best = (before[d - 1][0] + s, before[d - 1][1] + n)
-    log = vocabulary.log
-    for k in range(2, min(d, vocabulary.longest) + 1):
-        if (s := log.get(word[d - k : d])) is not None:
-            b = before[d - k]
-            if (score := b[0] + s) > best[0] or score == best[0] and b[1] + 1 < best[1]:
+    endings = vocabulary.endings
+    for s in range(d - 2, -1, -1):
+        p = endings.get(word[s:d], 0)
+        if p == 0:
+            break  # no piece ends like this
+        if p is not None:
+            b = before[s]
+            if (score := b[0] + p) > best[0] or score == best[0] and b[1] + 1 < best[1]:
                 best = (score, b[1] + 1)
     return best
 
@@ -93,27 +98,31 @@ class Trie:
 
     def __init__(self, vocabulary: Pieces, nodes: int = 400_000, long: int = 1000):
         self.vocabulary, self.most, self.long = vocabulary, nodes, long
+        self.terminal: dict[str, tuple[float, int]] = {}
         self.clear()
 
     def clear(self) -> None:
-        self.children: list[dict[str, int]] = [{}]
+        """A new trie; terminals met since the last one are kept aside, so that common pre-tokens needn't be inserted again."""
+        self.child: dict[tuple[int, str], int] = {}
         self.state: list[tuple[float, int]] = [(0.0, 0)]
-        self.terminal: dict[str, tuple[float, int]] = {}
+        self.earlier, self.terminal = self.terminal, {}
 
     def get(self, pretoken: str) -> tuple[float, int]:
         if (found := self.terminal.get(pretoken)) is not None:
             return found
+        if (found := self.earlier.get(pretoken)) is not None:
+            self.terminal[pretoken] = found
+            return found
         word = pretoken.replace(" ", "▁")
         if len(word) > self.long:
             return alone(word, self.vocabulary)
-        if len(self.state) > self.most:
+        if len(self.state) > self.most or len(self.terminal) > self.most:
             self.clear()
         node, path = 0, [self.state[0]]
         for d, c in enumerate(word, 1):
-            below = self.children[node].get(c)
+            below = self.child.get((node, c))
             if below is None:
-                below = self.children[node][c] = len(self.state)
-                self.children.append({})
+                below = self.child[node, c] = len(self.state)
                 self.state.append(step(word, d, path, self.vocabulary))
             node = below
             path.append(self.state[node])
