@@ -212,11 +212,12 @@ def _without(docs: DataFrame, items: list, window: int, shard_words: int = 2_000
     def run(batches):
         import pyarrow as pa
 
-        tests = held.setdefault("tests", None) or held.update(tests=TestSuffixes(items, window)) or held["tests"]
+        if "tests" not in held:
+            held["tests"] = TestSuffixes(items, window)
         for b in batches:
             for lo in range(0, b.num_rows, 2000):
                 part = b.slice(lo, 2000)
-                keep = [not h for _, _, h, _ in found_in(part.column(part.schema.get_field_index("text")).to_pylist(), tests, shard_words)]
+                keep = [not h for _, _, h, _ in found_in(part.column(part.schema.get_field_index("text")).to_pylist(), held["tests"], shard_words)]
                 yield part.filter(pa.array(keep, pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)
