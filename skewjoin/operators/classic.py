@@ -64,3 +64,8 @@ def native_join(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster, hint: s
     """Spark's own join of the two sides, with a hint for r or as the optimizer likes."""
     a, b = spec.r(r), spec.s(s, cl).drop(NODE)
     return spec.finish(join_sides(a.hint(hint) if hint else a, b, spec.keys, spec.how))
+
+
+def auto_roles(a: DataFrame, b: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(r, s): the side that the optimizer expects to be smaller, then the other."""
+    return (a, b) if size_of(a) <= size_of(b) else (b, a)

@@ -53,6 +53,17 @@ def saving(spark: SparkSession, sf: str, x: str) -> DataFrame:
     return parts[0].unionByName(parts[1])
 
 
+def size_scaling(spark: SparkSession, sf: str) -> DataFrame:
+    """Both hybrids' least totals over thresholds above 0, on half of both sides and on all."""
+    r, s = w.inputs(spark, sf, "zipf14_range")
+    out = None
+    for size, r_, s_ in (("half", r.where("k % 2 = 0"), s.where("k % 2 = 0")), ("full", r, s)):
+        for m in ("hybrid_query", "hybrid_duplication"):
+            one = lg.received_by_threshold(m, r_, s_, N, THRESHOLDS).where("t > 0").groupBy("method").agg(F.min("total_half").alias("total_half")).withColumn("size", F.lit(size))
+            out = one if out is None else out.unionByName(one)
+    return out
+
+
 def profile_roundtrip(spark: SparkSession, sf: str) -> DataFrame:
     counts = lg.local_counts(w.natural_fact(spark, sf))
     path = scratch(spark, "profile")
@@ -123,7 +134,7 @@ def queries() -> dict:
         "held_rows_zipf1": lambda spark, sf: lg.held_rows(w.inputs(spark, sf, "zipf1")[1], 16),
         "count_control_zipf1": lambda spark, sf: lg.count_control(w.inputs(spark, sf, "zipf1")[1], N, 16),
         "suggest_threshold": lambda spark, sf: skew.suggest_threshold(lg.local_counts(w.inputs(spark, sf, "zipf1")[1])),
-        "profile_roundtrip": profile_roundtrip, "local_hot_sketch": _sketch_recall, "phase_times_hybrid": phase_times, "speedup_over_hash": scalability, "midskew_receipts": midskew,
+        "profile_roundtrip": profile_roundtrip, "local_hot_sketch": _sketch_recall, "phase_times_hybrid": phase_times, "speedup_over_hash": scalability, "midskew_receipts": midskew, "size_scaling": size_scaling,
         "sweep_hybrid_query": lambda spark, sf: sweep(spark, sf, "hybrid_query"), "sweep_hybrid_duplication": lambda spark, sf: sweep(spark, sf, "hybrid_duplication"),
     }
     return q
@@ -190,6 +201,12 @@ def oracle_sql() -> dict[str, str]:
         avg = f"CAST(total_half AS DOUBLE) / {2 * N}"
         parts = " UNION ALL ".join(f"SELECT method, {avg} AS avg_received, CAST(max_half AS DOUBLE) / 2 AS max_received, CAST(max_half AS DOUBLE) / 2 / ({avg}) AS balance FROM (WITH {ledger_ctes(m, joins.threshold(x), N)} {SUMMARY})" for m in ("hash", "hybrid_duplication", "hybrid_query", "query"))
         out[f"balance_{x}"] = f"{_with(x)} {parts}"
+    parts = []
+    for size, few in (("half", " WHERE k % 2 = 0"), ("full", "")):
+        head = f"{w.inputs_sql('zipf14_range')}, r2 AS (SELECT * FROM r{few}), c AS (SELECT node, k, count(*) AS c FROM s{few} GROUP BY node, k)"
+        for m in ("hybrid_query", "hybrid_duplication"):
+            parts.append(f"SELECT method, min(total_half) AS total_half, '{size}' AS size FROM ({head} {by_t_sql(m, 'zipf14_range').replace('FROM r)', 'FROM r2)').replace('FROM r GROUP', 'FROM r2 GROUP')}) WHERE t > 0 GROUP BY method")
+    out["size_scaling"] = " UNION ALL ".join(parts)
     z = _with("zipf1")
     out["redundant_hybrid_query"] = "SELECT 'hybrid_query' AS method, CAST(0 AS BIGINT) AS redundant"
     out["redundant_hybrid_duplication"] = f"{_with('zipf1_range')}, h AS (SELECT DISTINCT k FROM c WHERE c > 16), sent AS (SELECT k, i AS node FROM h, range({N}) q(i)) SELECT 'hybrid_duplication' AS method, count(*) AS redundant FROM r JOIN sent USING (k) WHERE NOT EXISTS (SELECT 1 FROM c WHERE c.k = sent.k AND c.node = sent.node)"
