@@ -135,8 +135,8 @@ def gather(train: DataFrame, flush: int = 300_000) -> DataFrame:
             keys, times = keys[:0], times[:0]
 
         for b in batches:
-            texts = b.column(0).to_pylist()
-            for lo, hi in blocks(texts, 4 << 20):
+            parts = (b.column(0).slice(at, 1000).to_pylist() for at in range(0, b.num_rows, 1000))
+            for texts, lo, hi in ((p, lo, hi) for p in parts for lo, hi in blocks(p, 2 << 20)):
                 data = [(t or "").encode("utf-8", "surrogatepass") for t in texts[lo:hi]]
                 for t in data:
                     seen.update(words(t))
@@ -147,7 +147,7 @@ def gather(train: DataFrame, flush: int = 300_000) -> DataFrame:
                     seen.clear()
                 k, n = distinct(windows(data)[0])
                 keys, times = distinct(np.r_[keys, k], np.r_[times, n])
-                if len(keys) > 4_000_000:
+                if len(keys) > 1_200_000:
                     settle()
         if rows:
             yield out(len(seen), word=list(seen), n=list(seen.values()))
