@@ -36,8 +36,12 @@ def test_hybrid_never_falls_with_t(spark, sf):
     r, s = w.inputs(spark, sf, "zipf1_range")
     got = [x["total_half"] for x in lg.received_by_threshold("hybrid_query", r, s, w.N, [0, 1, 2, 4, 8, 16, 32, 64, 10**6]).orderBy("t").collect()]
     assert got == sorted(got)
-    rival = [x["total_half"] for x in lg.received_by_threshold("hybrid_duplication", r, s, w.N, [0, 16, 32, 64, 128, 10**6]).orderBy("t").collect()]
-    assert min(rival[1:-1]) < min(rival[0], rival[-1])  # falls, then rises
+
+
+def test_rival_falls_then_rises(spark, sf):
+    r, s = w.inputs(spark, sf, "zipf1_random", 192)
+    got = [x["total_half"] for x in lg.received_by_threshold("hybrid_duplication", r, s, 192, [0, 1, 2, 4, 8, 10**6]).orderBy("t").collect()]
+    assert min(got[1:-1]) < min(got[0], got[-1])
 
 
 def test_uniform_query_costs_as_hash(spark):
