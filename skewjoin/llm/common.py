@@ -37,11 +37,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def expected_bytes(df: DataFrame) -> int:
-    """Bytes of df's rows as the optimizer expects them."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-
-
 def remainder(column: str, modulus: int) -> F.Column:
     """crc32 of the value as text, modulo; null stays null."""
     return F.crc32(F.col(column).cast("string").cast("binary")) % modulus

@@ -29,14 +29,14 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER_BYTES, blocks, expected_bytes, held_out, map_arrow, materialise
+from .common import LOWER_BYTES, blocks, held_out, map_arrow, materialise
 
 #: (bytes of context, slots as a power of two) of the predictors.
 ORDERS = ((1, 18), (2, 20), (3, 21), (4, 22), (5, 23), (6, 23))
 LONGEST, END, BLOCK_BITS = 6, 0xFF, 16
 PRIOR, SPAN, GROUP = 0.1, 13.0, 6
-#: Bytes of the table that a gathering task reads at least, and windows whose logs a worker keeps.
-SPLIT, REMEMBERED = 32 << 20, 3_000_000
+#: Windows whose logs a worker keeps.
+REMEMBERED = 3_000_000
 _SPACES = bytes(32 if 9 <= c <= 13 else c for c in range(256))
 
 
@@ -158,8 +158,7 @@ def gather(train: DataFrame, flush: int = 300_000) -> DataFrame:
                     if part.any():
                         yield out(1, ord=[o], block=[k], task=[task], payload=[squeeze(part)])
 
-    # a task's table has a floor, so small splits are read together
-    return train.select("text").coalesce(max(1, min(1_000_000, -(-expected_bytes(train) // SPLIT)))).mapInArrow(run, GATHERED)
+    return train.select("text").mapInArrow(run, GATHERED)
 
 
 def tables(gathered: DataFrame) -> dict[int, np.ndarray]:
