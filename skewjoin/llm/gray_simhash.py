@@ -11,6 +11,10 @@ A file of over `most` fingerprints is filed again by d+1 blocks of the bits not
 
 Null and empty texts have fingerprint zero and are linked like any other; repeated rows share their component;
 an empty table gives no rows. Rows with a null id are kept with a null component unless others link to them.
+
+The pipeline's stage (keep_one) has terms of its own: five-word shingles and a Jaccard similarity of 0.8 or more. Such
+pairs differ in some 10 of 64 bits and in up to 18 or so, for which the blocks would be of three bits and find every pair;
+so its candidates share a band of min-hashes, and each is verified by its exact similarity.
 """
 
 from __future__ import annotations
@@ -20,10 +24,10 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import LOWER_BYTES, components, map_arrow, materialise
+from .common import LOWER_BYTES, blocks, components, map_arrow, materialise
 
 SEED, SHINGLE, BITS, DIFFER = 42, 4, 64, 4
 ONE = np.uint64(1)
@@ -244,13 +248,108 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, differ: int = DIFFE
     return prints.join(label, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def keep_one(docs: DataFrame, shingle: int = SHINGLE, differ: int = DIFFER) -> DataFrame:
-    """The documents that are the first of their component, one row of those with equal ids, with all columns of docs.
-    Rows without an id stay: nothing tells which of them is first."""
-    found = near_duplicates(docs, shingle, differ).where("doc_id = component_id")
-    first = materialise(found.groupBy("doc_id").agg(F.count("*").alias("rows_with_id")), "first")
+#: The stage's own terms: words of a shingle, least Jaccard similarity; bands of min-hashes and hashes of each. A pair at
+#: just 0.8 shares no band with probability (1 - 0.8**6)**32 = 6e-5.
+WORDS, ALIKE, BANDS, ROWS = 5, 0.8, 32, 6
+_TURN = np.random.default_rng(SEED).integers(0, 1 << 64, (2, BANDS * ROWS), np.uint64) | np.uint64(1)
+
+
+def shingle_set(text: str | None, shingle: int = WORDS) -> np.ndarray:
+    """Sorted distinct hashes of the shingles; a text of fewer words is one shingle."""
+    return np.unique(np.concatenate([np.zeros(0, np.uint64), *hashes(text, shingle)]))
+
+
+def set_key(own: np.ndarray) -> int:
+    return signed(xxhash.xxh3_64_intdigest(own.tobytes(), SEED))
+
+
+def bands(sets: list[np.ndarray]) -> list[list[int]]:
+    """The bands' hashes of each set; none of an empty one."""
+    full = [s for s in sets if len(s)]
+    if not full:
+        return [[] for _ in sets]
+    h, at = np.concatenate(full), np.cumsum([0, *map(len, full[:-1])])
+    least = np.stack([np.minimum.reduceat(h * a + b, at) for a, b in zip(*_TURN, strict=True)], 1)
+    found = iter([[signed(xxhash.xxh3_64_intdigest(r[k * ROWS : (k + 1) * ROWS].tobytes(), k)) for k in range(BANDS)] for r in least])
+    return [next(found) if len(s) else [] for s in sets]
+
+
+def marks(docs: DataFrame, shingle: int = WORDS) -> DataFrame:
+    """doc_id, key (of the set of shingles), bands."""
+
+    def rows(cols: dict) -> Iterator[dict]:
+        for lo, hi in blocks(cols["text"], 1 << 20):
+            sets = [shingle_set(t, shingle) for t in cols["text"][lo:hi]]
+            yield {"doc_id": cols["doc_id"][lo:hi], "key": [set_key(s) for s in sets], "bands": bands(sets)}
+
+    return map_arrow(docs.select("doc_id", "text"), rows, "doc_id long, key long, bands array<long>")
+
+
+def alike(pairs: DataFrame, sets: DataFrame, least: float = ALIKE) -> DataFrame:
+    """The keys of pairs (key, first) whose sets' exact Jaccard similarity is `least` or more."""
+
+    def rows(cols: dict) -> Iterator[dict]:
+        out = []
+        for k, a, b in zip(cols["key"], cols["own"], cols["other"], strict=True):
+            a, b = np.frombuffer(a, np.uint64), np.frombuffer(b, np.uint64)
+            if min(len(a), len(b)) + 1e-9 < least * max(len(a), len(b)):
+                continue
+            both = len(np.intersect1d(a, b, assume_unique=True))
+            if both + 1e-9 >= least * (len(a) + len(b) - both):
+                out.append(k)
+        yield {"key": out}
+
+    own, other = sets.select("key", F.col("hashes").alias("own")), sets.select(F.col("key").alias("first"), F.col("hashes").alias("other"))
+    # the first of a large group is on many pairs: the last join, which adaptive execution splits
+    return map_arrow(pairs.join(own, "key").join(other, "first").select("key", "own", "other"), rows, "key long")
+
+
+def later_copies(docs: DataFrame, nodes: DataFrame, shingle: int = WORDS, least: float = ALIKE) -> DataFrame:
+    """(key): nodes (key, rep, bands) that have a near copy before them.
+
+    Nodes that share a band are compared with the first of it; those alike leave all bands, the first leaves its own, and
+    the rest goes on, with four times as many firsts each round, until no band has two nodes. So each node that goes is alike to an earlier one, no two of those that
+    stay share a band and are alike, and a group of near copies takes as many comparisons as it has members."""
+
+    def shared(df: DataFrame) -> DataFrame:
+        many = df.groupBy("band").agg(F.count("*").alias("n")).where("n > 1").select("band")
+        return materialise(df.join(many, "band", "left_semi"), "bands")
+
+    todo = shared(nodes.where("rep is not null").select("key", "rep", F.explode("bands").alias("band")))
+    some = materialise(todo.select("key", "rep").distinct(), "candidates")
+
+    def rows(cols: dict) -> Iterator[dict]:
+        for lo, hi in blocks(cols["text"], 1 << 20):
+            own = [shingle_set(t, shingle) for t in cols["text"][lo:hi]]
+            yield {"rep": cols["doc_id"][lo:hi], "key": [set_key(s) for s in own], "hashes": [s.tobytes() for s in own]}
+
+    texts = docs.select("doc_id", "text").join(some.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi").select("doc_id", "text")
+    sets = materialise(map_arrow(texts, rows, "rep long, key long, hashes binary").join(some, ["key", "rep"], "left_semi").select("key", "hashes"), "sets")
+    if sets.count() > some.count():  # rows with equal ids and texts
+        sets = materialise(sets.dropDuplicates(["key"]), "sets")
+    gone, firsts = None, 1
+    while gone is None or todo.limit(1).count():
+        place = F.row_number().over(Window.partitionBy("band").orderBy("rep", "key"))
+        first = todo.withColumn("place", place).where(F.col("place") <= firsts).select("band", F.col("rep").alias("first_rep"), F.col("key").alias("first"))
+        pairs = todo.join(first, "band").where(F.struct("rep", "key") > F.struct(F.col("first_rep").alias("rep"), F.col("first").alias("key")))
+        found = materialise(alike(pairs.select("key", "first").distinct(), sets, least), "alike")
+        gone = found if gone is None else gone.unionByName(found)
+        rest = todo.join(first.select("band", F.col("first").alias("key")), ["band", "key"], "left_anti")
+        todo = shared(rest.join(found, "key", "left_anti").select("key", "rep", "band"))
+        firsts *= 4
+    return gone.distinct()
+
+
+def keep_one(docs: DataFrame, shingle: int = WORDS, least: float = ALIKE) -> DataFrame:
+    """The documents without a near copy before them (by id; Jaccard similarity of the shingles `least` or more), one row
+    of those with equal ids, with all columns of docs. Rows without an id stay: nothing tells which of them is first."""
+    found = materialise(marks(docs, shingle), "marks")
+    nodes = materialise(found.groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands")), "nodes")
+    stay = nodes.join(later_copies(docs, nodes, shingle, least), "key", "left_anti").where("rep is not null").select("rep")
+    first = materialise(stay.groupBy(F.col("rep").alias("doc_id")).agg(F.count("*").alias("n")), "first")
+    rows_with = found.select("doc_id").join(first, "doc_id", "left_semi").groupBy("doc_id").agg(F.count("*").alias("rows_with_id"))
     out = docs.join(first.select("doc_id"), "doc_id", "left_semi").select(*docs.columns)
-    shared = first.where("rows_with_id > 1").select("doc_id")
+    shared = materialise(rows_with.where("rows_with_id > 1").select("doc_id"), "shared")
     if shared.limit(1).count():
         out = out.join(shared, "doc_id", "left_anti").select(*docs.columns).unionByName(out.join(shared, "doc_id", "left_semi").select(*docs.columns).dropDuplicates(["doc_id"]))
     return out.unionByName(docs.where("doc_id is null"))

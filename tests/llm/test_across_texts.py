@@ -136,6 +136,28 @@ def test_keep_one(spark, make):
     assert sorted((r["doc_id"] if r["doc_id"] is not None else -1) for r in kept.collect()) == [-1, -1, 3, 8]
 
 
+def test_keep_one_just_above_the_similarity(make):
+    rnd = random.Random(3)
+
+    def share(a, b):
+        a, b = ({tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in (a.split(), b.split()))
+        return len(a & b) / len(a | b)
+
+    texts = [" ".join(f"w{rnd.randrange(5000)}" for _ in range(200)) for _ in range(40)]
+    for t in texts[:40]:
+        for lines in (4, 5):  # one word changes five shingles
+            w = t.split()
+            for at in range(lines):
+                w[20 + 40 * at if at < 4 else 199] = "other"
+            texts.append(" ".join(w))
+    near = [(i, j) for i in range(len(texts)) for j in range(i) if share(texts[i], texts[j]) >= 0.8]
+    assert sum(0.8 <= share(texts[i], texts[j]) < 0.83 for i, j in near) >= 40
+    assert sum(bin(brute_print(texts[i]) ^ brute_print(texts[j])).count("1") > 4 for i, j in near) >= 40
+    kept = {r["doc_id"] for r in gray_simhash.keep_one(make(texts)).collect()}
+    assert not [p for p in near if kept.issuperset(p)]
+    assert all(any(i == a and b < a for a, b in near) for i in set(range(len(texts))) - kept)
+
+
 # 7: piecewise hashes
 def test_fingerprints_of_neighbours(make, odd):
     docs = make(odd)
