@@ -111,6 +111,20 @@ def unsqueeze(data: bytes) -> np.ndarray:
     return n
 
 
+def coded(n: np.ndarray) -> np.ndarray:
+    """Counts as 16-bit logarithms, in steps of 1/1024 of an octave: all 64-bit counts keep their ratios."""
+    return np.rint(np.log2(n + 1.0) * 1024).astype(np.uint16)
+
+
+COUNT = np.exp2(np.arange(1 << 16) / 1024) - 1
+COUNT = np.where(COUNT < 1024, np.rint(COUNT), COUNT).astype(np.float32)
+
+
+def plain(n: np.ndarray) -> np.ndarray:
+    """Counts of a table, which holds them coded or as they are."""
+    return COUNT[n] if n.dtype == np.uint16 else n.astype(np.float32)
+
+
 GATHERED = "word binary, n long, ord int, block int, task long, payload binary"
 
 
@@ -163,14 +177,14 @@ def gather(train: DataFrame, flush: int = 300_000) -> DataFrame:
 
 def tables(gathered: DataFrame) -> dict[int, np.ndarray]:
     """Summed counts (2, slots) of each order. Blocks of 64 tasks are summed first, then those sums; what is collected is
-    the tables' fixed size, as half-precision numbers."""
+    the tables' fixed size, as 16-bit logarithms of the counts."""
 
     def summed(df: DataFrame, last: bool) -> DataFrame:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             key, total = None, None
 
             def out() -> pa.RecordBatch:
-                payload = np.minimum(total, 60_000).astype(np.float16).tobytes() if last else squeeze(total)
+                payload = coded(total).tobytes() if last else squeeze(total)
                 return pa.RecordBatch.from_arrays([pa.array([key[0]], pa.int32()), pa.array([key[1]], pa.int32()), pa.array([key[2]], pa.int64()), pa.array([payload], pa.binary())], names=["ord", "block", "task", "payload"])
 
             for b in batches:
@@ -187,9 +201,9 @@ def tables(gathered: DataFrame) -> dict[int, np.ndarray]:
 
     parts = gathered.where("payload is not null").select("ord", "block", F.shiftright("task", GROUP).alias("task"), "payload")
     groups = summed(parts, last=False).withColumn("task", F.lit(0).cast("long"))
-    out = {o: np.zeros((2, 1 << b), np.float16) for o, b in ORDERS}
+    out = {o: np.zeros((2, 1 << b), np.uint16) for o, b in ORDERS}
     for r in summed(groups, last=True).toLocalIterator():
-        out[r["ord"]][:, r["block"] << BLOCK_BITS : (r["block"] + 1) << BLOCK_BITS] = np.frombuffer(r["payload"], np.float16).reshape(2, -1)
+        out[r["ord"]][:, r["block"] << BLOCK_BITS : (r["block"] + 1) << BLOCK_BITS] = np.frombuffer(r["payload"], np.uint16).reshape(2, -1)
     return out
 
 
@@ -258,7 +272,7 @@ def samples(keys: np.ndarray, table: dict[int, np.ndarray]) -> Iterator[tuple]:
         x, level = [], []
         for (o, _), w in zip(ORDERS, walk, strict=True):
             at, bit = next(w)
-            n0, n1 = (table[o][v][at].astype(np.float32) for v in (0, 1))
+            n0, n1 = (plain(table[o][v][at]) for v in (0, 1))
             n0, n1 = np.maximum(n0 - (1 - bit), 0), np.maximum(n1 - bit, 0)
             x.append(np.log((n1 + PRIOR) / (n0 + PRIOR)))
             level.append(known(n0 + n1))
@@ -274,7 +288,7 @@ class Model:
         for o, bits in ORDERS:
             state = np.empty(1 << bits, np.uint16)
             for lo in range(0, 1 << bits, 1 << 18):
-                n0, n1 = (table[o][v, lo : lo + (1 << 18)].astype(np.float32) for v in (0, 1))
+                n0, n1 = (plain(table[o][v, lo : lo + (1 << 18)]) for v in (0, 1))
                 odds = np.clip(np.log((n1 + PRIOR) / (n0 + PRIOR)), -SPAN, SPAN)
                 state[lo : lo + (1 << 18)] = np.rint((odds + SPAN) * (16383 / (2 * SPAN))).astype(np.uint16) | known(n0 + n1).astype(np.uint16) << 14
             self.state[o] = state
