@@ -72,6 +72,23 @@ def test_line_dedup(make):
     assert line_chunks.dedup(docs.limit(0)).count() == 0
 
 
+def test_short_repeated_passages_go(make):
+    rnd = random.Random(7)
+    passages = [[f"passage {p} line {i}" for i in range(n)] for p, n in enumerate([2, 2, 2, 3, 3, 5, 21])]
+    passages[1].insert(1, "")
+    own = lambda: [f"own {rnd.random()}" for _ in range(rnd.randint(0, 4))]
+    parts = [(own(), p, own()) for _ in range(12) for p in passages]
+    got = by_id(line_chunks.dedup(make(["\n".join(sum(x, [])) for x in parts])))
+    for i, (before, p, after) in enumerate(parts):
+        assert got[i]["text"] == "\n".join(before + (p if i < len(passages) else []) + after)
+
+
+def test_equal_lines_keep_their_first_copy():
+    for n, left in ((2, 2), (3, 3), (4, 2), (5, 2), (6, 2)):
+        gone = [{"h1": h1, "h2": h2, "check": line_chunks.check(part), "keeper": 1} for _, _, part, h1, h2 in line_chunks.candidates("\n".join("x" * n))]
+        assert line_chunks.cut("\n".join("x" * n), 1, gone, 2, 3)[0] == "\n".join("x" * left), n
+
+
 def test_line_boundaries_resist_shifts():
     lines = [f"l{i * i % 97}" for i in range(200)]
     a = {"\n".join(lines[s:e]) for s, e in line_chunks.ranges(lines, 2, 3)}
