@@ -1,15 +1,22 @@
 """Language-model scores by logistic context mixing over hashed bit predictors (operator 3).
 
 A text is a sequence of bytes and an end symbol, a byte a sequence of eight bits. For each of several context lengths, a
-table of hashed slots holds how often a bit was 0 and 1 after the last bytes and the byte's bits so far. The counts come
-from all training texts: each task counts its distinct windows, and tables of fixed size are summed in two levels. A mixer
-turns the predictors' log odds into one, with a set of weights chosen by a gate (the bit's place and how well the longer
-contexts are known); it learns online, in small steps over the training texts of a bounded sample, each place judged
-without its own counts. An adaptive map then refines the mixed probability by the byte's bits so far. All bits' log
-probabilities together score the text; equal windows of a batch are evaluated once.
+table of hashed slots holds how often a bit was 0 and 1 after the last bytes and the byte's bits so far. A mixer turns
+the predictors' log odds into one, with a set of weights chosen by a gate (the bit's place and how well the longer
+contexts are known). An adaptive map refines the mixed probability by the byte's bits so far, and each text weighs
+three gains of the log odds (bolder, as learnt, more cautious) against each other as it goes on: after every symbol a
+gain's weight is its prior times the probability it gave the text so far. The product of those predictions is the prior
+mean of the gains' own products, so the online refinement needs only their sums. All bits' log probabilities together score
+the text.
+
+Everything is learnt from all training texts, whole. Each task counts its distinct windows (a symbol and the bytes before
+it); counts are merged by a hash of the window, and each part adds its windows to the tables (64-bit sums). The mixer
+then learns online over every window, each part by itself and each place judged without its own count; the parts' weights
+are averaged by what each has seen of a gate, and a second pass gathers the map. The tables' sizes are a parameter of
+the method (`ORDERS`, some 50 MB a worker): contexts beyond them share slots.
 
 Beside it stands a base: add-one word probabilities from exact counts over all training texts. The counts of the
-most frequent words (at most `frequent`) are broadcast; each other word meets its count in a join.
+most frequent words (at most `frequent`, of up to 64 bytes) are broadcast; each other word meets its count in a join.
 
 Null text is empty: an end symbol and an end token. Rows with a null id are training rows. Repeated rows each count and
 get the same score. Without training rows all counts are 0 and every word has base probability 1. An empty table gives
@@ -29,15 +36,22 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER_BYTES, blocks, held_out, map_arrow, materialise
+from .common import LOWER_BYTES, blocks, held_out, map_arrow, materialise, size_of
 
 #: (bytes of context, slots as a power of two) of the predictors.
 ORDERS = ((1, 18), (2, 20), (3, 21), (4, 22), (5, 23), (6, 23))
-LONGEST, END, BLOCK_BITS = 6, 0xFF, 16
-PRIOR, SPAN, GROUP = 0.1, 13.0, 6
+LONGEST, BLOCK_BITS, GROUP = 6, 16, 64
+PRIOR, SPAN = 0.1, 13.0
+#: Gains of the log odds that a text weighs, and their weights before its first symbol.
+GAINS, WEIGHTS = (0.7, 1.0, 1.4), (0.25, 0.5, 0.25)
+#: The mixed log odds are looked up in steps, and log10 probabilities held in units of 1e-7.
+STEPS, EDGE, UNIT = 16, 15, 1e-7
+LEVELS = 2 * EDGE * STEPS + 1
 #: Windows whose logs a worker keeps.
-REMEMBERED = 3_000_000
+REMEMBERED = 2_000_000
 _SPACES = bytes(32 if 9 <= c <= 13 else c for c in range(256))
+#: What a byte's bits so far do to a context's slot.
+_TURN = np.random.default_rng(5).integers(0, 1 << 32, 256, np.uint32)
 
 
 def words(data: bytes) -> list[bytes]:
@@ -61,44 +75,58 @@ def windows(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return k[keep], sizes
 
 
-def slots(keys: np.ndarray, order: int, bits: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """(slot, bit) of each window, for the eight bits of its symbol."""
-    context = (keys >> np.uint64(8)) & np.uint64((1 << 8 * order) - 1)
-    h = (context + np.uint64(order)) * np.uint64(0x9E3779B97F4A7C15)
+def merged(keys: list[np.ndarray], times: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct numbers of all arrays, and the sums of their counts."""
+    k, n = np.concatenate([np.zeros(0, np.uint64), *keys]), np.concatenate([np.zeros(0, np.int64), *times])
+    order = np.argsort(k, kind="stable")
+    k, n = k[order], n[order]
+    first = np.flatnonzero(np.r_[True, k[1:] != k[:-1]]) if len(k) else np.zeros(0, np.int64)
+    return k[first], np.add.reduceat(n, first) if len(k) else n
+
+
+def context(keys: np.ndarray, order: int) -> np.ndarray:
+    """A 32-bit hash of the `order` bytes before each window's symbol."""
+    h = ((keys >> np.uint64(8)) & np.uint64((1 << 8 * order) - 1)) + np.uint64(order)
+    h *= np.uint64(0x9E3779B97F4A7C15)
     h ^= h >> np.uint64(29)
-    symbol = (keys & np.uint64(0xFF)) | np.uint64(0x100)
-    bit = symbol.astype(np.int64)
+    h *= np.uint64(0xBF58476D1CE4E5B9)
+    return (h >> np.uint64(32)).astype(np.uint32)
+
+
+def slot(hashes: np.ndarray, turn: np.ndarray, bits: int) -> np.ndarray:
+    """The slots of contexts after the bits whose turns are given."""
+    return ((hashes ^ turn) >> np.uint32(32 - bits)).astype(np.intp)
+
+
+def counts(keys: np.ndarray, times: np.ndarray, order: int, bits: int) -> np.ndarray:
+    """Slot counts (slots, 2) of bits 0 and 1 after contexts of one length."""
+    keys, times = merged([keys & np.uint64((1 << 8 * (order + 1)) - 1)], [times])
+    out = np.zeros(2 << bits, np.int64)
+    h, symbol, node = context(keys, order), (keys & np.uint64(0xFF)).astype(np.intp), np.ones(len(keys), np.intp)
     for i in range(8):
-        x = (h + (symbol >> np.uint64(8 - i)) * np.uint64(0xD6E8FEB86659FD93)) * np.uint64(0xBF58476D1CE4E5B9)
-        yield (x >> np.uint64(64 - bits)).astype(np.int64), (bit >> 7 - i) & 1
-
-
-def distinct(keys: np.ndarray, times: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
-    """Sorted distinct numbers and their counts."""
-    if times is None:
-        keys = np.sort(keys)
-    else:
-        order = np.argsort(keys)
-        keys, times = keys[order], times[order]
-    first = np.flatnonzero(np.r_[True, keys[1:] != keys[:-1]]) if len(keys) else np.zeros(0, np.int64)
-    n = np.diff(np.r_[first, len(keys)]) if times is None else np.add.reduceat(times, first) if len(keys) else times
-    return keys[first], n
-
-
-def counts(keys: np.ndarray, times: np.ndarray, order: int, bits: int, out: np.ndarray | None = None) -> np.ndarray:
-    """Slot counts (2, slots) of bits 0 and 1 after contexts of one length, added to `out`."""
-    keys, times = distinct(keys & np.uint64((1 << 8 * (order + 1)) - 1), times)
-    out = np.zeros((2, 1 << bits), np.int32) if out is None else out
-    flat = out.reshape(-1)
-    times = times.astype(np.int32)
-    for at, bit in slots(keys, order, bits):
-        np.add.at(flat, at + (bit << bits), times)
+        bit = (symbol >> 7 - i) & 1
+        np.add.at(out, 2 * slot(h, _TURN[node], bits) + bit, times)
+        node = 2 * node + bit
     return out
 
 
+def planes(a: np.ndarray) -> bytes:
+    """An array of 64-bit numbers byte by byte, lowest bytes first: deflates well where most are small."""
+    return np.ascontiguousarray(a.view(np.uint8).reshape(-1, 8).T).tobytes()
+
+
+def pack_windows(keys: np.ndarray, times: np.ndarray) -> bytes:
+    """Sorted windows as differences, and their counts."""
+    return zlib.compress(planes(np.diff(keys, prepend=np.uint64(0))) + planes(times), 1)
+
+
+def unpack_windows(data: bytes) -> tuple[np.ndarray, np.ndarray]:
+    b = np.frombuffer(zlib.decompress(data), np.uint8).reshape(16, -1)
+    return np.cumsum(np.ascontiguousarray(b[:8].T).view(np.uint64).ravel(), dtype=np.uint64), np.ascontiguousarray(b[8:].T).view(np.int64).ravel()
+
+
 def squeeze(n: np.ndarray) -> bytes:
     """Counts as bytes, those over 254 beside them, deflated."""
-    n = n.ravel()
     over = np.flatnonzero(n > 254)
     return zlib.compress(b"".join([len(over).to_bytes(4, "little"), over.astype("<u4").tobytes(), n[over].astype("<i8").tobytes(), np.minimum(n, 255).astype(np.uint8).tobytes()]), 1)
 
@@ -119,73 +147,103 @@ def coded(n: np.ndarray) -> np.ndarray:
 COUNT = np.exp2(np.arange(1 << 16) / 1024) - 1
 COUNT = np.where(COUNT < 1024, np.rint(COUNT), COUNT).astype(np.float32)
 
+GATHERED = "word binary, n long, part int, payload binary"
 
-def plain(n: np.ndarray) -> np.ndarray:
-    """Counts of a table, which holds them coded or as they are."""
-    return COUNT[n] if n.dtype == np.uint16 else n.astype(np.float32)
-
-
-GATHERED = "word binary, n long, ord int, block int, task long, payload binary"
 
-
-def gather(train: DataFrame, flush: int = 300_000) -> DataFrame:
-    """Rows of two kinds from the training texts: (word, n) and (ord, block, task, payload), a block of a task's table."""
-    arrow = pa.schema([("word", pa.binary()), ("n", pa.int64()), ("ord", pa.int32()), ("block", pa.int32()), ("task", pa.int64()), ("payload", pa.binary())])
+def gather(train: DataFrame, parts: int, flush: int = 300_000, most: int = 1_500_000) -> DataFrame:
+    """Rows of two kinds from the training texts: (word, n), and (part, payload), windows with their counts."""
+    arrow = pa.schema([("word", pa.binary()), ("n", pa.int64()), ("part", pa.int32()), ("payload", pa.binary())])
 
     def out(rows: int, **cols: list) -> pa.RecordBatch:
         return pa.RecordBatch.from_arrays([pa.array(cols.get(f.name, [None] * rows), f.type) for f in arrow], schema=arrow)
 
+    def send(keys: np.ndarray, times: np.ndarray) -> Iterator[pa.RecordBatch]:
+        to = ((keys * np.uint64(0xD6E8FEB86659FD93) >> np.uint64(32)) * np.uint64(parts) >> np.uint64(32)).astype(np.int32)
+        order = np.argsort(to, kind="stable")
+        ends = np.searchsorted(to[order], np.arange(parts + 1))
+        for p in np.flatnonzero(np.diff(ends)).tolist():
+            at = order[ends[p] : ends[p + 1]]
+            yield out(1, part=[p], payload=[pack_windows(keys[at], times[at])])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: Counter = Counter()
         keys, times = np.zeros(0, np.uint64), np.zeros(0, np.int64)
-        task = TaskContext.get().partitionId()
-        total = {o: np.zeros((2, 1 << b), np.int32) for o, b in ORDERS}
-        rows = 0
-
-        def settle() -> None:
-            nonlocal keys, times
-            for o, b in ORDERS:
-                counts(keys, times, o, b, total[o])
-            keys, times = keys[:0], times[:0]
-
         for b in batches:
-            parts = (b.column(0).slice(at, 1000).to_pylist() for at in range(0, b.num_rows, 1000))
-            for texts, lo, hi in ((p, lo, hi) for p in parts for lo, hi in blocks(p, 2 << 20)):
+            pages = (b.column(0).slice(at, 1000).to_pylist() for at in range(0, b.num_rows, 1000))
+            for texts, lo, hi in ((p, lo, hi) for p in pages for lo, hi in blocks(p, 2 << 20)):
                 data = [(t or "").encode("utf-8", "surrogatepass") for t in texts[lo:hi]]
                 for t in data:
                     seen.update(words(t))
                 seen[b""] += len(data)  # the end
-                rows += len(data)
                 if len(seen) > flush:
                     yield out(len(seen), word=list(seen), n=list(seen.values()))
                     seen.clear()
-                k, n = distinct(windows(data)[0])
-                keys, times = distinct(np.r_[keys, k], np.r_[times, n])
-                if len(keys) > 1_200_000:
-                    settle()
-        if rows:
+                k, n = np.unique(windows(data)[0], return_counts=True)
+                keys, times = merged([keys, k], [times, n])
+                if len(keys) > most:
+                    yield from send(keys, times)
+                    keys, times = keys[:0], times[:0]
+        if seen:
             yield out(len(seen), word=list(seen), n=list(seen.values()))
-            settle()
-            for o, bits in ORDERS:
-                for k in range(1 << bits - BLOCK_BITS):
-                    part = total[o][:, k << BLOCK_BITS : (k + 1) << BLOCK_BITS]
-                    if part.any():
-                        yield out(1, ord=[o], block=[k], task=[task], payload=[squeeze(part)])
+        yield from send(keys, times)
 
     return train.select("text").mapInArrow(run, GATHERED)
 
 
-def tables(gathered: DataFrame) -> dict[int, np.ndarray]:
-    """Summed counts (2, slots) of each order. Blocks of 64 tasks are summed first, then those sums; what is collected is
-    the tables' fixed size, as 16-bit logarithms of the counts."""
+PARTS = "ord int, block int, part int, payload binary"
+
+
+def _rows(ord: list, block: list, part: list, payload: list) -> pa.RecordBatch:
+    ints = [pa.array(x, pa.int32()) for x in (ord, block, part)]
+    return pa.RecordBatch.from_arrays([*ints, pa.array(payload, pa.binary())], names=["ord", "block", "part", "payload"])
+
+
+def merge(gathered: DataFrame, chunk: int = 1 << 17, hold: int = 3_000_000) -> DataFrame:
+    """Per part of the windows: its merged windows in chunks (ord 0), and blocks of its slot counts of each order."""
+
+    def settled(part: int, keys: list, times: list) -> Iterator[pa.RecordBatch]:
+        k, n = merged(keys, times)
+        mixed = np.random.default_rng(part).permutation(len(k))  # a chunk is no range of windows
+        for lo in range(0, len(k), chunk):
+            at = np.sort(mixed[lo : lo + chunk])
+            yield _rows([0], [lo // chunk], [part], [pack_windows(k[at], n[at])])
+        for o, bits in ORDERS:
+            table = counts(k, n, o, bits)
+            for i in range(1 << bits - BLOCK_BITS):
+                block = table[i * (2 << BLOCK_BITS) : (i + 1) * (2 << BLOCK_BITS)]
+                if block.any():
+                    yield _rows([o], [i], [part], [squeeze(block)])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, keys, times = None, [], []
+        for b in batches:
+            for part, payload in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                if part != now:
+                    if keys:
+                        yield from settled(now, keys, times)
+                    now, keys, times = part, [], []
+                k, n = unpack_windows(payload)
+                keys.append(k)
+                times.append(n)
+                if sum(map(len, keys[1:])) > max(hold, len(keys[0])):
+                    keys, times = ([x] for x in merged(keys, times))
+        if keys:
+            yield from settled(now, keys, times)
+
+    dealt = gathered.where("payload is not null").select("part", "payload").repartition("part").sortWithinPartitions("part")
+    return dealt.mapInArrow(run, PARTS)
+
+
+def tables(parts: DataFrame, n_parts: int) -> dict[int, np.ndarray]:
+    """Summed counts of each order as two 16-bit logarithms a slot. Blocks of many parts are summed in two steps; what is
+    collected is the tables' fixed size."""
 
     def summed(df: DataFrame, last: bool) -> DataFrame:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             key, total = None, None
 
             def out() -> pa.RecordBatch:
-                payload = coded(total).tobytes() if last else squeeze(total)
-                return pa.RecordBatch.from_arrays([pa.array([key[0]], pa.int32()), pa.array([key[1]], pa.int32()), pa.array([key[2]], pa.int64()), pa.array([payload], pa.binary())], names=["ord", "block", "task", "payload"])
+                return _rows(*([x] for x in key), [zlib.compress(coded(total).tobytes(), 1) if last else squeeze(total)])
 
             for b in batches:
                 for *k, payload in zip(*(b.column(i).to_pylist() for i in range(4)), strict=True):
@@ -197,13 +255,15 @@ def tables(gathered: DataFrame) -> dict[int, np.ndarray]:
             if key is not None:
                 yield out()
 
-        return df.repartition("ord", "block", "task").sortWithinPartitions("ord", "block", "task").mapInArrow(run, "ord int, block int, task long, payload binary")
+        return df.repartition("ord", "block", "part").sortWithinPartitions("ord", "block", "part").mapInArrow(run, PARTS)
 
-    parts = gathered.where("payload is not null").select("ord", "block", F.shiftright("task", GROUP).alias("task"), "payload")
-    groups = summed(parts, last=False).withColumn("task", F.lit(0).cast("long"))
-    out = {o: np.zeros((2, 1 << b), np.uint16) for o, b in ORDERS}
-    for r in summed(groups, last=True).toLocalIterator():
-        out[r["ord"]][:, r["block"] << BLOCK_BITS : (r["block"] + 1) << BLOCK_BITS] = np.frombuffer(r["payload"], np.uint16).reshape(2, -1)
+    zero = F.lit(0).alias("part")
+    df = parts.where("ord > 0")
+    if n_parts > GROUP:
+        df = summed(df.select("ord", "block", F.floor(F.col("part") / GROUP).cast("int").alias("part"), "payload"), last=False)
+    out = {o: np.zeros(1 << b, np.uint32) for o, b in ORDERS}
+    for r in summed(df.select("ord", "block", zero, "payload"), last=True).toLocalIterator():
+        out[r["ord"]][r["block"] << BLOCK_BITS : (r["block"] + 1) << BLOCK_BITS] = np.frombuffer(zlib.decompress(r["payload"]), np.uint32)
     return out
 
 
@@ -212,6 +272,11 @@ def known(n: np.ndarray) -> np.ndarray:
     return (n > 0).astype(np.uint8) + (n > 1) + (n > 3)
 
 
+def gate(level: list[np.ndarray], i: int) -> np.ndarray:
+    """The set of weights for the bit's place and the levels of the three longest contexts."""
+    return ((level[-1].astype(np.intp) * 4 + level[-2]) * 4 + level[-3]) * 8 + i
+
+
 class Mixer:
     """Log odds of the predictors -> one probability, by gated weights and an adaptive map."""
 
@@ -220,116 +285,177 @@ class Mixer:
     def __init__(self) -> None:
         self.w = np.full((len(ORDERS) + 1, self.GATES), 0.3, np.float32)
         self.w[-1] = 0
-        centre = 1 / (1 + np.exp(-(np.arange(33) - 16) / 2))
-        self.map = np.tile(centre.astype(np.float32), (256, 1))
-        self.slopes = np.full(self.w.shape, 1e-3, np.float64)
-        self.n = np.full(self.map.shape, 8.0)
-        self.ones = self.map * self.n
-
-    @staticmethod
-    def gate(level: list[np.ndarray], i: int) -> np.ndarray:
-        g = level[-1].astype(np.int64) * 4 + level[-2]
-        return (g * 4 + level[-3]) * 8 + i
-
-    def odds(self, x: list[np.ndarray], gate: np.ndarray) -> np.ndarray:
-        d = self.w[-1][gate]
+        self.slopes = np.full(self.w.shape, 1e-3)
+        self.seen = np.zeros(self.GATES)
+        self.n, self.ones = np.zeros((256, 33)), np.zeros((256, 33))
+
+    def odds(self, x: list[np.ndarray], g: np.ndarray) -> np.ndarray:
+        d = self.w[-1][g]
         for w, s in zip(self.w, x, strict=False):
-            d = d + w[gate] * s
-        return np.clip(d, -15, 15)
+            d = d + w[g] * s
+        return np.clip(d, -EDGE, EDGE)
 
-    def refined(self, d: np.ndarray, node: np.ndarray) -> np.ndarray:
-        """Probability of a 1."""
-        at = np.clip(d * 2 + 16, 0, 31.999)
-        lo = at.astype(np.int64)
-        share = at - lo
-        row = self.map[node, lo] * (1 - share) + self.map[node, lo + 1] * share
-        return np.clip((1 / (1 + np.exp(-d)) + row) / 2, 1e-6, 1 - 1e-6)
-
-    def learn(self, samples: Iterator[tuple], rate: float = 0.3, step: int = 4096) -> None:
-        """Online over (log odds, gate, node, bit); the map gathers its counts on the way."""
-        for x, gate, node, bit in samples:
+    def learn(self, cases: Iterator[tuple], rate: float = 0.3, step: int = 2048) -> None:
+        """Online over (log odds, gate, node, bit, times)."""
+        for x, g, _, bit, times in cases:
             for lo in range(0, len(bit), step):
                 part = slice(lo, lo + step)
-                g, xs, y = gate[part], [v[part] for v in x], bit[part]
-                d = self.odds(xs, g)
-                error = 1 / (1 + np.exp(-d)) - y
-                share = 1 / np.maximum(np.bincount(g, minlength=self.GATES), 1)
+                at, xs, m = g[part], [v[part] for v in x], times[part]
+                error = (1 / (1 + np.exp(-self.odds(xs, at))) - bit[part]) * m
+                mass = np.bincount(at, m, self.GATES)
+                self.seen += mass
+                share = 1 / np.maximum(mass, 1)
                 for k in range(len(self.w)):
-                    slope = np.bincount(g, weights=error * xs[k] if k < len(xs) else error, minlength=self.GATES) * share
+                    slope = np.bincount(at, error * xs[k] if k < len(xs) else error, self.GATES) * share
                     self.slopes[k] += slope * slope
                     self.w[k] -= (rate * slope / np.sqrt(self.slopes[k])).astype(np.float32)
-                at = np.clip(np.rint(d * 2 + 16), 0, 32).astype(np.int64) + node[part] * 33
-                self.n += np.bincount(at, minlength=256 * 33).reshape(256, 33)
-                self.ones += np.bincount(at, weights=y, minlength=256 * 33).reshape(256, 33)
-        self.map = (self.ones / self.n).astype(np.float32)
 
+    def gather(self, cases: Iterator[tuple]) -> None:
+        """How often the bit was 1, by the bits so far and the mixed log odds: the map's counts."""
+        for x, g, node, bit, times in cases:
+            at = np.rint(self.odds(x, g) * 2 + 16).clip(0, 32).astype(np.intp) + node * 33
+            self.n += np.bincount(at, times, 256 * 33).reshape(256, 33)
+            self.ones += np.bincount(at, times * bit, 256 * 33).reshape(256, 33)
 
-def samples(keys: np.ndarray, table: dict[int, np.ndarray]) -> Iterator[tuple]:
-    """Training cases of windows, each without its own count."""
-    walk = [slots(keys, o, b) for o, b in ORDERS]
-    node = np.ones(len(keys), np.int64)
+    def refined(self) -> np.ndarray:
+        """log10 probabilities in units, (node, step of the log odds, bit) x gain."""
+        d = np.arange(LEVELS) / STEPS - EDGE
+        centre = 1 / (1 + np.exp(-(np.arange(33) - 16) / 2))
+        row = (self.ones + 8 * centre) / (self.n + 8)
+        at = np.clip(d * 2 + 16, 0, 31.999)
+        lo = at.astype(np.intp)
+        adapted = row[:, lo] * (1 - (at - lo)) + row[:, lo + 1] * (at - lo)
+        p = np.clip((1 / (1 + np.exp(-d)) + adapted) / 2, 1e-6, 1 - 1e-6)
+        odds = np.log(p / (1 - p))[..., None] * np.array(GAINS)
+        p = 1 / (1 + np.exp(-odds))
+        return np.rint(np.log10(np.stack([1 - p, p], 2)) / UNIT).astype(np.int32).reshape(-1, len(GAINS))
+
+
+def cases(keys: np.ndarray, times: np.ndarray, table: dict[int, np.ndarray]) -> Iterator[tuple]:
+    """Training cases of windows, each without its own count, bit by bit."""
+    hashes = [context(keys, o) for o, _ in ORDERS]
+    symbol, node, m = (keys & np.uint64(0xFF)).astype(np.intp), np.ones(len(keys), np.intp), times.astype(np.float64)
     for i in range(8):
-        x, level = [], []
-        for (o, _), w in zip(ORDERS, walk, strict=True):
-            at, bit = next(w)
-            n0, n1 = (plain(table[o][v][at]) for v in (0, 1))
-            n0, n1 = np.maximum(n0 - (1 - bit), 0), np.maximum(n1 - bit, 0)
-            x.append(np.log((n1 + PRIOR) / (n0 + PRIOR)))
+        x, level, bit, turn = [], [], ((symbol >> 7 - i) & 1).astype(np.float32), _TURN[node]
+        for (o, bits), h in zip(ORDERS, hashes, strict=True):
+            v = table[o][slot(h, turn, bits)]
+            n0, n1 = np.maximum(COUNT[v & 0xFFFF] - (1 - bit), 0), np.maximum(COUNT[v >> 16] - bit, 0)
+            x.append(np.log((n1 + np.float32(PRIOR)) / (n0 + np.float32(PRIOR))))
             level.append(known(n0 + n1))
-        yield x, Mixer.gate(level, i), node, bit.astype(np.float32)
-        node = node * 2 + bit
+        yield x, gate(level, i), node, bit, m
+        node = node * 2 + bit.astype(np.intp)
+
+
+def pass_over(parts: DataFrame, table, mixer: Mixer, what: str) -> Mixer:
+    """One pass of the mixer over all windows ("weights" or "map"): each task starts from `mixer`, and what it has learnt
+    comes back as one row; rows are added in two steps."""
+    shared, spark = table, parts.sparkSession
+    fields = ("w", "seen") if what == "weights" else ("n", "ones")
+    shapes = {"w": mixer.w.shape, "seen": mixer.seen.shape, "n": mixer.n.shape, "ones": mixer.ones.shape}
+    start = mixer.w
+
+    def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own, any_ = Mixer(), False
+        own.w = start.copy()
+        for b in batches:
+            for part, chunk, payload in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True):
+                any_ = True
+                k, n = unpack_windows(payload)
+                order = np.random.default_rng((part, chunk)).permutation(len(k))
+                for lo in range(0, len(k), 1 << 15):
+                    at = order[lo : lo + (1 << 15)]
+                    (own.learn if what == "weights" else own.gather)(cases(k[at], n[at], shared.value))
+        if any_:
+            # weights come as sums over what was seen of their gates
+            got = (own.w * own.seen, own.seen) if what == "weights" else (own.n, own.ones)
+            yield _state(TaskContext.get().partitionId() % 32, got)
+
+    def _state(group: int, got: tuple) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array([group], pa.int32()), *(pa.array([np.asarray(x, np.float64).tobytes()], pa.binary()) for x in got)], names=["g", "a", "b"])
+
+    def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = None
+        for b in batches:
+            for a, c in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
+                got = [np.frombuffer(a), np.frombuffer(c)]
+                total = got if total is None else [x + y for x, y in zip(total, got, strict=True)]
+        if total is not None:
+            yield _state(0, tuple(total))
+
+    rows = parts.where("ord = 0").select("part", "block", "payload").mapInArrow(learn, "g int, a binary, b binary")
+    out = Mixer()
+    out.w = start.copy()
+    total = None
+    for r in rows.repartition(32, "g").mapInArrow(add, "g int, a binary, b binary").toLocalIterator():  # 32 rows at most
+        got = [np.frombuffer(r["a"]), np.frombuffer(r["b"])]
+        total = got if total is None else [x + y for x, y in zip(total, got, strict=True)]
+    if total is not None:
+        a, b = (x.reshape(shapes[f]) for x, f in zip(total, fields, strict=True))
+        if what == "weights":
+            out.w = np.where(b > 0, a / np.maximum(b, 1e-9), start).astype(np.float32)
+        else:
+            out.n, out.ones = a, b
+    return out
 
 
 class Model:
     """Predictors as log odds and levels of knowledge in 16 bits, a mixer, and a scoring loop."""
 
     def __init__(self, table: dict[int, np.ndarray], mixer: Mixer):
-        self.mixer, self.state = mixer, {}
+        scale = 2 * SPAN / 16383
+        self.state = {}
         for o, bits in ORDERS:
             state = np.empty(1 << bits, np.uint16)
             for lo in range(0, 1 << bits, 1 << 18):
-                n0, n1 = (plain(table[o][v, lo : lo + (1 << 18)]) for v in (0, 1))
+                v = table[o][lo : lo + (1 << 18)]
+                n0, n1 = COUNT[v & 0xFFFF], COUNT[v >> 16]
                 odds = np.clip(np.log((n1 + PRIOR) / (n0 + PRIOR)), -SPAN, SPAN)
-                state[lo : lo + (1 << 18)] = np.rint((odds + SPAN) * (16383 / (2 * SPAN))).astype(np.uint16) | known(n0 + n1).astype(np.uint16) << 14
+                state[lo : lo + (1 << 18)] = np.rint((odds + SPAN) / scale).astype(np.uint16) | known(n0 + n1).astype(np.uint16) << 14
             self.state[o] = state
-        self.met, self.met_logs = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+        # the weights apply to the 14 bits as they stand; steps instead of log odds
+        self.w = (mixer.w[:-1] * np.float32(scale * STEPS)).astype(np.float32)
+        self.bias = ((mixer.w[-1] - SPAN * mixer.w[:-1].sum(0) + EDGE) * STEPS).astype(np.float32)
+        self.logs_of = mixer.refined()
+        self.met, self.met_logs = np.zeros(0, np.uint64), np.zeros((0, len(GAINS)), np.int32)
 
     def remembered(self, keys: np.ndarray) -> np.ndarray:
         """logs() of sorted distinct windows; a worker keeps those it has met, so that common windows are evaluated once."""
         at = np.minimum(np.searchsorted(self.met, keys), max(0, len(self.met) - 1))
         new = np.flatnonzero(self.met[at] != keys) if len(self.met) else np.arange(len(keys))
-        out = self.met_logs[at] if len(self.met) else np.empty(len(keys), np.int64)
+        out = self.met_logs[at] if len(self.met) else np.empty((len(keys), len(GAINS)), np.int32)
         out[new] = self.logs(keys[new])
         room = REMEMBERED - len(self.met)
         if room > 0 and len(new):
             new = new[:: -(-len(new) // room)]
             place = np.searchsorted(self.met, keys[new])
-            self.met, self.met_logs = np.insert(self.met, place, keys[new]), np.insert(self.met_logs, place, out[new])
+            self.met, self.met_logs = np.insert(self.met, place, keys[new]), np.insert(self.met_logs, place, out[new], axis=0)
         return out
 
-    def logs(self, keys: np.ndarray, at_once: int = 1 << 17) -> np.ndarray:
-        """Log10 probability of each window's symbol, in units of 1e-9."""
-        out = np.empty(len(keys), np.int64)
+    def logs(self, keys: np.ndarray, at_once: int = 1 << 15) -> np.ndarray:
+        """log10 probability of each window's symbol under each gain, in units."""
+        out = np.empty((len(keys), len(GAINS)), np.int32)
         for lo in range(0, len(keys), at_once):
             part = keys[lo : lo + at_once]
-            total, node = np.zeros(len(part)), np.ones(len(part), np.int64)
-            walk = [slots(part, o, b) for o, b in ORDERS]
+            hashes = [context(part, o) for o, _ in ORDERS]
+            symbol, node = (part & np.uint64(0xFF)).astype(np.intp), np.ones(len(part), np.intp)
+            total = np.zeros((len(part), len(GAINS)), np.int32)
             for i in range(8):
-                x, level = [], []
-                for (o, _), w in zip(ORDERS, walk, strict=True):
-                    at, bit = next(w)
-                    v = self.state[o][at]
-                    x.append((v & 0x3FFF).astype(np.float32) * np.float32(2 * SPAN / 16383) - np.float32(SPAN))
-                    level.append(v >> 14)
-                p = self.mixer.refined(self.mixer.odds(x, Mixer.gate(level, i)), node).astype(np.float64)
-                total += np.log10(np.where(bit == 1, p, 1 - p))
+                turn = _TURN[node]
+                v = [self.state[o][slot(h, turn, bits)] for (o, bits), h in zip(ORDERS, hashes, strict=True)]
+                g = gate([x >> 14 for x in v], i)
+                d = self.bias[g]
+                for w, x in zip(self.w, v, strict=True):
+                    d += w[g] * (x & np.uint16(0x3FFF))
+                bit = (symbol >> 7 - i) & 1
+                q = np.rint(np.clip(d, 0, LEVELS - 1)).astype(np.intp)
+                total += self.logs_of[(node * LEVELS + q) * 2 + bit]
                 node = node * 2 + bit
-            out[lo : lo + at_once] = np.rint(total * 1e9)
+            out[lo : lo + at_once] = total
         return out
 
-    def scores(self, texts: list[bytes], limit: int = 6 << 20) -> list[float]:
+    def scores(self, texts: list[bytes], limit: int = 3 << 20) -> list[float]:
         """Log10 probability of each text; windows of a block are evaluated once."""
-        out = [0] * len(texts)
+        out = np.zeros((len(texts), len(GAINS)), np.int64)
         jobs = []  # (text, its part, whether it ends the text): very long texts in parts with their context before
         for i, t in enumerate(texts):
             for lo in range(0, max(1, len(t)), limit):
@@ -337,60 +463,55 @@ class Model:
         for a, z in blocks([range(j[2] - j[1]) for j in jobs], limit):
             part = jobs[a:z]
             k, sizes = windows([texts[i][max(0, lo - LONGEST) : hi] for i, lo, hi in part])
-            order = np.argsort(k)
-            s = k[order]
-            new = np.r_[True, s[1:] != s[:-1]]
-            value = np.empty(len(k), np.int64)
-            value[order] = self.remembered(s[new])[np.cumsum(new) - 1]
-            sums = np.r_[0, np.cumsum(value)]
+            s, back = np.unique(k, return_inverse=True)
+            sums = np.zeros((len(k) + 1, len(GAINS)), np.int64)
+            np.cumsum(self.remembered(s)[back], axis=0, out=sums[1:])
             ends = np.cumsum(sizes)
             for (i, lo, hi), e, n in zip(part, ends.tolist(), sizes.tolist(), strict=True):
                 skip = min(lo, LONGEST)  # the context that the part before has scored
                 last = 0 if hi == len(texts[i]) else 1  # its end symbol isn't the text's
-                out[i] += int(sums[e - last] - sums[e - n + skip])
-        return [x / 1e9 for x in out]
-
-
-def fit(gathered: DataFrame, train: DataFrame, sample_rows: int = 800, sample_chars: int = 4000) -> Model:
-    """Tables from all training texts; the mixer from about `sample_rows` of them, chosen by a hash, up to
-    `sample_chars` characters each."""
-    table = tables(gathered)
-    n = gathered.where(F.col("word") == F.lit(b"")).agg(F.sum("n")).first()[0] or 0
-    mixer = Mixer()
-    if n:
-        chosen = train.where(F.pmod(F.xxhash64("doc_id", "text"), F.lit(1 << 30)) < F.lit(int(min(1.0, sample_rows / n) * (1 << 30))))
-        texts = sorted(r[0] or "" for r in chosen.select(F.substring("text", 1, sample_chars)).toLocalIterator())
-        rng = np.random.default_rng(11)
-        for _ in range(2):
-            rng.shuffle(texts)
-            for lo in range(0, len(texts), 20):
-                data = [t.encode("utf-8", "surrogatepass") for t in texts[lo : lo + 20]]
-                mixer.learn(samples(windows(data)[0], table))
+                out[i] += sums[e - last] - sums[e - n + skip]
+        logs = out * UNIT
+        most = logs.max(1, keepdims=True, initial=-np.inf) if len(texts) else logs
+        return (most[:, 0] + np.log10((np.array(WEIGHTS) * 10 ** (logs - most)).sum(1))).tolist() if len(texts) else []
+
+
+def fit(gathered: DataFrame, n_parts: int) -> Model:
+    """Tables, weights and map, each from all training windows."""
+    spark = gathered.sparkSession
+    parts = materialise(merge(gathered), "parts")
+    table = tables(parts, n_parts)
+    shared = spark.sparkContext.broadcast(table)  # the tables' fixed size
+    mixer = pass_over(parts, shared, Mixer(), "weights")
+    mixer = pass_over(parts, shared, mixer, "map")
+    shared.unpersist()
     return Model(table, mixer)
 
 
 SCORED = "rid long, doc_id long, held_out boolean, n_tokens long, n_bytes long, part_known long, part_sum double, score double, rare array<struct<word:binary,n:long>>"
 
 
-def score(docs: DataFrame, fold: int = 7, frequent: int = 1 << 18, **options) -> DataFrame:
+def score(docs: DataFrame, fold: int = 7, frequent: int = 1 << 18, part_bytes: int = 32 << 20) -> DataFrame:
     """Per document: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, bits_per_byte."""
     spark = docs.sparkSession
     d = docs.select("doc_id", "text", held_out("doc_id", fold).alias("held_out"))
     train = d.where("not held_out")
-    gathered = materialise(gather(train), "gathered")
+    n_parts = max(2, min(1 << 15, size_of(docs) // part_bytes))
+    gathered = materialise(gather(train, n_parts), "gathered")
     totals = materialise(gathered.where("word is not null").groupBy("word").agg(F.sum("n").alias("c")), "words")
     n, v = totals.agg(F.sum("c"), F.count("*")).first()
     n, v = n or 0, v or 0
     # the most frequent words by counts in eighths of an octave: whole classes as long as they fit
     octave = F.floor(F.log2("c") * 8)
     room, least = frequent, None
-    for r in totals.groupBy(octave.alias("o")).count().orderBy(F.desc("o")).collect():  # below 512 rows
+    short = totals.where(F.octet_length("word") <= 64)
+    for r in short.groupBy(octave.alias("o")).count().orderBy(F.desc("o")).collect():  # below 512 rows
         room -= r["count"]
         if room < 0:
             break
         least = r["o"]
-    top = {bytes(r["word"]): r["c"] for r in totals.where(octave >= least).toLocalIterator()} if least is not None else {}
-    shared = spark.sparkContext.broadcast((fit(gathered, train, **options), top))
+    top = {bytes(r["word"]): r["c"] for r in short.where(octave >= least).toLocalIterator()} if least is not None else {}
+    shared = spark.sparkContext.broadcast((fit(gathered, n_parts), top))
 
     def rows(cols: dict) -> Iterator[dict]:
         model, count = shared.value

@@ -115,7 +115,7 @@ def brute_base(docs, held):
 
 
 def test_scores(make, odd):
-    df = mix_score.score(make(odd), frequent=5, sample_rows=30)
+    df = mix_score.score(make(odd), frequent=5)
     got = by_id(df)
     n, want = brute_base(odd, [got[i]["held_out"] for i in range(len(odd))])
     for i, (tokens, known, base) in enumerate(want):
@@ -126,25 +126,95 @@ def test_scores(make, odd):
     assert mix_score.score(make(odd).limit(0)).count() == 0
 
 
+def learnt(texts, passes=1):
+    """Tables, mixer and model of some texts, without Spark."""
+    k, n = np.unique(mix_score.windows(texts)[0], return_counts=True)
+    table = {}
+    for o, b in mix_score.ORDERS:
+        c = mix_score.coded(mix_score.counts(k, n, o, b)).astype(np.uint32)
+        table[o] = c[::2] | c[1::2] << np.uint32(16)
+    mixer = mix_score.Mixer()
+    mixer.learn(mix_score.cases(k, n, table))
+    mixer.gather(mix_score.cases(k, n, table))
+    return table, mixer, mix_score.Model(table, mixer)
+
+
 def test_model_is_a_distribution_and_learns():
     texts = [b"the cat sat on the mat. " * 20, b"the dog sat on the log. " * 20]
-    k, n = mix_score.distinct(mix_score.windows(texts)[0])
-    table = {o: mix_score.counts(k, n, o, b).astype(np.float16) for o, b in mix_score.ORDERS}
-    mixer = mix_score.Mixer()
-    mixer.learn(mix_score.samples(mix_score.windows(texts)[0], table))
-    model = mix_score.Model(table, mixer)
+    _, _, model = learnt(texts)
     context = mix_score.windows([b"the ca"])[0][-1] >> np.uint64(8) << np.uint64(8)
     logs = model.logs(np.array([context | np.uint64(b) for b in range(256)], np.uint64))
-    assert np.sum(10 ** (logs / 1e9)) == pytest.approx(1, abs=1e-5)
+    assert np.sum(10 ** (logs * mix_score.UNIT), axis=0) == pytest.approx(np.ones(len(mix_score.GAINS)), abs=1e-4)
     like, unlike = model.scores([b"the cat sat on the log.", b"qzv xkw jjq pp zzx qqvv"])
     assert like > unlike / 2
     text = texts[0] * 50
-    assert model.scores([text])[0] == pytest.approx(model.scores([text], limit=3000)[0], abs=1e-6)
-
-
-def test_squeezed_counts_return():
-    n = np.array([[0, 1, 254, 255, 70_000], [5, 0, 0, 2**33, 3]])
-    assert (mix_score.unsqueeze(mix_score.squeeze(n)) == n.ravel()).all()
+    assert model.scores([text])[0] == pytest.approx(model.scores([text], limit=3000)[0], abs=1e-5)
+
+
+def brute_model(texts, mixer, data):
+    """log10 probability of `data`, bit by bit from dictionaries of contexts, with the weights of the gains kept online."""
+    seen = {}
+    for t in texts:
+        t += b"\xff"
+        for i, c in enumerate(t):
+            before = (bytes(mix_score.LONGEST) + t[:i])[-mix_score.LONGEST :]
+            for o, _ in mix_score.ORDERS:
+                for j in range(8):
+                    n = seen.setdefault((o, before[-o:], (c | 256) >> 8 - j), [0, 0])
+                    n[c >> 7 - j & 1] += 1
+    weights, total = list(mix_score.WEIGHTS), 0.0
+    data += b"\xff"
+    for i, c in enumerate(data):
+        before = (bytes(mix_score.LONGEST) + data[:i])[-mix_score.LONGEST :]
+        p_symbol = [1.0] * len(weights)
+        for j in range(8):
+            node, bit = (c | 256) >> 8 - j, c >> 7 - j & 1
+            ns = [seen.get((o, before[-o:], node), [0, 0]) for o, _ in mix_score.ORDERS]
+            level = [min(3, (sum(n) > 0) + (sum(n) > 1) + (sum(n) > 3)) for n in ns]
+            g = ((level[-1] * 4 + level[-2]) * 4 + level[-3]) * 8 + j
+            d = float(mixer.w[-1][g]) + sum(float(mixer.w[k][g]) * math.log((n[1] + 0.1) / (n[0] + 0.1)) for k, n in enumerate(ns))
+            d = min(15.0, max(-15.0, d))
+            at = min(31.999, max(0.0, 2 * d + 16))
+            row = [(mixer.ones[node][x] + 8 / (1 + math.exp((16 - x) / 2))) / (mixer.n[node][x] + 8) for x in (int(at), int(at) + 1)]
+            p = (1 / (1 + math.exp(-d)) + row[0] * (1 - at % 1) + row[1] * (at % 1)) / 2
+            p = min(1 - 1e-6, max(1e-6, p))
+            for k, gain in enumerate(mix_score.GAINS):
+                one = 1 / (1 + ((1 - p) / p) ** gain)
+                p_symbol[k] *= one if bit else 1 - one
+        both = sum(w * p for w, p in zip(weights, p_symbol))
+        total += math.log10(both)
+        weights = [w * p / both for w, p in zip(weights, p_symbol)]
+    return total
+
+
+def test_score_equals_brute_force():
+    texts = [b"the cat sat on the mat. " * 30, b"the dog sat on the log; the end." * 9, "große Bären tränken".encode() * 7]
+    _, mixer, model = learnt(texts)
+    for data in (b"the cat sat on the dog.", b"", "Bären tränken the mat".encode(), b"zzz unknown Words 123"):
+        assert model.scores([data])[0] == pytest.approx(brute_model(texts, mixer, data), rel=0.01, abs=0.05)
+
+
+def test_counts_beyond_16_bits(make):
+    """Two symbols after one context, each far more often than 60,000 times, keep their ratio."""
+    texts = ["ab" * 60_000 + "aa" * 30_000] * 4
+    docs = make(texts)
+    parts = mix_score.merge(mix_score.gather(docs, 2))
+    table = mix_score.tables(parts, 2)
+    k = np.array([int.from_bytes(b"\0\0\0\0\0aa", "big")], np.uint64)
+    node = np.array([1])
+    for b in range(6):  # the bits that a and b share
+        node = node * 2 + (ord("a") >> 7 - b & 1)
+    v = table[1][mix_score.slot(mix_score.context(k, 1), mix_score._TURN[node], 18)]
+    n0, n1 = float(mix_score.COUNT[v & 0xFFFF][0]), float(mix_score.COUNT[v >> 16][0])
+    assert n0 == pytest.approx(4 * 59_999, rel=1e-3) and n1 == pytest.approx(4 * 60_000, rel=1e-3)
+
+
+def test_packed_counts_and_windows_return():
+    n = np.array([0, 1, 254, 255, 70_000, 5, 0, 0, 2**33, 3])
+    assert (mix_score.unsqueeze(mix_score.squeeze(n)) == n).all()
+    k = np.array([0, 3, 255, 2**40, 2**55 + 1], np.uint64)
+    for a, b in zip(mix_score.unpack_windows(mix_score.pack_windows(k, n[:5])), (k, n[:5]), strict=True):
+        assert (a == b).all()
 
 
 # 4: personal data
