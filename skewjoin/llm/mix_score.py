@@ -234,9 +234,25 @@ def merge(gathered: DataFrame, chunk: int = 1 << 17, hold: int = 3_000_000) -> D
     return dealt.mapInArrow(run, PARTS)
 
 
-def tables(parts: DataFrame, n_parts: int) -> dict[int, np.ndarray]:
-    """Summed counts of each order as two 16-bit logarithms a slot. Blocks of many parts are summed in two steps; what is
-    collected is the tables' fixed size."""
+class Tables:
+    """Counts of each order as two 16-bit logarithms a slot; travels as deflated blocks, opened once a worker."""
+
+    def __init__(self, packed: list[tuple[int, int, bytes]]):
+        self.packed, self.opened = packed, None
+
+    def open(self) -> dict[int, np.ndarray]:
+        if self.opened is None:
+            self.opened = {o: np.zeros(1 << b, np.uint32) for o, b in ORDERS}
+            for o, block, payload in self.packed:
+                self.opened[o][block << BLOCK_BITS : (block + 1) << BLOCK_BITS] = np.frombuffer(zlib.decompress(payload), np.uint32)
+        return self.opened
+
+    def close(self) -> None:
+        self.opened = None
+
+
+def tables(parts: DataFrame, n_parts: int) -> Tables:
+    """Summed counts. Blocks of many parts are summed in two steps; what is collected is the tables' fixed size."""
 
     def summed(df: DataFrame, last: bool) -> DataFrame:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -261,10 +277,8 @@ def tables(parts: DataFrame, n_parts: int) -> dict[int, np.ndarray]:
     df = parts.where("ord > 0")
     if n_parts > GROUP:
         df = summed(df.select("ord", "block", F.floor(F.col("part") / GROUP).cast("int").alias("part"), "payload"), last=False)
-    out = {o: np.zeros(1 << b, np.uint32) for o, b in ORDERS}
-    for r in summed(df.select("ord", "block", zero, "payload"), last=True).toLocalIterator():
-        out[r["ord"]][r["block"] << BLOCK_BITS : (r["block"] + 1) << BLOCK_BITS] = np.frombuffer(zlib.decompress(r["payload"]), np.uint32)
-    return out
+    got = summed(df.select("ord", "block", zero, "payload"), last=True).toLocalIterator()
+    return Tables([(r["ord"], r["block"], bytes(r["payload"])) for r in got])
 
 
 def known(n: np.ndarray) -> np.ndarray:
@@ -364,7 +378,7 @@ def pass_over(parts: DataFrame, table, mixer: Mixer, what: str) -> Mixer:
                 order = np.random.default_rng((part, chunk)).permutation(len(k))
                 for lo in range(0, len(k), 1 << 15):
                     at = order[lo : lo + (1 << 15)]
-                    (own.learn if what == "weights" else own.gather)(cases(k[at], n[at], shared.value))
+                    (own.learn if what == "weights" else own.gather)(cases(k[at], n[at], shared.value.open()))
         if any_:
             # weights come as sums over what was seen of their gates
             got = (own.w * own.seen, own.seen) if what == "weights" else (own.n, own.ones)
@@ -476,16 +490,12 @@ class Model:
         return (most[:, 0] + np.log10((np.array(WEIGHTS) * 10 ** (logs - most)).sum(1))).tolist() if len(texts) else []
 
 
-def fit(gathered: DataFrame, n_parts: int) -> Model:
-    """Tables, weights and map, each from all training windows."""
-    spark = gathered.sparkSession
+def fit(gathered: DataFrame, n_parts: int) -> tuple:
+    """(tables as a broadcast of their fixed size, mixer), each from all training windows."""
     parts = materialise(merge(gathered), "parts")
-    table = tables(parts, n_parts)
-    shared = spark.sparkContext.broadcast(table)  # the tables' fixed size
+    shared = gathered.sparkSession.sparkContext.broadcast(tables(parts, n_parts))
     mixer = pass_over(parts, shared, Mixer(), "weights")
-    mixer = pass_over(parts, shared, mixer, "map")
-    shared.unpersist()
-    return Model(table, mixer)
+    return shared, pass_over(parts, shared, mixer, "map")
 
 
 SCORED = "rid long, doc_id long, held_out boolean, n_tokens long, n_bytes long, part_known long, part_sum double, score double, rare array<struct<word:binary,n:long>>"
@@ -511,10 +521,14 @@ def score(docs: DataFrame, fold: int = 7, frequent: int = 1 << 18, part_bytes: i
             break
         least = r["o"]
     top = {bytes(r["word"]): r["c"] for r in short.where(octave >= least).toLocalIterator()} if least is not None else {}
-    shared = spark.sparkContext.broadcast((fit(gathered, n_parts), top))
+    table, mixer = fit(gathered, n_parts)
+    shared = spark.sparkContext.broadcast({"mixer": mixer, "top": top})
 
     def rows(cols: dict) -> Iterator[dict]:
-        model, count = shared.value
+        if "model" not in shared.value:  # once a worker
+            shared.value["model"] = Model(table.value.open(), shared.value["mixer"])
+            table.value.close()
+        model, count = shared.value["model"], shared.value["top"]
         task = TaskContext.get().partitionId()
         key = (TaskContext.get().taskAttemptId(), task)
         if state.get("task") != key:

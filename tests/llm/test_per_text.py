@@ -199,7 +199,7 @@ def test_counts_beyond_16_bits(make):
     texts = ["ab" * 60_000 + "aa" * 30_000] * 4
     docs = make(texts)
     parts = mix_score.merge(mix_score.gather(docs, 2))
-    table = mix_score.tables(parts, 2)
+    table = mix_score.tables(parts, 2).open()
     k = np.array([int.from_bytes(b"\0\0\0\0\0aa", "big")], np.uint64)
     node = np.array([1])
     for b in range(6):  # the bits that a and b share
