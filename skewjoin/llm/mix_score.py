@@ -101,11 +101,11 @@ def slot(hashes: np.ndarray, turn: np.ndarray, bits: int) -> np.ndarray:
 def counts(keys: np.ndarray, times: np.ndarray, order: int, bits: int) -> np.ndarray:
     """Slot counts (slots, 2) of bits 0 and 1 after contexts of one length."""
     keys, times = merged([keys & np.uint64((1 << 8 * (order + 1)) - 1)], [times])
-    out = np.zeros(2 << bits, np.int64)
+    out = np.zeros(2 << bits, np.int32 if times.sum() < 1 << 31 else np.int64)
     h, symbol, node = context(keys, order), (keys & np.uint64(0xFF)).astype(np.intp), np.ones(len(keys), np.intp)
     for i in range(8):
         bit = (symbol >> 7 - i) & 1
-        np.add.at(out, 2 * slot(h, _TURN[node], bits) + bit, times)
+        np.add.at(out, 2 * slot(h, _TURN[node], bits) + bit, times.astype(out.dtype))
         node = 2 * node + bit
     return out
 
@@ -240,11 +240,16 @@ class Tables:
     def __init__(self, packed: list[tuple[int, int, bytes]]):
         self.packed, self.opened = packed, None
 
+    def blocks(self) -> Iterator[tuple[int, slice, np.ndarray]]:
+        """(order, its slots, their counts) of the blocks that hold any."""
+        for o, block, payload in self.packed:
+            yield o, slice(block << BLOCK_BITS, (block + 1) << BLOCK_BITS), np.frombuffer(zlib.decompress(payload), np.uint32)
+
     def open(self) -> dict[int, np.ndarray]:
         if self.opened is None:
             self.opened = {o: np.zeros(1 << b, np.uint32) for o, b in ORDERS}
-            for o, block, payload in self.packed:
-                self.opened[o][block << BLOCK_BITS : (block + 1) << BLOCK_BITS] = np.frombuffer(zlib.decompress(payload), np.uint32)
+            for o, at, v in self.blocks():
+                self.opened[o][at] = v
         return self.opened
 
     def close(self) -> None:
@@ -415,17 +420,13 @@ def pass_over(parts: DataFrame, table, mixer: Mixer, what: str) -> Mixer:
 class Model:
     """Predictors as log odds and levels of knowledge in 16 bits, a mixer, and a scoring loop."""
 
-    def __init__(self, table: dict[int, np.ndarray], mixer: Mixer):
+    def __init__(self, table: Tables, mixer: Mixer):
         scale = 2 * SPAN / 16383
-        self.state = {}
-        for o, bits in ORDERS:
-            state = np.empty(1 << bits, np.uint16)
-            for lo in range(0, 1 << bits, 1 << 18):
-                v = table[o][lo : lo + (1 << 18)]
-                n0, n1 = COUNT[v & 0xFFFF], COUNT[v >> 16]
-                odds = np.clip(np.log((n1 + PRIOR) / (n0 + PRIOR)), -SPAN, SPAN)
-                state[lo : lo + (1 << 18)] = np.rint((odds + SPAN) / scale).astype(np.uint16) | known(n0 + n1).astype(np.uint16) << 14
-            self.state[o] = state
+        self.state = {o: np.full(1 << b, np.rint(SPAN / scale), np.uint16) for o, b in ORDERS}  # nothing seen
+        for o, at, v in table.blocks():
+            n0, n1 = COUNT[v & 0xFFFF], COUNT[v >> 16]
+            odds = np.clip(np.log((n1 + PRIOR) / (n0 + PRIOR)), -SPAN, SPAN)
+            self.state[o][at] = np.rint((odds + SPAN) / scale).astype(np.uint16) | known(n0 + n1).astype(np.uint16) << 14
         # the weights apply to the 14 bits as they stand; steps instead of log odds
         self.w = (mixer.w[:-1] * np.float32(scale * STEPS)).astype(np.float32)
         self.bias = ((mixer.w[-1] - SPAN * mixer.w[:-1].sum(0) + EDGE) * STEPS).astype(np.float32)
@@ -467,7 +468,7 @@ class Model:
             out[lo : lo + at_once] = total
         return out
 
-    def scores(self, texts: list[bytes], limit: int = 3 << 20) -> list[float]:
+    def scores(self, texts: list[bytes], limit: int = 1 << 20) -> list[float]:
         """Log10 probability of each text; windows of a block are evaluated once."""
         out = np.zeros((len(texts), len(GAINS)), np.int64)
         jobs = []  # (text, its part, whether it ends the text): very long texts in parts with their context before
@@ -478,13 +479,13 @@ class Model:
             part = jobs[a:z]
             k, sizes = windows([texts[i][max(0, lo - LONGEST) : hi] for i, lo, hi in part])
             s, back = np.unique(k, return_inverse=True)
-            sums = np.zeros((len(k) + 1, len(GAINS)), np.int64)
-            np.cumsum(self.remembered(s)[back], axis=0, out=sums[1:])
+            value = np.concatenate([self.remembered(s), np.zeros((1, len(GAINS)), np.int32)])
             ends = np.cumsum(sizes)
-            for (i, lo, hi), e, n in zip(part, ends.tolist(), sizes.tolist(), strict=True):
-                skip = min(lo, LONGEST)  # the context that the part before has scored
-                last = 0 if hi == len(texts[i]) else 1  # its end symbol isn't the text's
-                out[i] += sums[e - last] - sums[e - n + skip]
+            begin = ends - sizes + [min(lo, LONGEST) for _, lo, _ in part]  # past the context that the part before has scored
+            stop = ends - [hi < len(texts[i]) for i, _, hi in part]  # an end symbol that isn't the text's
+            edges = np.stack([begin, stop], 1).ravel()
+            sums = np.add.reduceat(value[np.append(back, len(s))], edges, axis=0, dtype=np.int64)[::2]
+            np.add.at(out, [i for i, _, _ in part], np.where((stop > begin)[:, None], sums, 0))
         logs = out * UNIT
         most = logs.max(1, keepdims=True, initial=-np.inf) if len(texts) else logs
         return (most[:, 0] + np.log10((np.array(WEIGHTS) * 10 ** (logs - most)).sum(1))).tolist() if len(texts) else []
@@ -526,8 +527,8 @@ def score(docs: DataFrame, fold: int = 7, frequent: int = 1 << 18, part_bytes: i
 
     def rows(cols: dict) -> Iterator[dict]:
         if "model" not in shared.value:  # once a worker
-            shared.value["model"] = Model(table.value.open(), shared.value["mixer"])
             table.value.close()
+            shared.value["model"] = Model(table.value, shared.value["mixer"])
         model, count = shared.value["model"], shared.value["top"]
         task = TaskContext.get().partitionId()
         key = (TaskContext.get().taskAttemptId(), task)

@@ -3,6 +3,7 @@
 import hashlib
 import math
 import re
+import zlib
 
 import numpy as np
 import pytest
@@ -126,22 +127,22 @@ def test_scores(make, odd):
     assert mix_score.score(make(odd).limit(0)).count() == 0
 
 
-def learnt(texts, passes=1):
-    """Tables, mixer and model of some texts, without Spark."""
+def learnt(texts):
+    """Mixer and model of some texts, without Spark."""
     k, n = np.unique(mix_score.windows(texts)[0], return_counts=True)
-    table = {}
+    packed, size = [], 2 << mix_score.BLOCK_BITS
     for o, b in mix_score.ORDERS:
-        c = mix_score.coded(mix_score.counts(k, n, o, b)).astype(np.uint32)
-        table[o] = c[::2] | c[1::2] << np.uint32(16)
-    mixer = mix_score.Mixer()
-    mixer.learn(mix_score.cases(k, n, table))
-    mixer.gather(mix_score.cases(k, n, table))
-    return table, mixer, mix_score.Model(table, mixer)
+        c = mix_score.coded(mix_score.counts(k, n, o, b))
+        packed += [(o, i, zlib.compress(c[i * size : (i + 1) * size].tobytes(), 1)) for i in range(len(c) // size)]
+    table, mixer = mix_score.Tables(packed), mix_score.Mixer()
+    mixer.learn(mix_score.cases(k, n, table.open()))
+    mixer.gather(mix_score.cases(k, n, table.open()))
+    return mixer, mix_score.Model(table, mixer)
 
 
 def test_model_is_a_distribution_and_learns():
     texts = [b"the cat sat on the mat. " * 20, b"the dog sat on the log. " * 20]
-    _, _, model = learnt(texts)
+    _, model = learnt(texts)
     context = mix_score.windows([b"the ca"])[0][-1] >> np.uint64(8) << np.uint64(8)
     logs = model.logs(np.array([context | np.uint64(b) for b in range(256)], np.uint64))
     assert np.sum(10 ** (logs * mix_score.UNIT), axis=0) == pytest.approx(np.ones(len(mix_score.GAINS)), abs=1e-4)
@@ -189,7 +190,7 @@ def brute_model(texts, mixer, data):
 
 def test_score_equals_brute_force():
     texts = [b"the cat sat on the mat. " * 30, b"the dog sat on the log; the end." * 9, "große Bären tränken".encode() * 7]
-    _, mixer, model = learnt(texts)
+    mixer, model = learnt(texts)
     for data in (b"the cat sat on the dog.", b"", "Bären tränken the mat".encode(), b"zzz unknown Words 123"):
         assert model.scores([data])[0] == pytest.approx(brute_model(texts, mixer, data), rel=0.01, abs=0.05)
 
