@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -42,6 +43,16 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def lean_memory() -> None:
+    """Large arrays of this process go back to the system as soon as they are freed (glibc; elsewhere nothing happens)."""
+    try:
+        libc = ctypes.CDLL(None)
+        libc.mallopt(-3, 1 << 20)  # M_MMAP_THRESHOLD
+        libc.malloc_trim(0)
+    except (OSError, AttributeError):
+        pass
+
+
 def remainder(column: str, modulus: int) -> F.Column:
     """crc32 of the value as text, modulo; null stays null."""
     return F.crc32(F.col(column).cast("string").cast("binary")) % modulus

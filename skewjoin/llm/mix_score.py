@@ -36,7 +36,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER_BYTES, blocks, held_out, map_arrow, materialise, size_of
+from .common import LOWER_BYTES, blocks, held_out, lean_memory, map_arrow, materialise, size_of
 
 #: (bytes of context, slots as a power of two) of the predictors.
 ORDERS = ((1, 18), (2, 20), (3, 21), (4, 22), (5, 23), (6, 23))
@@ -48,7 +48,7 @@ GAINS, WEIGHTS = (0.7, 1.0, 1.4), (0.25, 0.5, 0.25)
 STEPS, EDGE, UNIT = 16, 15, 1e-7
 LEVELS = 2 * EDGE * STEPS + 1
 #: Windows whose logs a worker keeps.
-REMEMBERED = 2_000_000
+REMEMBERED = 1_500_000
 _SPACES = bytes(32 if 9 <= c <= 13 else c for c in range(256))
 #: What a byte's bits so far do to a context's slot.
 _TURN = np.random.default_rng(5).integers(0, 1 << 32, 256, np.uint32)
@@ -166,6 +166,7 @@ def gather(train: DataFrame, parts: int, flush: int = 300_000, most: int = 1_500
             yield out(1, part=[p], payload=[pack_windows(keys[at], times[at])])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lean_memory()
         seen: Counter = Counter()
         keys, times = np.zeros(0, np.uint64), np.zeros(0, np.int64)
         for b in batches:
@@ -215,6 +216,7 @@ def merge(gathered: DataFrame, chunk: int = 1 << 17, hold: int = 3_000_000) -> D
                     yield _rows([o], [i], [part], [squeeze(block)])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lean_memory()
         now, keys, times = None, [], []
         for b in batches:
             for part, payload in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
@@ -374,6 +376,7 @@ def pass_over(parts: DataFrame, table, mixer: Mixer, what: str) -> Mixer:
     start = mixer.w
 
     def learn(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lean_memory()
         own, any_ = Mixer(), False
         own.w = start.copy()
         for b in batches:
@@ -499,7 +502,7 @@ def fit(gathered: DataFrame, n_parts: int) -> tuple:
     return shared, pass_over(parts, shared, mixer, "map")
 
 
-SCORED = "rid long, doc_id long, held_out boolean, n_tokens long, n_bytes long, part_known long, part_sum double, score double, rare array<struct<word:binary,n:long>>"
+SCORED = "rid long, doc_id long, held_out boolean, n_tokens long, n_bytes long, part_known long, part_sum double, score double, rare array<binary>, times array<long>"
 
 
 def score(docs: DataFrame, fold: int = 7, frequent: int = 1 << 18, part_bytes: int = 32 << 20) -> DataFrame:
@@ -527,6 +530,7 @@ def score(docs: DataFrame, fold: int = 7, frequent: int = 1 << 18, part_bytes: i
 
     def rows(cols: dict) -> Iterator[dict]:
         if "model" not in shared.value:  # once a worker
+            lean_memory()
             table.value.close()
             shared.value["model"] = Model(table.value, shared.value["mixer"])
         model, count = shared.value["model"], shared.value["top"]
@@ -534,16 +538,17 @@ def score(docs: DataFrame, fold: int = 7, frequent: int = 1 << 18, part_bytes: i
         key = (TaskContext.get().taskAttemptId(), task)
         if state.get("task") != key:
             state.update(task=key, row=0)
-        out: dict[str, list] = {k: [] for k in ("rid", "doc_id", "held_out", "n_tokens", "n_bytes", "part_known", "part_sum", "rare")}
+        out: dict[str, list] = {k: [] for k in ("rid", "doc_id", "held_out", "n_tokens", "n_bytes", "part_known", "part_sum", "rare", "times")}
         texts = [(t or "").encode("utf-8", "surrogatepass") for t in cols["text"]]
         for doc, held, t in zip(cols["doc_id"], cols["held_out"], texts, strict=True):
             ws = words(t)
             own = Counter(ws)
             own[b""] += 1
             common = [(m, count[w]) for w, m in own.items() if w in count]
+            rare = [w for w in own if w not in count]
             values = (
                 (task << 40) + state["row"], doc, held, len(ws) + 1, len(t), sum(m for m, _ in common),
-                float(sum(m * math.log10(c + 1) for m, c in common)), [{"word": w, "n": m} for w, m in own.items() if w not in count],
+                float(sum(m * math.log10(c + 1) for m, c in common)), rare, [own[w] for w in rare],
             )
             state["row"] += 1
             for c, x in zip(out.values(), values, strict=True):
@@ -552,7 +557,7 @@ def score(docs: DataFrame, fold: int = 7, frequent: int = 1 << 18, part_bytes: i
 
     state: dict = {}
     scored = materialise(map_arrow(d, rows, SCORED), "scored")
-    rare = scored.select("rid", F.inline("rare")).join(totals, "word")
+    rare = scored.select("rid", F.inline(F.arrays_zip("rare", "times")).alias("word", "n")).join(totals, "word")
     more = rare.groupBy("rid").agg(F.sum("n").alias("more_known"), F.sum(F.col("n") * F.log10(F.col("c") + 1)).alias("more_sum"))
     base = F.col("part_sum") + F.coalesce("more_sum", F.lit(0.0)) - F.col("n_tokens") * F.log10(F.lit(float(n + v + 1)))
     return scored.join(more, "rid", "left").select(
