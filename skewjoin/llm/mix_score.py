@@ -50,8 +50,6 @@ LEVELS = 2 * EDGE * STEPS + 1
 #: Windows whose logs a worker keeps.
 REMEMBERED = 1_500_000
 _SPACES = bytes(32 if 9 <= c <= 13 else c for c in range(256))
-#: What a byte's bits so far do to a context's slot.
-_TURN = np.random.default_rng(5).integers(0, 1 << 32, 256, np.uint32)
 
 
 def words(data: bytes) -> list[bytes]:
@@ -84,28 +82,25 @@ def merged(keys: list[np.ndarray], times: list[np.ndarray]) -> tuple[np.ndarray,
     return k[first], np.add.reduceat(n, first) if len(k) else n
 
 
-def context(keys: np.ndarray, order: int) -> np.ndarray:
-    """A 32-bit hash of the `order` bytes before each window's symbol."""
+def context(keys: np.ndarray, order: int, bits: int) -> np.ndarray:
+    """Where the `order` bytes before each window's symbol begin in a table: the byte's bits so far then choose among the 256
+    slots around, so that a symbol's eight slots lie close to each other."""
     h = ((keys >> np.uint64(8)) & np.uint64((1 << 8 * order) - 1)) + np.uint64(order)
     h *= np.uint64(0x9E3779B97F4A7C15)
     h ^= h >> np.uint64(29)
     h *= np.uint64(0xBF58476D1CE4E5B9)
-    return (h >> np.uint64(32)).astype(np.uint32)
-
-
-def slot(hashes: np.ndarray, turn: np.ndarray, bits: int) -> np.ndarray:
-    """The slots of contexts after the bits whose turns are given."""
-    return ((hashes ^ turn) >> np.uint32(32 - bits)).astype(np.intp)
+    return (h >> np.uint64(64 - bits)).astype(np.intp)
 
 
 def counts(keys: np.ndarray, times: np.ndarray, order: int, bits: int) -> np.ndarray:
     """Slot counts (slots, 2) of bits 0 and 1 after contexts of one length."""
     keys, times = merged([keys & np.uint64((1 << 8 * (order + 1)) - 1)], [times])
     out = np.zeros(2 << bits, np.int32 if times.sum() < 1 << 31 else np.int64)
-    h, symbol, node = context(keys, order), (keys & np.uint64(0xFF)).astype(np.intp), np.ones(len(keys), np.intp)
+    h, symbol, node = context(keys, order, bits), (keys & np.uint64(0xFF)).astype(np.intp), np.ones(len(keys), np.intp)
+    times = times.astype(out.dtype)
     for i in range(8):
         bit = (symbol >> 7 - i) & 1
-        np.add.at(out, 2 * slot(h, _TURN[node], bits) + bit, times.astype(out.dtype))
+        np.add.at(out, 2 * (h ^ node) + bit, times)
         node = 2 * node + bit
     return out
 
@@ -150,7 +145,7 @@ COUNT = np.where(COUNT < 1024, np.rint(COUNT), COUNT).astype(np.float32)
 GATHERED = "word binary, n long, part int, payload binary"
 
 
-def gather(train: DataFrame, parts: int, flush: int = 300_000, most: int = 1_500_000) -> DataFrame:
+def gather(train: DataFrame, parts: int, flush: int = 200_000, most: int = 1_000_000) -> DataFrame:
     """Rows of two kinds from the training texts: (word, n), and (part, payload), windows with their counts."""
     arrow = pa.schema([("word", pa.binary()), ("n", pa.int64()), ("part", pa.int32()), ("payload", pa.binary())])
 
@@ -171,7 +166,7 @@ def gather(train: DataFrame, parts: int, flush: int = 300_000, most: int = 1_500
         keys, times = np.zeros(0, np.uint64), np.zeros(0, np.int64)
         for b in batches:
             pages = (b.column(0).slice(at, 1000).to_pylist() for at in range(0, b.num_rows, 1000))
-            for texts, lo, hi in ((p, lo, hi) for p in pages for lo, hi in blocks(p, 2 << 20)):
+            for texts, lo, hi in ((p, lo, hi) for p in pages for lo, hi in blocks(p, 1 << 20)):
                 data = [(t or "").encode("utf-8", "surrogatepass") for t in texts[lo:hi]]
                 for t in data:
                     seen.update(words(t))
@@ -199,7 +194,7 @@ def _rows(ord: list, block: list, part: list, payload: list) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([*ints, pa.array(payload, pa.binary())], names=["ord", "block", "part", "payload"])
 
 
-def merge(gathered: DataFrame, chunk: int = 1 << 17, hold: int = 3_000_000) -> DataFrame:
+def merge(gathered: DataFrame, chunk: int = 1 << 16, hold: int = 1_000_000) -> DataFrame:
     """Per part of the windows: its merged windows in chunks (ord 0), and blocks of its slot counts of each order."""
 
     def settled(part: int, keys: list, times: list) -> Iterator[pa.RecordBatch]:
@@ -219,12 +214,12 @@ def merge(gathered: DataFrame, chunk: int = 1 << 17, hold: int = 3_000_000) -> D
         lean_memory()
         now, keys, times = None, [], []
         for b in batches:
-            for part, payload in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+            for i, part in enumerate(b.column(0).to_pylist()):
                 if part != now:
                     if keys:
                         yield from settled(now, keys, times)
                     now, keys, times = part, [], []
-                k, n = unpack_windows(payload)
+                k, n = unpack_windows(b.column(1)[i].as_py())
                 keys.append(k)
                 times.append(n)
                 if sum(map(len, keys[1:])) > max(hold, len(keys[0])):
@@ -269,12 +264,12 @@ def tables(parts: DataFrame, n_parts: int) -> Tables:
                 return _rows(*([x] for x in key), [zlib.compress(coded(total).tobytes(), 1) if last else squeeze(total)])
 
             for b in batches:
-                for *k, payload in zip(*(b.column(i).to_pylist() for i in range(4)), strict=True):
+                for i, k in enumerate(zip(*(b.column(c).to_pylist() for c in range(3)), strict=True)):
                     if k != key:
                         if key is not None:
                             yield out()
                         key, total = k, np.zeros(2 << BLOCK_BITS, np.int64)
-                    total += unsqueeze(payload)
+                    total += unsqueeze(b.column(3)[i].as_py())
             if key is not None:
                 yield out()
 
@@ -354,12 +349,12 @@ class Mixer:
 
 def cases(keys: np.ndarray, times: np.ndarray, table: dict[int, np.ndarray]) -> Iterator[tuple]:
     """Training cases of windows, each without its own count, bit by bit."""
-    hashes = [context(keys, o) for o, _ in ORDERS]
+    hashes = [context(keys, o, b) for o, b in ORDERS]
     symbol, node, m = (keys & np.uint64(0xFF)).astype(np.intp), np.ones(len(keys), np.intp), times.astype(np.float64)
     for i in range(8):
-        x, level, bit, turn = [], [], ((symbol >> 7 - i) & 1).astype(np.float32), _TURN[node]
-        for (o, bits), h in zip(ORDERS, hashes, strict=True):
-            v = table[o][slot(h, turn, bits)]
+        x, level, bit = [], [], ((symbol >> 7 - i) & 1).astype(np.float32)
+        for (o, _), h in zip(ORDERS, hashes, strict=True):
+            v = table[o][h ^ node]
             n0, n1 = np.maximum(COUNT[v & 0xFFFF] - (1 - bit), 0), np.maximum(COUNT[v >> 16] - bit, 0)
             x.append(np.log((n1 + np.float32(PRIOR)) / (n0 + np.float32(PRIOR))))
             level.append(known(n0 + n1))
@@ -380,9 +375,9 @@ def pass_over(parts: DataFrame, table, mixer: Mixer, what: str) -> Mixer:
         own, any_ = Mixer(), False
         own.w = start.copy()
         for b in batches:
-            for part, chunk, payload in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True):
+            for i, (part, chunk) in enumerate(zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)):
                 any_ = True
-                k, n = unpack_windows(payload)
+                k, n = unpack_windows(b.column(2)[i].as_py())
                 order = np.random.default_rng((part, chunk)).permutation(len(k))
                 for lo in range(0, len(k), 1 << 15):
                     at = order[lo : lo + (1 << 15)]
@@ -449,17 +444,16 @@ class Model:
             self.met, self.met_logs = np.insert(self.met, place, keys[new]), np.insert(self.met_logs, place, out[new], axis=0)
         return out
 
-    def logs(self, keys: np.ndarray, at_once: int = 1 << 15) -> np.ndarray:
+    def logs(self, keys: np.ndarray, at_once: int = 1 << 14) -> np.ndarray:
         """log10 probability of each window's symbol under each gain, in units."""
         out = np.empty((len(keys), len(GAINS)), np.int32)
         for lo in range(0, len(keys), at_once):
             part = keys[lo : lo + at_once]
-            hashes = [context(part, o) for o, _ in ORDERS]
+            hashes = [context(part, o, b) for o, b in ORDERS]
             symbol, node = (part & np.uint64(0xFF)).astype(np.intp), np.ones(len(part), np.intp)
             total = np.zeros((len(part), len(GAINS)), np.int32)
             for i in range(8):
-                turn = _TURN[node]
-                v = [self.state[o][slot(h, turn, bits)] for (o, bits), h in zip(ORDERS, hashes, strict=True)]
+                v = [self.state[o][h ^ node] for (o, _), h in zip(ORDERS, hashes, strict=True)]
                 g = gate([x >> 14 for x in v], i)
                 d = self.bias[g]
                 for w, x in zip(self.w, v, strict=True):
@@ -505,7 +499,7 @@ def fit(gathered: DataFrame, n_parts: int) -> tuple:
 SCORED = "rid long, doc_id long, held_out boolean, n_tokens long, n_bytes long, part_known long, part_sum double, score double, rare array<binary>, times array<long>"
 
 
-def score(docs: DataFrame, fold: int = 7, frequent: int = 1 << 18, part_bytes: int = 32 << 20) -> DataFrame:
+def score(docs: DataFrame, fold: int = 7, frequent: int = 1 << 18, part_bytes: int = 8 << 20) -> DataFrame:
     """Per document: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, bits_per_byte."""
     spark = docs.sparkSession
     d = docs.select("doc_id", "text", held_out("doc_id", fold).alias("held_out"))

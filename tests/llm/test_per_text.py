@@ -153,15 +153,19 @@ def test_model_is_a_distribution_and_learns():
 
 
 def brute_model(texts, mixer, data):
-    """log10 probability of `data`, bit by bit from dictionaries of contexts, with the weights of the gains kept online."""
+    """log10 probability of `data`, bit by bit from dictionaries of hashed contexts, with the weights of the gains kept online."""
     seen = {}
+
+    def place(before, o):
+        return int(mix_score.context(np.array([int.from_bytes(before + b"\0", "big")], np.uint64), o, dict(mix_score.ORDERS)[o])[0])
+
     for t in texts:
         t += b"\xff"
         for i, c in enumerate(t):
             before = (bytes(mix_score.LONGEST) + t[:i])[-mix_score.LONGEST :]
             for o, _ in mix_score.ORDERS:
                 for j in range(8):
-                    n = seen.setdefault((o, before[-o:], (c | 256) >> 8 - j), [0, 0])
+                    n = seen.setdefault((o, place(before, o) ^ (c | 256) >> 8 - j), [0, 0])
                     n[c >> 7 - j & 1] += 1
     weights, total = list(mix_score.WEIGHTS), 0.0
     data += b"\xff"
@@ -170,7 +174,7 @@ def brute_model(texts, mixer, data):
         p_symbol = [1.0] * len(weights)
         for j in range(8):
             node, bit = (c | 256) >> 8 - j, c >> 7 - j & 1
-            ns = [seen.get((o, before[-o:], node), [0, 0]) for o, _ in mix_score.ORDERS]
+            ns = [seen.get((o, place(before, o) ^ node), [0, 0]) for o, _ in mix_score.ORDERS]
             level = [min(3, (sum(n) > 0) + (sum(n) > 1) + (sum(n) > 3)) for n in ns]
             g = ((level[-1] * 4 + level[-2]) * 4 + level[-3]) * 8 + j
             d = float(mixer.w[-1][g]) + sum(float(mixer.w[k][g]) * math.log((n[1] + 0.1) / (n[0] + 0.1)) for k, n in enumerate(ns))
@@ -202,10 +206,10 @@ def test_counts_beyond_16_bits(make):
     parts = mix_score.merge(mix_score.gather(docs, 2))
     table = mix_score.tables(parts, 2).open()
     k = np.array([int.from_bytes(b"\0\0\0\0\0aa", "big")], np.uint64)
-    node = np.array([1])
+    node = 1
     for b in range(6):  # the bits that a and b share
         node = node * 2 + (ord("a") >> 7 - b & 1)
-    v = table[1][mix_score.slot(mix_score.context(k, 1), mix_score._TURN[node], 18)]
+    v = table[1][mix_score.context(k, 1, 18) ^ node]
     n0, n1 = float(mix_score.COUNT[v & 0xFFFF][0]), float(mix_score.COUNT[v >> 16][0])
     assert n0 == pytest.approx(4 * 59_999, rel=1e-3) and n1 == pytest.approx(4 * 60_000, rel=1e-3)
 
