@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import atexit
 import ctypes
+import shutil
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -18,11 +20,14 @@ LOWER_BYTES = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: spark.checkpoint.dir, or a temporary one where none is set (tests)."""
+    """The folder all executors share: spark.checkpoint.dir, or a temporary one where none is set and all runs on this machine."""
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         if not hasattr(spark.sparkContext, "_llm_shared"):
             spark.sparkContext._llm_shared = tempfile.mkdtemp(prefix="shared-")
+            atexit.register(shutil.rmtree, spark.sparkContext._llm_shared, ignore_errors=True)
         root = spark.sparkContext._llm_shared
     return root.rstrip("/")
 

@@ -35,6 +35,8 @@ WINDOW, LEAST, LENGTH, RUN = 7, 3, 64, 7
 ONE = np.uint64(1)
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 _LETTERS = np.frombuffer(ALPHABET, np.uint8)
+#: Ranges of ids, each one task's rows in order, which it takes as a stream.
+MOST_RANGES = 5000
 SCHEMA = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
 
 
@@ -178,9 +180,10 @@ def fingerprint_neighbours(docs: DataFrame, rows_per_range: int = 2000, chunk: i
     n = d.count()
     if not n:
         return spark.createDataFrame([], SCHEMA)
-    ranges = -(-n // rows_per_range)
+    ranges = min(MOST_RANGES, -(-n // rows_per_range))
     cuts = d.approxQuantile("k", [i / ranges for i in range(1, ranges)], max(0.2 / ranges, 1e-4)) if ranges > 1 else []
-    marks = np.array(sorted({int(x) for x in cuts}), np.int64)  # at most one number a range
+    low, high = -(1 << 63), (1 << 63) - 1  # the numbers come as doubles, which may be rounded beyond
+    marks = np.array(sorted({min(high, max(low, int(x))) for x in cuts}), np.int64)  # at most one number a range
 
     @F.pandas_udf("int")
     def part(k: pd.Series) -> pd.Series:

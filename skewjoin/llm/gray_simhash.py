@@ -10,7 +10,8 @@ both already lie in one component, so a dense group of near copies is joined alo
 A file of over `most` fingerprints is filed again by d+1 blocks of the bits not yet used, which stays exact.
 
 Null and empty texts have fingerprint zero and are linked like any other; repeated rows share their component;
-an empty table gives no rows. Rows with a null id are kept with a null component unless others link to them.
+an empty table gives no rows. Rows with a null id link others like any row; their component is null only if no row in it
+has an id.
 
 The pipeline's stage (keep_one) has terms of its own: five-word shingles and a Jaccard similarity of 0.8 or more. Such
 pairs differ in some 10 of 64 bits and in up to 18 or so, for which the blocks would be of three bits and find every pair;
@@ -22,6 +23,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, Window
@@ -241,9 +243,12 @@ def links(nodes: DataFrame, differ: int = DIFFER, most: int = 200_000) -> DataFr
 def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, differ: int = DIFFER, most: int = 200_000) -> DataFrame:
     """Per document: doc_id, fingerprint (16 hex digits), component_id (the smallest id reachable over links)."""
     prints = materialise(fingerprints(docs, shingle), "fingerprints")
-    nodes = materialise(prints.groupBy("fp").agg(F.min("doc_id").alias("rep")), "nodes")
-    comp = components(links(nodes.where("rep is not null"), differ, most))
-    label = nodes.join(comp, nodes["rep"] == comp["node"], "left").select("fp", F.coalesce("component", "rep").alias("component_id"))
+    nodes = materialise(prints.groupBy("fp").agg(F.min("doc_id").alias("id")), "nodes")
+    # fingerprints stand for themselves in the links, so those of rows without an id link others too
+    comp = components(links(nodes.select("fp", F.col("fp").alias("rep")), differ, most))
+    root = nodes.join(comp, nodes["fp"] == comp["node"], "left").select("fp", "id", F.coalesce("component", "fp").alias("root"))
+    least = root.groupBy("root").agg(F.min("id").alias("component_id"))
+    label = root.join(least, "root").select("fp", "component_id")
     # one fingerprint may be on a third of all rows: a join that adaptive execution splits
     return prints.join(label, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
@@ -341,15 +346,26 @@ def later_copies(docs: DataFrame, nodes: DataFrame, shingle: int = WORDS, least:
 
 
 def keep_one(docs: DataFrame, shingle: int = WORDS, least: float = ALIKE) -> DataFrame:
-    """The documents without a near copy before them (by id; Jaccard similarity of the shingles `least` or more), one row
-    of those with equal ids, with all columns of docs. Rows without an id stay: nothing tells which of them is first."""
+    """The documents without a near copy before them (by id; Jaccard similarity of the shingles `least` or more), with all columns
+    of docs. Of rows with equal ids those with different shingles are documents of their own; of equal ones the first text
+    stays. Rows without an id stay: nothing tells which of them is first."""
     found = materialise(marks(docs, shingle), "marks")
     nodes = materialise(found.groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands")), "nodes")
-    stay = nodes.join(later_copies(docs, nodes, shingle, least), "key", "left_anti").where("rep is not null").select("rep")
-    first = materialise(stay.groupBy(F.col("rep").alias("doc_id")).agg(F.count("*").alias("n")), "first")
-    rows_with = found.select("doc_id").join(first, "doc_id", "left_semi").groupBy("doc_id").agg(F.count("*").alias("rows_with_id"))
-    out = docs.join(first.select("doc_id"), "doc_id", "left_semi").select(*docs.columns)
-    shared = materialise(rows_with.where("rows_with_id > 1").select("doc_id"), "shared")
-    if shared.limit(1).count():
-        out = out.join(shared, "doc_id", "left_anti").select(*docs.columns).unionByName(out.join(shared, "doc_id", "left_semi").select(*docs.columns).dropDuplicates(["doc_id"]))
-    return out.unionByName(docs.where("doc_id is null"))
+    stay = nodes.join(later_copies(docs, nodes, shingle, least), "key", "left_anti").where("rep is not null").select(F.col("rep").alias("doc_id"), "key")
+    stay = materialise(stay, "stay")
+    many = found.where("doc_id is not null").groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1").select("doc_id")
+    shared = materialise(many, "shared")
+    cols = docs.columns
+    if not shared.limit(1).count():
+        return docs.join(stay.select("doc_id").distinct(), "doc_id", "left_semi").select(*cols).unionByName(docs.where("doc_id is null"))
+    once = stay.select("doc_id").distinct().join(shared, "doc_id", "left_anti")
+    out = docs.join(once, "doc_id", "left_semi").select(*cols)
+
+    @F.pandas_udf("long")
+    def key_of(text: pd.Series) -> pd.Series:
+        return pd.Series([set_key(shingle_set(t, shingle)) for t in text], dtype="int64")
+
+    clash = docs.join(shared, "doc_id", "left_semi").select(F.struct(*cols).alias("__row"), F.col("doc_id").alias("__id"), F.col("text").alias("__text"), key_of("text").alias("__key"))
+    clash = clash.join(stay.select(F.col("doc_id").alias("__id"), F.col("key").alias("__key")), ["__id", "__key"], "left_semi")
+    first = clash.groupBy("__id", "__key").agg(F.min_by("__row", F.coalesce("__text", F.lit(""))).alias("__row")).select("__row.*")
+    return out.unionByName(first).unionByName(docs.where("doc_id is null"))

@@ -6,18 +6,18 @@ only) and the prediction, which takes whole texts as batches of overlapping wind
 probabilities, weighted by the bytes each window adds.
 
 The network is fitted on a bounded sample of the labelled rows: about `per_language` documents of each language,
-three passages of each. Every document is predicted, over its whole text.
+three passages of each, and of at most `most_languages` languages, the commonest. Every document is predicted, over its whole text.
 
-Null text or no letter: `und` with score 0. Without any labelled text nothing is learned and all is `und`.
+Null text or no letter (Unicode category L): `und` with score 0. Without any labelled text nothing is learned and all is `und`.
 Repeated rows get the same answer each; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 
 import numpy as np
+import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -25,7 +25,7 @@ from .common import held_out, map_arrow
 
 WINDOW, WIDTHS, FILTERS, EMBED = 256, (2, 3, 4, 5), 16, 8
 STEP = WINDOW - max(WIDTHS) + 1
-LETTER = re.compile(r"[^\W\d_]")
+LETTER = regex.compile(r"\p{L}")
 
 
 class ByteNet:
@@ -145,14 +145,15 @@ def predict(net: ByteNet | None, texts: list, limit: int = 1 << 20) -> Iterator[
         yield net.languages[k], float(min(1.0, p[k]))
 
 
-def fit(docs: DataFrame, per_language: int = 400, passage: int = 600, steps: int = 500) -> ByteNet | None:
-    """A network for the languages of `docs` (text, lang): about `per_language` documents of each, chosen by a hash."""
+def fit(docs: DataFrame, per_language: int = 400, passage: int = 600, steps: int = 500, most_languages: int = 1000) -> ByteNet | None:
+    """A network for the languages of `docs` (text, lang): about `per_language` documents of each, chosen by a hash of the row and
+    its place, so that rows that share an id or a text are not chosen together."""
     known = docs.where("lang is not null and text is not null").select("doc_id", "lang", "text")
-    counts = {r["lang"]: r["n"] for r in known.groupBy("lang").agg(F.count("*").alias("n")).collect()}  # one row a language
+    counts = {r["lang"]: r["n"] for r in known.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(most_languages).collect()}
     if not counts:
         return None
     rate = F.create_map(*[F.lit(x) for k, n in sorted(counts.items()) for x in (k, min(1.0, per_language / n))])
-    chosen = known.where(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < F.try_element_at(rate, F.col("lang")) * 1_000_000)
+    chosen = known.where(F.pmod(F.xxhash64("doc_id", "text", F.monotonically_increasing_id()), F.lit(1_000_000)) < F.try_element_at(rate, F.col("lang")) * 1_000_000)
     n = F.length("text")
     rows = chosen.select("doc_id", "lang", F.array(*[F.substring(F.col("text"), at, F.lit(passage)) for at in (F.lit(1), F.greatest(F.lit(1), (n / 2).cast("int")), F.greatest(F.lit(1), n - passage))]).alias("parts")).collect()
     rows.sort(key=lambda r: (str(r["lang"]), r["doc_id"] is None, r["doc_id"] or 0, r["parts"]))
@@ -183,8 +184,9 @@ def identify(docs: DataFrame, learn_from: DataFrame | None = None, **options) ->
     return map_arrow(flagged, rows, "doc_id long, held_out boolean, lang_pred string, score double")
 
 
-def keep_identified(docs: DataFrame, learn_from: DataFrame | None = None, **options) -> DataFrame:
-    """The documents that have a language: those that come out as `und` go."""
+def keep_identified(docs: DataFrame, learn_from: DataFrame | None = None, over_chance: float = 1.2, **options) -> DataFrame:
+    """The documents that have a language. Those without a letter go, and those of which the network can't tell: whose best
+    language gets less than `over_chance` times the even share. With nothing to learn from, a letter is enough."""
     net = fit(docs if learn_from is None else learn_from, **options)
 
     def run(batches):
@@ -193,7 +195,12 @@ def keep_identified(docs: DataFrame, learn_from: DataFrame | None = None, **opti
         for b in batches:
             for lo in range(0, b.num_rows, 2000):
                 part = b.slice(lo, 2000)
-                got = predict(net, part.column(part.schema.get_field_index("text")).to_pylist())
-                yield part.filter(pa.array([g[0] != "und" for g in got], pa.bool_()))
+                texts = part.column(part.schema.get_field_index("text")).to_pylist()
+                if net is None:
+                    keep = [bool(t and LETTER.search(t)) for t in texts]
+                else:
+                    least = min(1.0, over_chance / len(net.languages)) if len(net.languages) > 1 else 0.0
+                    keep = [lang != "und" and score >= least for lang, score in predict(net, texts)]
+                yield part.filter(pa.array(keep, pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)

@@ -48,7 +48,7 @@ GAINS, WEIGHTS = (0.7, 1.0, 1.4), (0.25, 0.5, 0.25)
 STEPS, EDGE, UNIT = 16, 15, 1e-7
 LEVELS = 2 * EDGE * STEPS + 1
 #: Windows whose logs a worker keeps.
-REMEMBERED = 1_500_000
+REMEMBERED = 2_000_000
 _SPACES = bytes(32 if 9 <= c <= 13 else c for c in range(256))
 
 
@@ -145,7 +145,7 @@ COUNT = np.where(COUNT < 1024, np.rint(COUNT), COUNT).astype(np.float32)
 GATHERED = "word binary, n long, part int, payload binary"
 
 
-def gather(train: DataFrame, parts: int, flush: int = 200_000, most: int = 1_000_000) -> DataFrame:
+def gather(train: DataFrame, parts: int, flush: int = 300_000, most: int = 1_500_000) -> DataFrame:
     """Rows of two kinds from the training texts: (word, n), and (part, payload), windows with their counts."""
     arrow = pa.schema([("word", pa.binary()), ("n", pa.int64()), ("part", pa.int32()), ("payload", pa.binary())])
 
@@ -166,7 +166,7 @@ def gather(train: DataFrame, parts: int, flush: int = 200_000, most: int = 1_000
         keys, times = np.zeros(0, np.uint64), np.zeros(0, np.int64)
         for b in batches:
             pages = (b.column(0).slice(at, 1000).to_pylist() for at in range(0, b.num_rows, 1000))
-            for texts, lo, hi in ((p, lo, hi) for p in pages for lo, hi in blocks(p, 1 << 20)):
+            for texts, lo, hi in ((p, lo, hi) for p in pages for lo, hi in blocks(p, 2 << 20)):
                 data = [(t or "").encode("utf-8", "surrogatepass") for t in texts[lo:hi]]
                 for t in data:
                     seen.update(words(t))
@@ -444,7 +444,7 @@ class Model:
             self.met, self.met_logs = np.insert(self.met, place, keys[new]), np.insert(self.met_logs, place, out[new], axis=0)
         return out
 
-    def logs(self, keys: np.ndarray, at_once: int = 1 << 14) -> np.ndarray:
+    def logs(self, keys: np.ndarray, at_once: int = 1 << 15) -> np.ndarray:
         """log10 probability of each window's symbol under each gain, in units."""
         out = np.empty((len(keys), len(GAINS)), np.int32)
         for lo in range(0, len(keys), at_once):
@@ -465,7 +465,7 @@ class Model:
             out[lo : lo + at_once] = total
         return out
 
-    def scores(self, texts: list[bytes], limit: int = 1 << 20) -> list[float]:
+    def scores(self, texts: list[bytes], limit: int = 3 << 20) -> list[float]:
         """Log10 probability of each text; windows of a block are evaluated once."""
         out = np.zeros((len(texts), len(GAINS)), np.int64)
         jobs = []  # (text, its part, whether it ends the text): very long texts in parts with their context before
@@ -499,7 +499,7 @@ def fit(gathered: DataFrame, n_parts: int) -> tuple:
 SCORED = "rid long, doc_id long, held_out boolean, n_tokens long, n_bytes long, part_known long, part_sum double, score double, rare array<binary>, times array<long>"
 
 
-def score(docs: DataFrame, fold: int = 7, frequent: int = 1 << 18, part_bytes: int = 8 << 20) -> DataFrame:
+def score(docs: DataFrame, fold: int = 7, frequent: int = 1 << 18, part_bytes: int = 16 << 20) -> DataFrame:
     """Per document: doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score, bits_per_byte."""
     spark = docs.sparkSession
     d = docs.select("doc_id", "text", held_out("doc_id", fold).alias("held_out"))

@@ -204,6 +204,7 @@ def pack(docs: DataFrame, path: str | None = None, size: int = SIZE, end: int =
     by_task = materialise(by_task, "lengths")
     counts = {r["length"]: r["n"] for r in by_task.groupBy("length").agg(F.sum("n").alias("n")).collect()}  # below `size` rows
     where = places(plan(counts, size), size)
+    # tasks x lengths rows: grows with the corpus, so it meets the pieces by an exchange
     before = by_task.select("pid", "length", (F.sum("n").over(Window.partitionBy("length").orderBy("pid")) - F.col("n")).alias("before"))
 
     def rows(cols: dict) -> Iterator[dict]:
@@ -218,6 +219,6 @@ def pack(docs: DataFrame, path: str | None = None, size: int = SIZE, end: int =
         yield {k: cols[k] for k in ("doc_id", "piece", "start", "length", "ids_crc32")} | {"sequence_id": sequence, "offset": offset}
 
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long"
-    placed = map_arrow(p.where(F.col("length") < size).join(before, ["pid", "length"]), rows, schema)
+    placed = map_arrow(p.where(F.col("length") < size).join(before.hint("merge"), ["pid", "length"]), rows, schema)
     full = p.where(F.col("length") == size).select("doc_id", "piece", "start", "length", "ids_crc32", (-F.lit(1) - F.shiftleft("pid", 32) - F.col("rank")).alias("sequence_id"), F.lit(0).cast("long").alias("offset"))
     return placed.unionByName(full)

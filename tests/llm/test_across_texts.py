@@ -300,3 +300,40 @@ def test_parts_have_the_same_anchors(monkeypatch):
     start = lambda a: {p: int(x) for _, x, f, l in zip(*a, strict=True) for p in range(int(f), int(l) + 1)}  # noqa: E731, E741
     assert start(one) == start(many)
     assert repeats.remove is not None
+
+
+# cases of ids: null, repeated, extreme
+def test_null_ids_link_others(make):
+    base = " ".join(f"w{i}" for i in range(400))
+    step = lambda n: base + "".join(f" v{i}" for i in range(n))
+    texts = [step(n) for n in range(0, 60, 4)]
+    prints = [gray_simhash.fingerprint(t) for t in texts]
+    far = next((i, k) for i in range(len(texts)) for k in range(i + 2, len(texts)) for j in range(i + 1, k)
+               if bin(prints[i] ^ prints[k]).count("1") > 4 and bin(prints[i] ^ prints[j]).count("1") <= 4 and bin(prints[j] ^ prints[k]).count("1") <= 4)
+    i, k = far
+    j = next(j for j in range(i + 1, k) if bin(prints[i] ^ prints[j]).count("1") <= 4 and bin(prints[j] ^ prints[k]).count("1") <= 4)
+    got = gray_simhash.near_duplicates(make([texts[i], texts[j], texts[k]], ids=[1, None, 3])).collect()
+    assert [r["component_id"] for r in got] == [1, 1, 1]
+
+
+def test_clashing_ids_keep_their_texts(make):
+    a, b = " ".join(f"a{i}" for i in range(50)), " ".join(f"b{i}" for i in range(50))
+    got = sorted(r["text"] for r in gray_simhash.keep_one(make([a, b, a, b + " c", "solo"], ids=[1, 1, 1, 2, None])).collect())
+    assert got == sorted([a, b, "solo"])
+
+
+def test_extreme_ids_have_neighbours(make):
+    ids = [-(1 << 63), -5, 0, 7, 1 << 62, (1 << 63) - 2, (1 << 63) - 1, None]
+    docs = make([f"text {i} of many words" for i in range(len(ids))], ids=ids)
+    got = ctph.fingerprint_neighbours(docs, rows_per_range=2).collect()
+    assert sorted(str(r["doc_id"]) for r in got) == sorted(map(str, ids))
+
+
+def test_lines_of_null_and_repeated_ids(make):
+    """Each row's verdicts are its own; rows without an id come after all others."""
+    shared = "one line here\nanother line there"
+    texts = [f"{shared}\nrow {i} alone" for i in range(6)]
+    got = {r["text"] for r in line_chunks.dedup(make(texts, ids=[4, None, None, 5, 5, 9]).select("doc_id", "text")).collect()}
+    assert sum(shared in t for t in got) == 1 and texts[0] in got
+    v = line_chunks.verdicts(make(texts, ids=[None] * 6).select("doc_id", "text"))
+    assert v.count() == 6 and all(len(r["gone"]) <= 2 for r in v.collect())

@@ -3,6 +3,7 @@
 import hashlib
 import math
 import re
+import unicodedata
 import zlib
 
 import numpy as np
@@ -49,11 +50,14 @@ def test_language_odd_cases(make, odd):
     got = by_id(lang_cnn.identify(docs, per_language=5, steps=5))
     assert len(got) == len(odd)
     for i, t in enumerate(odd):
-        assert (got[i]["lang_pred"] == "und") == (not t or not re.search(r"[^\W\d_]", t))
+        assert (got[i]["lang_pred"] == "und") == (not t or not any(unicodedata.category(c)[0] == "L" for c in t))
     assert lang_cnn.identify(docs.limit(0), docs.limit(0)).count() == 0
     assert {r["lang_pred"] for r in lang_cnn.identify(docs, docs.where("lang = 'none'")).collect()} == {"und"}
     kept = lang_cnn.keep_identified(docs, per_language=5, steps=5)
     assert kept.columns == docs.columns and kept.count() == sum(v["lang_pred"] != "und" for v in got.values())
+    assert {r["lang_pred"] for r in lang_cnn.identify(make(["² ½ 12", "Ⅷ ①", "_"]), docs, per_language=5, steps=5).collect()} == {"und"}
+    alone = lang_cnn.keep_identified(docs, docs.where("lang = 'none'"))  # nothing to learn from
+    assert alone.count() == kept.count()
 
 
 def test_long_texts_in_parts_predict_alike():
