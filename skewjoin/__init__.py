@@ -8,9 +8,11 @@ from .operators import (
     duplication_join,
     hash_join,
     hybrid_adaptive_join,
+    hybrid_count,
     hybrid_duplication_join,
     hybrid_query_join,
     hybrid_retrieval_join,
+    prepared,
     query_join,
     rebalanced_hybrid_duplication_join,
     retrieval_join,
@@ -19,7 +21,7 @@ from .operators import (
 )
 
 __all__ = [
-    "Cluster", "JoinSpec", "adaptive_basic_join", "adaptive_choice", "double_skew_join", "duplication_join", "hash_join", "hybrid_adaptive_join",
-    "hybrid_duplication_join", "hybrid_query_join", "hybrid_retrieval_join", "query_join", "rebalanced_hybrid_duplication_join", "retrieval_join",
+    "Cluster", "JoinSpec", "adaptive_basic_join", "adaptive_choice", "double_skew_join", "duplication_join", "hash_join", "hybrid_adaptive_join", "hybrid_count",
+    "hybrid_duplication_join", "hybrid_query_join", "hybrid_retrieval_join", "prepared", "query_join", "rebalanced_hybrid_duplication_join", "retrieval_join",
     "salt_join", "semijoin_reduction",
 ]

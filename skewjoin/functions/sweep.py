@@ -10,8 +10,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import NODE, Cluster, JoinSpec
-from ..operators.hybrid import MATCHED, answers, counted, requests
-from ..plans.skew import split
+from ..operators.hybrid import MATCHED, all_known, answers, at_home, cool_rows
+from ..plans.skew import hot_set
 
 
 def time_join(make: Callable[[], DataFrame], repeats: int = 3) -> float:
@@ -45,30 +45,25 @@ def speedup(ours: float, other: float) -> tuple[float, float]:
 
 
 def phase_times(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster, t: int) -> DataFrame:
-    """(phase, seconds) of the hybrid query join, each phase materialised: distribute r, split s and ask, serve, look up."""
-    spark, seconds, kept = r.sparkSession, [], []
+    """(phase, seconds) of the hybrid query join, each phase by itself: distribute r; push cool rows and requests; build,
+    probe and answer; look up at home. The profile isn't timed."""
+    spark, seconds = r.sparkSession, []
 
-    def phase(df: DataFrame) -> DataFrame:
+    def timed(df: DataFrame) -> None:
         began = time.perf_counter()
-        df = df.persist()
-        df.agg(F.count(F.lit(1))).collect()
+        df.write.format("noop").mode("overwrite").save()
         seconds.append(time.perf_counter() - began)
-        kept.append(df)
-        return df
-
-    skew = counted(s, spec, cl).persist()
-    skew.count()  # the profile isn't timed
-    a = phase(spec.r(r).repartition(cl.n, *spec.keys))
-    cool, hot = split(skew, t)
-    asked = requests(hot, spec.keys)
-    moved = phase(cool.drop(NODE).unionByName(asked, allowMissingColumns=True).repartition(cl.n, *spec.keys))
-    del moved
-    back = phase(answers(asked, a, spec, cl, empty=True))
-    served = cool.join(a, spec.keys).agg(F.count(F.lit(1)))
+
+    keys, known = spec.keys, all_known(spec.keys)
+    a, b = spec.r(r).where(known), spec.s(s, cl).where(known)
+    hot = hot_set(b, spec, cl, t)
+    timed(a.repartition(cl.n, *keys))
+    cool = cool_rows(b, keys, hot, cl)
+    asked = hot.df.select(NODE, *keys)
+    timed(cool.select(*keys, *spec.s_cols).unionByName(asked.select(*keys), allowMissingColumns=True).repartition(cl.n, *keys))
     began = time.perf_counter()
-    served.collect()
-    seconds[-1] += time.perf_counter() - began
-    phase(hot.join(back.where(MATCHED), [NODE, *spec.keys]).agg(F.count(F.lit(1)).alias("n")))
-    for df in (skew, *kept):
-        df.unpersist()
+    back = answers(hot, a, spec, cl, empty=True)
+    a.join(cool, keys).write.format("noop").mode("overwrite").save()
+    seconds.append(max(0.0, time.perf_counter() - began - sum(seconds)))  # without the transfers timed before
+    timed(at_home(b, back.df.where(MATCHED), keys, "inner", back.small, cl))
     return spark.createDataFrame([(i + 1, x) for i, x in enumerate(seconds)], "phase int, seconds double")

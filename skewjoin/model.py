@@ -63,11 +63,11 @@ def _key(df: DataFrame, name: str) -> Column:
 @dataclass(frozen=True)
 class Cluster:
     """n nodes. A row's home is its `node_col` (an adopted layout: bucket, directory, file), or else a hash of its columns.
-    `place` moves rows to their homes; without it they are taken to lie there already (a test's cost only)."""
+    `place` moves rows to their homes where a step needs them there (answers or copies over `broadcast_limit` bytes); without it
+    they are taken to lie there already."""
 
     n: int = 8
     node_col: str | None = "node"
-    dest: str = "exchange"
     place: bool = True
     persist: bool = False
     broadcast_limit: int = field(default=64 << 20)
@@ -81,7 +81,3 @@ class Cluster:
         """Rows at their homes: partition i holds node i's rows, and no later step moves them unasked."""
         df = df.repartitionById(self.n, F.col(NODE)) if self.place else df
         return df.persist() if self.persist else df
-
-    def owner(self, key: Column) -> Column:
-        """The node that owns a key in the ledgers."""
-        return F.pmod(key, F.lit(self.n)).cast("int")

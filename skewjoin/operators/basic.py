@@ -6,27 +6,30 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import NODE, Cluster, JoinSpec
-from .hybrid import answer_stats, prefers_queries, run
+from ..plans.skew import HotSet
+from .hybrid import answer_stats, prefers_queries, prepared, run
 
 
-def query_join(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster) -> DataFrame:
+def query_join(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster, skew: HotSet | None = None) -> DataFrame:
     """Values come back for all keys, "no match" included."""
-    return run(r, s, spec, cl, 0, empty=True)
+    return run(r, s, spec, cl, 0, empty=True, skew=skew)
 
 
-def retrieval_join(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster) -> DataFrame:
+def retrieval_join(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster, skew: HotSet | None = None) -> DataFrame:
     """Matching rows come back."""
-    return run(r, s, spec, cl, 0, empty=False)
+    return run(r, s, spec, cl, 0, empty=False, skew=skew)
 
 
-def adaptive_choice(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster, null_ratio_max: float = 0.5) -> DataFrame:
+def adaptive_choice(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster, null_ratio_max: float = 0.5, skew: HotSet | None = None) -> DataFrame:
     """(requests, no_match, chosen): few requests without a match choose queries, many choose retrieval."""
     few = F.col("no_match") <= null_ratio_max * F.col("requests")
-    return answer_stats(r, s, spec, cl, 0).withColumn("chosen", F.when(few, F.lit("query")).otherwise(F.lit("retrieval")))
+    return answer_stats(r, s, spec, cl, 0, skew).withColumn("chosen", F.when(few, F.lit("query")).otherwise(F.lit("retrieval")))
 
 
 def adaptive_basic_join(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster, null_ratio_max: float = 0.5) -> DataFrame:
-    return run(r, s, spec, cl, 0, empty=prefers_queries(answer_stats(r, s, spec, cl, 0), null_ratio_max))
+    """The local keys are found once, for the choice and for the join."""
+    asked = prepared(s, spec, cl, 0)
+    return run(r, s, spec, cl, 0, empty=prefers_queries(answer_stats(r, s, spec, cl, 0, asked), null_ratio_max), skew=asked)
 
 
 def semijoin_reduction(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster) -> DataFrame:

@@ -50,14 +50,21 @@ def duplication_join(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster) ->
     return spec.finish(join_sides(copies.hint("shuffle_hash"), cl.placed(b), [NODE, *spec.keys], spec.how))
 
 
+SALT = "__salt"
+
+
+def salted_by_place(df: DataFrame, salts: int) -> DataFrame:
+    """Rows dealt to salts by their place in a partition, so that equal rows are split too. Any dealing gives the same join;
+    places are the same again when a task is repeated over the same input."""
+    return df.withColumn(SALT, F.pmod(F.monotonically_increasing_id(), F.lit(salts)).cast("int"))
+
+
 def salt_join(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster, salts: int = 8) -> DataFrame:
     """Rows of s are salted, rows of r are copied for each salt (inner, right, and right's semi and anti joins)."""
     if spec.how not in ("inner", "right", "right_semi", "right_anti"):
         raise ValueError("salted joins keep s, not r")
-    a = spec.r(r).withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-    b = spec.s(s, cl)
-    b = b.withColumn("__salt", F.pmod(F.xxhash64(*b.columns), F.lit(salts)).cast("int"))
-    return spec.finish(join_sides(a, b, [*spec.keys, "__salt"], spec.how))
+    a = spec.r(r).withColumn(SALT, F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    return spec.finish(join_sides(a, salted_by_place(spec.s(s, cl), salts), [*spec.keys, SALT], spec.how))
 
 
 def native_join(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster, hint: str | None = None) -> DataFrame:

@@ -3,38 +3,55 @@ are joined on a grid of salts."""
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import NODE, Cluster, JoinSpec
-from ..plans.skew import split, with_local_count
-from .hybrid import requests
-
-SALT = "__salt"
-
-
-def double_skew_join(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster, t_r: int, t_s: int, salts: int = 4, r_node: str | None = None) -> DataFrame:
-    """Inner join in four disjoint parts. Nodes of r are `r_node`, or else a hash of its rows."""
+from ..plans.skew import HotSet, hot_set
+from ..sources import measured, settled
+from .classic import SALT, salted_by_place
+from .hybrid import all_known, at_home, cool_rows, hot_rows
+
+
+def double_skew_join(
+    r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster, t_r: int, t_s: int, salts: int = 4, r_node: str | None = None,
+    r_skew: DataFrame | HotSet | None = None, skew: DataFrame | HotSet | None = None,
+) -> DataFrame:
+    """Inner join in four disjoint parts. Nodes of r are `r_node`, or else a hash of its rows. `r_skew` and `skew` are profiles or
+    hot sets of r and s."""
     if spec.how != "inner":
         raise ValueError("double-skew joins are inner joins")
-    keys, home = spec.keys, [NODE, *spec.keys]
-    r_cl = Cluster(cl.n, r_node, cl.dest, cl.place, cl.persist, cl.broadcast_limit)
-    a = spec.r(r.withColumn(NODE, r_cl.node(r)), NODE)
-    a_cool, a_hot = split(with_local_count(cl.placed(a), keys), t_r)
-    b_cool, b_hot = split(with_local_count(cl.placed(spec.s(s, cl)), keys), t_s)
-    a_asks, b_asks = requests(a_hot, keys), requests(b_hot, keys)
+    keys, known = spec.keys, all_known(spec.keys)
+    r_cl = replace(cl, node_col=r_node)
+    a, b = spec.r(r.withColumn(NODE, r_cl.node(r)), NODE).where(known), spec.s(s, cl).where(known)
+    turned = JoinSpec(tuple((y, x) for x, y in spec.on), spec.s_cols, spec.r_cols)
+    a_set, b_set = hot_set(a, turned, cl, t_r, r_skew), hot_set(b, spec, cl, t_s, skew)
+    a_cool, b_cool = cool_rows(a, keys, a_set, cl), cool_rows(b, keys, b_set, cl)
     out = [*spec.r_cols, *spec.s_cols]
-
-    def asked(asks: DataFrame, cool: DataFrame, cols: tuple[str, ...]) -> DataFrame:
-        """Cool rows of the other side for each request, sent to its node."""
-        return asks.select(*home).join(cool.select(*keys, *cols), keys).repartitionById(cl.n, F.col(NODE))
-
-    cool_cool = a_cool.select(*keys, *spec.r_cols).join(b_cool.select(*keys, *spec.s_cols), keys).select(*out)
-    hot_r = a_hot.join(asked(a_asks, b_cool, spec.s_cols), home).select(*out)
-    hot_s = b_hot.join(asked(b_asks, a_cool, spec.r_cols), home).select(*out)
-    both = a_asks.select(*keys).distinct().intersect(b_asks.select(*keys).distinct())
-    grid_s = b_hot.join(both, keys, "left_semi").select(*keys, *spec.s_cols)
-    grid_s = grid_s.withColumn(SALT, F.pmod(F.xxhash64(*spec.s_cols, *keys), F.lit(salts)).cast("int"))
-    grid_r = a_hot.join(both, keys, "left_semi").select(*keys, *spec.r_cols).withColumn(SALT, F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-    hot_hot = grid_r.join(grid_s, [*keys, SALT]).select(*out)
-    return spec.finish(cool_cool.unionByName(hot_r).unionByName(hot_s).unionByName(hot_hot))
+    parts = [a_cool.select(*keys, *spec.r_cols).join(b_cool.select(*keys, *spec.s_cols), keys).select(*out)]
+
+    def looked_up(rows: DataFrame, asks: HotSet, cool: DataFrame, cols: tuple[str, ...]) -> DataFrame:
+        """Hot rows with the cool rows of the other side that their node asked for."""
+        asked = asks.df.select(NODE, *keys)
+        back = settled(cool.select(*keys, *cols).join(F.broadcast(asked) if asks.small else asked, keys), "answers")
+        return at_home(rows, back, keys, "inner", measured(back)[1] <= cl.broadcast_limit, cl).select(*out)
+
+    if a_set.rows:
+        parts.append(looked_up(a, a_set, b_cool, spec.s_cols))
+    if b_set.rows:
+        parts.append(looked_up(b, b_set, a_cool, spec.r_cols))
+    if a_set.rows and b_set.rows:
+        both = settled(a_set.df.select(*keys).intersect(b_set.df.select(*keys)), "both-hot")
+        n, size = measured(both)
+        if n:
+            both = F.broadcast(both) if size <= cl.broadcast_limit else both
+            grid_s = salted_by_place(hot_rows(b, keys, b_set, cl).join(both, keys, "left_semi"), salts).select(*keys, *spec.s_cols, SALT)
+            grid_r = hot_rows(a, keys, a_set, cl).join(both, keys, "left_semi").select(*keys, *spec.r_cols)
+            grid_r = grid_r.withColumn(SALT, F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+            parts.append(grid_r.join(grid_s, [*keys, SALT]).select(*out))
+    joined = parts[0]
+    for p in parts[1:]:
+        joined = joined.unionByName(p)
+    return spec.finish(joined)

@@ -9,38 +9,53 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import NODE, Cluster, JoinSpec
-from ..plans.skew import COUNT
-from .classic import join_sides, size_of
-from .hybrid import counted
-
-HOT = "__hot"
-
-
-def hot_keys(s: DataFrame, spec: JoinSpec, cl: Cluster, t: int) -> DataFrame:
-    """Keys hot at any node: the global step that the method can't do without."""
-    return counted(s, spec, cl).where(F.col(COUNT) > t).select(*spec.keys).distinct()
-
-
-def hybrid_duplication_join(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster, t: int, respread: bool = False) -> DataFrame:
-    """Inner, right, right_semi and right_anti joins; a hot key's rows of s are then hot at all nodes."""
+from ..plans.skew import COUNT, HotSet, counts_of
+from ..sources import measured, settled
+from .classic import join_sides
+from .hybrid import all_known
+
+
+def global_keys(b: DataFrame, spec: JoinSpec, cl: Cluster, t: int, skew: DataFrame | HotSet | None, rule: str) -> DataFrame:
+    """Keys hot at any node, or (rule "total") with over t rows a node on average: the global step of the method."""
+    if isinstance(skew, HotSet):
+        if rule == "total":
+            raise ValueError("a hot set holds no cool counts: give the profile for the total rule")
+        return skew.df.select(*spec.keys).distinct()
+    counts = counts_of(b, spec, skew)
+    if rule == "any":
+        return counts.where(F.col(COUNT) > t).select(*spec.keys).distinct()
+    if rule == "total":
+        return counts.groupBy(*spec.keys).agg(F.sum(COUNT).alias(COUNT)).where(F.col(COUNT) > t * cl.n).select(*spec.keys)
+    raise ValueError('rule must be "any" or "total"')
+
+
+def hybrid_duplication_join(
+    r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster, t: int, respread: bool = False, skew: DataFrame | HotSet | None = None, rule: str = "any"
+) -> DataFrame:
+    """Inner, right, right_semi and right_anti joins; a hot key's rows of s are then hot at all nodes. The hot keys and r's
+    rows of them are written and measured: each is broadcast within the limit, and travels by an exchange beyond it."""
     if spec.how not in ("inner", "right", "right_semi", "right_anti"):
         raise ValueError("the rival's r rows lie on many nodes: it keeps s, not r")
-    a, b = spec.r(r), spec.s(s, cl)
-    keys = hot_keys(s, spec, cl, t)
-    small = size_of(keys) <= cl.broadcast_limit  # at most (rows of s) / t keys
-    keys = F.broadcast(keys) if small else keys
-    a_hot, a_cool = a.join(keys, spec.keys, "left_semi"), a.join(keys, spec.keys, "left_anti")
-    b_hot, b_cool = b.join(keys, spec.keys, "left_semi"), b.join(keys, spec.keys, "left_anti")
-    cool = join_sides(a_cool, b_cool.drop(NODE), spec.keys, spec.how).select(*spec.out)
-    if respread:  # rows of hot keys go evenly to all nodes first
-        b_hot = b_hot.withColumn(NODE, F.pmod(F.xxhash64(*b_hot.columns), F.lit(cl.n)).cast("int")).repartitionById(cl.n, F.col(NODE))
-    if size_of(a_hot) <= cl.broadcast_limit:
-        hot = join_sides(F.broadcast(a_hot), b_hot, spec.keys, spec.how)
+    on, known = spec.keys, all_known(spec.keys)
+    a, b = spec.r(r).where(known), spec.s(s, cl)
+    b_ok = b.where(known)
+    keys = settled(global_keys(b_ok, spec, cl, t, skew, rule), "global-keys")
+    keys = F.broadcast(keys) if measured(keys)[1] <= cl.broadcast_limit else keys
+    a_hot, a_cool = settled(a.join(keys, on, "left_semi"), "r-copies"), a.join(keys, on, "left_anti")
+    b_hot, b_cool = b_ok.join(keys, on, "left_semi"), b_ok.join(keys, on, "left_anti")
+    cool = join_sides(a_cool, b_cool.drop(NODE), on, spec.how).select(*spec.out)
+    if respread:  # rows of hot keys go evenly to all nodes first, by their place and not by what they hold
+        b_hot = b_hot.withColumn(NODE, F.pmod(F.monotonically_increasing_id(), F.lit(cl.n)).cast("int")).repartitionById(cl.n, F.col(NODE))
+    if measured(a_hot)[1] <= cl.broadcast_limit:
+        hot = join_sides(F.broadcast(a_hot), b_hot, on, spec.how)
     else:
         copies = a_hot.withColumn(NODE, F.explode(F.sequence(F.lit(0), F.lit(cl.n - 1)))).repartitionById(cl.n, F.col(NODE))
-        hot = join_sides(copies, b_hot if respread else cl.placed(b_hot), [NODE, *spec.keys], spec.how)
-    return spec.finish(cool.unionByName(hot.select(*spec.out)))
+        hot = join_sides(copies, b_hot if respread else cl.placed(b_hot), [NODE, *on], spec.how)
+    out = cool.unionByName(hot.select(*spec.out))
+    if spec.how in ("right", "right_anti"):
+        out = out.unionByName(b.where(~known).select(*[c for c in spec.out if c in b.columns]), allowMissingColumns=True)
+    return spec.finish(out)
 
 
-def rebalanced_hybrid_duplication_join(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster, t: int) -> DataFrame:
-    return hybrid_duplication_join(r, s, spec, cl, t, respread=True)
+def rebalanced_hybrid_duplication_join(r: DataFrame, s: DataFrame, spec: JoinSpec, cl: Cluster, t: int, skew: DataFrame | HotSet | None = None) -> DataFrame:
+    return hybrid_duplication_join(r, s, spec, cl, t, respread=True, skew=skew)

@@ -3,28 +3,48 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..model import NODE, Cluster
+from ..model import NODE, Cluster, JoinSpec
+from ..sources import measured, settled
 
 COUNT = "__c"
 
 
-def with_local_count(placed: DataFrame, keys: list[str]) -> DataFrame:
-    """Adds each row's local count; a null key counts 0. Placement by node already clusters (node, key): no exchange."""
-    known = F.lit(True)
-    for k in keys:
-        known = known & F.col(k).isNotNull()
-    n = F.count(F.lit(1)).over(Window.partitionBy(NODE, *keys))
-    return placed.withColumn(COUNT, F.when(known, n).otherwise(F.lit(0)))
+@dataclass(frozen=True)
+class HotSet:
+    """The keys hot at each node, (node, key columns, count), and what is known of them: their number, whether they fit a
+    broadcast, whether the counts are exact, whether every known key of s is among them (t = 0)."""
+
+    df: DataFrame
+    rows: int
+    small: bool
+    exact: bool
+    complete: bool
+
+
+def counts_of(b: DataFrame, spec: JoinSpec, skew: DataFrame | None) -> DataFrame:
+    """(node, key columns, count): a given profile's, or else s's own, summed in part at home and then by node and key."""
+    if skew is None:
+        return b.groupBy(NODE, *spec.keys).agg(F.count(F.lit(1)).alias(COUNT))
+    names = [y for _, y in spec.on]
+    names = ["k"] if len(names) == 1 and names[0] not in skew.columns else names
+    known = skew.select(F.col("node").cast("int").alias(NODE), *[F.col(x).alias(k) for x, k in zip(names, spec.keys, strict=True)], F.col("c").cast("long").alias(COUNT))
+    return known.dropna(subset=spec.keys).groupBy(NODE, *spec.keys).agg(F.sum(COUNT).alias(COUNT))
 
 
-def split(counted: DataFrame, t: int) -> tuple[DataFrame, DataFrame]:
-    """(cool, hot) rows by the strict rule: hot if the local count is above t."""
-    return counted.where(F.col(COUNT) <= t), counted.where(F.col(COUNT) > t)
+def hot_set(b: DataFrame, spec: JoinSpec, cl: Cluster, t: int, skew: DataFrame | HotSet | None = None) -> HotSet:
+    """Keys whose local count is above t (strictly), of rows b (node, known keys, ...) or of a profile. One job writes and
+    measures them."""
+    if isinstance(skew, HotSet):
+        return skew
+    df = settled(counts_of(b, spec, skew).where(F.col(COUNT) > t), "hot")
+    rows, size = measured(df)
+    return HotSet(df, rows, size <= cl.broadcast_limit, skew is None, skew is None and t <= 0)
 
 
 def local_counts(s: DataFrame, key: str, cl: Cluster) -> DataFrame:
@@ -74,31 +94,39 @@ def space_saving(keys: Iterator, size: int) -> dict:
 
 def local_hot_sketch(s: DataFrame, key: str, cl: Cluster, eps: float = 0.001) -> DataFrame:
     """(node, k, c): keys that may occur in over eps of a node's rows, with upper bounds of their counts, in 1/eps counters a
-    node and task; bounds of a node's tasks are added."""
+    node and task. Where summaries are added, a key that a full one lacks may have had its smallest counter there."""
     size = max(1, round(1 / eps))
     kind = s.schema[key].dataType.simpleString()
     from pyspark.sql.pandas.types import to_arrow_type
 
     arrow = to_arrow_type(s.schema[key].dataType)
 
+    def floor(held: dict) -> int:
+        return min(held.values()) if len(held) >= size else 0
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         by_node: dict[int, dict] = {}
+        lost: dict[int, int] = {}  # what a key that isn't held may have had
         for b in batches:
             rows = zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)
             parts: dict[int, list] = {}
             for node, k in rows:
                 parts.setdefault(node, []).append(k)
             for node, ks in parts.items():
-                had = by_node.get(node, {})
-                got = space_saving(iter(ks), size)
-                both = {k: had.get(k, 0) + got.get(k, 0) for k in {*had, *got}}
-                by_node[node] = dict(sorted(both.items(), key=lambda x: -x[1])[:size])
-        out = [(n, k, c) for n, d in by_node.items() for k, c in d.items()]
+                had, got, before = by_node.get(node, {}), space_saving(iter(ks), size), lost.get(node, 0)
+                least = floor(got)
+                both = sorted(((k, had.get(k, before) + got.get(k, least)) for k in {*had, *got}), key=lambda x: -x[1])
+                by_node[node] = dict(both[:size])
+                lost[node] = max(before + least, both[size][1] if len(both) > size else 0)
+        # counts above what any key may have had, and that floor itself under a null key
+        out = [(n, k, c - lost[n]) for n, d in by_node.items() for k, c in d.items()] + [(n, None, c) for n, c in lost.items()]
         cols = list(zip(*out, strict=True)) or [(), (), ()]
         yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int32()), pa.array(cols[1], arrow), pa.array(cols[2], pa.int64())], names=["node", "k", "c"])
 
     rows = s.select(cl.node(s).alias("node"), F.col(key).alias("k")).where("k is not null")
-    return rows.mapInArrow(run, f"node int, k {kind}, c long").groupBy("node", "k").agg(F.sum("c").alias("c"))
+    sums = rows.mapInArrow(run, f"node int, k {kind}, c long").groupBy("node", "k").agg(F.sum("c").alias("c"))
+    base = sums.where("k is null").select("node", F.col("c").alias("__base"))  # a row a node
+    return sums.where("k is not null").join(base, "node").select("node", "k", (F.col("c") + F.col("__base")).alias("c"))
 
 
 def hot_keys(counts: DataFrame, t: int) -> DataFrame:
@@ -134,7 +162,3 @@ def suggest_threshold(counts: DataFrame, request_cost: float = 2.0, thresholds:
     one = counts.agg(*total)
     pairs = F.explode(F.array(*[F.struct(F.lit(t).cast("long").alias("t"), F.coalesce(F.col(f"c{t}"), F.lit(0.0)).alias("cost")) for t in ts]))
     return one.select(pairs.alias("x")).select("x.t", "x.cost").orderBy("cost", "t")
-
-
-def is_hot(t: int) -> Column:
-    return F.col(COUNT) > t

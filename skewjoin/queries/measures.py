@@ -225,6 +225,8 @@ def oracle_sql() -> dict[str, str]:
     ts = f"(SELECT unnest({[0, *(1 << i for i in range(20))]})::BIGINT AS t)"
     out["suggest_threshold"] = f"{z} SELECT t, CAST(sum(CASE WHEN c > t THEN 2 ELSE c END) AS DOUBLE) AS cost FROM c, {ts} GROUP BY t"
     out["midskew_receipts"] = "SELECT * FROM (VALUES ('hybrid_query', 'r_tuple', 320::BIGINT), ('hybrid_query', 'request', 160::BIGINT), ('hybrid_query', 'answer', 160::BIGINT), ('hybrid_duplication', 'r_copy', 2560::BIGINT)) v(method, kind, half_units)"
+    size = "size AS (SELECT node, count(*) AS rows FROM s GROUP BY node)"
+    out["local_hot_sketch"] = f"{_with('zipf14')}, {size} SELECT node, k, c, TRUE AS bounded FROM c JOIN size USING (node) WHERE c > 0.01 * rows"
     parts = []
     for n in (24, 48, 96, 192):
         for m in ("hash", "hybrid_query"):

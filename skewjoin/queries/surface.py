@@ -68,14 +68,21 @@ _add("join_lateral_topk", _t("orders", lambda d: top_per_key(d.select("o_custkey
      "SELECT o_custkey, o_orderkey FROM orders QUALIFY row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey) <= 2")
 
 
+def _nullsafe(spark: SparkSession, sf: str) -> DataFrame:
+    """Null keys that match each other; both sides are counted by key first, so a hot null key is one row."""
+    o = load(spark, sf, "orders").groupBy(F.expr("nullif(o_custkey, 5)").alias("k")).agg(F.count("*").alias("n"))
+    c = load(spark, sf, "customer").groupBy(F.expr("nullif(c_custkey, 7)").alias("k")).agg(F.count("*").alias("m"))
+    return o.alias("a").join(c.alias("b"), F.expr("a.k <=> b.k")).agg(F.sum(F.col("n") * F.col("m")).cast("long").alias("n"))
+
+
 def _lateral_sql(spark: SparkSession, sf: str) -> DataFrame:
     register_views(spark, sf)
     return spark.sql("SELECT n_name, x.c_custkey FROM nation, LATERAL (SELECT c_custkey FROM customer WHERE c_nationkey = n_nationkey ORDER BY c_custkey LIMIT 2) x")
 
 
 _add("join_lateral_sql", _lateral_sql, "SELECT n_name, c_custkey FROM nation JOIN customer ON c_nationkey = n_nationkey QUALIFY row_number() OVER (PARTITION BY n_nationkey ORDER BY c_custkey) <= 2")
-_add("join_nullsafe", lambda spark, sf: (lambda o: o.alias("a").join(o.alias("b"), F.expr("a.k <=> b.k")).agg(F.count("*").alias("n")))(load(spark, sf, "orders").where("o_orderkey < 300").select(F.expr("nullif(o_custkey % 7, 3)").alias("k"))),
-     "WITH o AS (SELECT nullif(o_custkey % 7, 3) AS k FROM orders WHERE o_orderkey < 300) SELECT count(*) AS n FROM o a JOIN o b ON a.k IS NOT DISTINCT FROM b.k")
+_add("join_nullsafe", lambda spark, sf: _nullsafe(spark, sf),
+     "WITH o AS (SELECT nullif(o_custkey, 5) AS k, count(*) AS n FROM orders GROUP BY 1), c AS (SELECT nullif(c_custkey, 7) AS k, count(*) AS n FROM customer GROUP BY 1) SELECT CAST(sum(o.n * c.n) AS BIGINT) AS n FROM o JOIN c ON o.k IS NOT DISTINCT FROM c.k")
 
 # aggregations
 _add("agg_basic", _t("lineitem", lambda d: d.groupBy("l_returnflag", "l_linestatus").agg(F.count("*").alias("n"), F.min("l_orderkey").alias("lo"), F.max("l_orderkey").alias("hi"), F.sum("l_linenumber").alias("total"), F.count_if(F.col("l_linenumber") > 3).alias("late"))),
@@ -156,14 +163,14 @@ _add("limit_offset", _t("lineitem", lambda d: d.groupBy("l_partkey").agg(F.count
 # sets
 def _sets(operation: str):
     def run(spark: SparkSession, sf: str) -> DataFrame:
-        a = load(spark, sf, "orders").where("o_orderkey % 3 = 0").select(F.col("o_custkey").alias("k"))
-        b = load(spark, sf, "customer").where("c_custkey % 2 = 0").select(F.col("c_custkey").alias("k"))
+        a = load(spark, sf, "orders").where("o_orderstatus = 'F'").select(F.col("o_custkey").alias("k"))
+        b = load(spark, sf, "customer").where("c_mktsegment = 'BUILDING'").select(F.col("c_custkey").alias("k"))
         return {"union": lambda: a.union(b).distinct(), "union_all": lambda: a.unionByName(b), "intersect": lambda: a.intersect(b), "intersect_all": lambda: a.intersectAll(b.unionAll(b)), "except": lambda: a.subtract(b), "except_all": lambda: a.exceptAll(b)}[operation]()
 
     return run
 
 
-_A, _B = "SELECT o_custkey AS k FROM orders WHERE o_orderkey % 3 = 0", "SELECT c_custkey AS k FROM customer WHERE c_custkey % 2 = 0"
+_A, _B = "SELECT o_custkey AS k FROM orders WHERE o_orderstatus = 'F'", "SELECT c_custkey AS k FROM customer WHERE c_mktsegment = 'BUILDING'"
 for _op in ("union", "union_all", "intersect", "intersect_all", "except", "except_all"):
     _second = f"(({_B}) UNION ALL ({_B}))" if _op == "intersect_all" else f"({_B})"
     _add(f"set_{_op}", _sets(_op), f"({_A}) {_op.upper().replace('_', ' ')} {_second}")
@@ -177,7 +184,7 @@ _add("fn_math", _t("lineitem", lambda d: d.select("l_orderkey", "l_partkey", F.p
      "SELECT l_orderkey, l_partkey, l_partkey % 7 AS m, l_partkey // 7 AS q, CAST(ceil(l_quantity) AS BIGINT) AS up, CAST(floor(l_quantity) AS BIGINT) AS down, greatest(l_orderkey, l_partkey) AS big FROM lineitem")
 _add("fn_array", _t("embeddings", lambda d: d.select("vec_id", F.size("embedding").cast("long").alias("n"), F.size(F.filter("embedding", lambda x: x > 0)).cast("long").alias("positive"), F.round(F.element_at("embedding", 1).cast("double"), 4).alias("first"))),
      "SELECT vec_id, len(embedding) AS n, len(list_filter(embedding, lambda x: x > 0)) AS positive, round(CAST(embedding[1] AS DOUBLE), 4) AS first FROM embeddings")
-_add("fn_explode", _t("part", lambda d: d.where("p_partkey < 50").select("p_partkey", F.explode(F.sequence(F.lit(0).cast("long"), F.pmod("p_size", F.lit(4)).cast("long"))).alias("salt"))), "SELECT p_partkey, unnest(range(0, p_size % 4 + 1)) AS salt FROM part WHERE p_partkey < 50")
+_add("fn_explode", _t("part", lambda d: d.select("p_partkey", F.explode(F.sequence(F.lit(0).cast("long"), F.pmod("p_size", F.lit(4)).cast("long"))).alias("salt"))), "SELECT p_partkey, unnest(range(0, p_size % 4 + 1)) AS salt FROM part")
 _add("fn_map", _t("orders", lambda d: d.groupBy("o_orderpriority").agg(F.map_from_entries(F.collect_set(F.struct("o_orderstatus", F.lit(1)))).alias("m")).select("o_orderpriority", F.size("m").cast("long").alias("n"), F.coalesce(F.element_at("m", "F"), F.lit(0)).cast("long").alias("f"))),
      "SELECT o_orderpriority, count(DISTINCT o_orderstatus) AS n, CAST(max(CASE WHEN o_orderstatus = 'F' THEN 1 ELSE 0 END) AS BIGINT) AS f FROM orders GROUP BY 1")
 _add("fn_json", _t("events", lambda d: d.select("event_id", F.length(F.get_json_object("props", "$")).isNotNull().alias("valid"), F.size(F.json_object_keys("props")).cast("long").alias("n"))), "SELECT event_id, json_valid(props) AS valid, CAST(len(json_keys(props)) AS BIGINT) AS n FROM events")

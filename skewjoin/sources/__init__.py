@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
@@ -22,13 +24,55 @@ def register_views(spark: SparkSession, sf_dir: str) -> None:
 
 
 def scratch(spark: SparkSession, name: str) -> str:
-    """A new path in the folder all executors share (a temporary one where the session names none)."""
+    """A new path in the folder all executors share; a temporary one where the session names none and runs on this machine
+    alone. `clear_scratch` removes what was made, at the latest when the process ends."""
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         if not hasattr(spark.sparkContext, "_scratch"):
             spark.sparkContext._scratch = tempfile.mkdtemp(prefix="scratch-")
+            atexit.register(shutil.rmtree, spark.sparkContext._scratch, ignore_errors=True)
         root = spark.sparkContext._scratch
-    return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    path = f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    _MADE.setdefault(spark.sparkContext.applicationId, []).append(path)
+    return path
+
+
+_MADE: dict[str, list[str]] = {}
+
+
+def clear_scratch(spark: SparkSession) -> int:
+    """Removes the scratch folders of this application; joins built on them must be done. Returns their number."""
+    paths = _MADE.pop(spark.sparkContext.applicationId, [])
+    jvm = spark._jvm
+    for p in paths:
+        path = jvm.org.apache.hadoop.fs.Path(p)
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+    return len(paths)
+
+
+def settled(df: DataFrame, name: str) -> DataFrame:
+    """df, written to a scratch folder and read again: a small table that several steps use, kept through lost executors."""
+    path = scratch(df.sparkSession, name)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def measured(df: DataFrame) -> tuple[int, int]:
+    """(rows, bytes) of a table: fixed widths, and the bytes that strings, binaries and nested values have."""
+    fixed, more = 16, []
+    for f in df.schema.fields:
+        if isinstance(f.dataType, (T.StringType, T.BinaryType)):
+            more.append(F.coalesce(F.octet_length(f.name), F.lit(0)))
+        elif isinstance(f.dataType, (T.StructType, T.ArrayType, T.MapType)):
+            more.append(F.coalesce(F.octet_length(F.to_json(F.struct(F.col(f.name)))), F.lit(0)))
+        fixed += 8
+    size = F.lit(fixed).cast("long")
+    for m in more:
+        size = size + m
+    r = df.agg(F.count(F.lit(1)), F.coalesce(F.sum(size), F.lit(0))).first()
+    return r[0], r[1]
 
 
 def roundtrip(df: DataFrame, kind: str) -> DataFrame:

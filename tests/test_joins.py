@@ -6,7 +6,13 @@ from collections import Counter
 import pytest
 
 import skewjoin as J
+from pyspark.sql import functions as F
 from skewjoin.operators import hybrid_count, native_join
+from skewjoin.operators.classic import salted_by_place
+from skewjoin.operators.hybrid import answers
+from skewjoin.plans import skew
+from skewjoin.plans.skew import hot_set
+from skewjoin.sources import clear_scratch
 
 HOWS = ("inner", "left", "right", "full", "left_semi", "left_anti", "right_semi", "right_anti")
 CL = J.Cluster(3)
@@ -75,15 +81,79 @@ def test_bad_specs(spark):
         spec().r(m)
 
 
-def test_hot_rows_stay_home(spark, sides):
-    """No exchange lies between the placement of s and the look-up of answers."""
+@pytest.mark.parametrize("place", (True, False))
+def test_hot_rows_stay_home(sides, place):
+    """Of s only cool rows are exchanged, by key, whatever the layout; hot rows meet their answers where they lie."""
+    cl = J.Cluster(3, place=place)
+    df = J.hybrid_query_join(*sides, spec(), cl, 3)
+    df.collect()
+    plan = df._jdf.queryExecution().toString().split("== Optimized Logical Plan ==")[1]
+    logical, physical = plan.split("== Physical Plan ==")
+    assert "RepartitionByExpression" not in logical
+    moved = [x for x in physical.split("== Initial Plan ==")[0].split("\n") if "Exchange" in x and "Broadcast" not in x and "__node" in x]
+    assert not moved
+    assert J.hybrid_query_join(*sides, spec(), cl, 0)._jdf.queryExecution().optimizedPlan().toString().count("Anti") == 0
+
+
+def test_large_hot_sets_travel_by_node(spark, sides):
+    cl = J.Cluster(3, broadcast_limit=0)
+    for how in HOWS:
+        df = J.hybrid_query_join(*sides, spec(how), cl, 3)
+        assert rows(df) == rows(native_join(*sides, spec(how), CL))
     spark.conf.set("spark.sql.adaptive.enabled", "false")
     try:
-        plan = J.hybrid_query_join(*sides, spec(), CL, 3)._jdf.queryExecution().executedPlan().toString()
+        plan = J.hybrid_query_join(*sides, spec(), cl, 3)._jdf.queryExecution().executedPlan().toString()
     finally:
         spark.conf.set("spark.sql.adaptive.enabled", "true")
-    home = [x for x in plan.split("\n") if "Exchange" in x and "__node" in x and "hashpartitioning(__node" in x]
-    assert not home  # placed by node directly, never dealt again by (node, key)
+    assert not [x for x in plan.split("\n") if "hashpartitioning(__node" in x]  # placed by node, never dealt by (node, key)
+
+
+@pytest.mark.parametrize("found", ("exact", "sampled", "sketch", "scan"))
+def test_any_profile_gives_the_join(sides, found):
+    r, s = sides
+    make = {
+        "exact": lambda: skew.local_counts(s, "b", CL), "sampled": lambda: skew.local_counts_sampled(s, "b", CL, 0.3), "sketch": lambda: skew.local_hot_sketch(s, "b", CL, 0.4),
+        "scan": lambda: skew.local_counts_scan(s, "b", CL, 9, ["sv"]),
+    }
+    for how in HOWS:
+        assert rows(J.hybrid_query_join(r, s, spec(how), CL, 2, skew=make[found]())) == rows(native_join(r, s, spec(how), CL))
+    want = sum(rows(native_join(r, s, spec(), CL)).values())
+    assert hybrid_count(r, s, spec(), CL, 2, skew=make[found]()).first()[0] == want
+    hot = J.prepared(s, spec(), CL, 2, make[found]())
+    assert hybrid_count(r, s, spec(), CL, 2, skew=hot).first()[0] == want
+    assert rows(J.hybrid_duplication_join(r, s, spec("right"), CL, 2, skew=hot)) == rows(native_join(r, s, spec("right"), CL))
+
+
+def test_equal_rows_use_all_salts(spark):
+    """A hot key whose rows are all alike is split."""
+    s = spark.range(100_000).select(F.lit(0).alias("node"), F.lit(7).cast("long").alias("b"), F.lit(1).cast("long").alias("sv"))
+    by = salted_by_place(spec().s(s, CL), 8).groupBy("__salt").count().collect()
+    assert len(by) == 8 and max(r["count"] for r in by) < 20_000
+    r = spark.createDataFrame([(7, "x")], "a long, rv string")
+    for f in (J.salt_join, lambda *a: J.rebalanced_hybrid_duplication_join(*a, 3), lambda *a: J.double_skew_join(*a, 0, 3)):
+        assert f(r, s, spec(), CL).count() == 100_000
+
+
+def test_no_match_answers_are_sent(sides):
+    """The query form answers every request, the retrieval form only those with a match."""
+    r, s = sides
+    sp = spec()
+    known = spec().s(s, CL).where("__k0 is not null")
+    hot = hot_set(known, sp, CL, 0)
+    a = sp.r(r).where("__k0 is not null")
+    asked = hot.df.count()
+    assert answers(hot, a, sp, CL, True).df.select("__node", "__k0").distinct().count() == asked > answers(hot, a, sp, CL, False).df.select("__node", "__k0").distinct().count()
+    assert answers(hot, a, sp, CL, True).df.where("not __matched").count() > 0
+
+
+def test_scratch_is_removed(spark, sides):
+    import os
+
+    J.hybrid_query_join(*sides, spec(), CL, 1).collect()
+    root = spark.sparkContext.getConf().get("spark.checkpoint.dir").removeprefix("file://")
+    mine = [x for x in os.listdir(root) if x.startswith(("hot-", "answers-"))]
+    assert mine and clear_scratch(spark) >= len(mine)
+    assert not [x for x in os.listdir(root) if x in mine]
 
 
 def test_adaptive_choice(spark):
