@@ -12,6 +12,10 @@ its anchor's: the one `a` bytes before is told apart by the class of its first `
 A core that over `hot` places share isn't gathered into one task: its windows are counted one by one under a hash of all
 their bytes, with partial sums on the map side.
 
+Beside that, passages of more than 50 words that another document has too are counted, however short their words: the same
+search over a text's words, two bytes of hash each, told apart by document. Rows with equal ids and texts count as one
+document there.
+
 Null text is empty. Repeated rows count as documents of their own. Matches never cross documents. Very long texts are
 scanned in overlapping parts. An empty table gives no rows.
 """
@@ -19,6 +23,7 @@ scanned in overlapping parts. An empty table gives no rows.
 from __future__ import annotations
 
 import hashlib
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,7 +35,9 @@ from pyspark.sql import functions as F
 from .common import map_arrow, materialise
 
 LENGTH, CORE = 400, 50
-SCHEMA = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
+#: Words of a passage and of its core; each word is two bytes in the search.
+PASSAGE, WORD_CORE, UNIT = 51, 8, 2
+SCHEMA = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, n_passage_words long"
 _PART = 1 << 19
 _ODD = 0x9E3779B97F4A7C15
 _POS = np.uint64(20)  # bits of a place in a part
@@ -67,23 +74,28 @@ def least(v: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(back[:n], ahead[width - 1 : width - 1 + n])
 
 
-def anchors(data: bytes, length: int = LENGTH, core: int = CORE) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(core hash, anchor, first start, last start) for each run of starts with one anchor."""
+def anchors(data: bytes, length: int = LENGTH, core: int = CORE, unit: int = 1) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(core hash, anchor, first start, last start) for each run of starts with one anchor; all at multiples of `unit`."""
     found = []
-    step = _PART - length + 1
+    step = _PART - length + unit
     for lo in range(0, len(data) - length + 1, step):
         b = np.frombuffer(data, np.uint8, min(_PART, len(data) - lo), lo)
-        h = core_hashes(b, core)
-        at = least((h >> _POS << _POS) | np.arange(len(h), dtype=np.uint64), length - core + 1) & np.uint64((1 << 20) - 1)
+        h = core_hashes(b, core)[::unit]
+        at = least((h >> _POS << _POS) | np.arange(len(h), dtype=np.uint64), (length - core) // unit + 1) & np.uint64((1 << 20) - 1)
         at = at.astype(np.int64)
         first = np.flatnonzero(np.r_[True, at[1:] != at[:-1]])
         last = np.r_[first[1:], len(at)] - 1
-        found.append((h[at[first]], at[first] + lo, first + lo, last + lo))
+        found.append((h[at[first]], at[first] * unit + lo, first * unit + lo, last * unit + lo))
     if not found:
         return np.zeros(0, np.uint64), *(np.zeros(0, np.int64) for _ in range(3))
     return tuple(np.concatenate(x) for x in zip(*found, strict=True))
 
 
+def word_codes(data: bytes) -> bytes:
+    """Two bytes of hash for each word of a text."""
+    return np.array([zlib.crc32(w) for w in data.split()], np.uint32).astype("<u2").tobytes()
+
+
 def keyed(docs: DataFrame) -> DataFrame:
     """Rows with a key of 128 bits from id and text: equal keys are equal rows."""
     d = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
@@ -95,45 +107,56 @@ def _flat(cols: dict, fields: tuple[str, ...]) -> Iterator[tuple]:
         yield *key, text.encode("utf-8", "surrogatepass")
 
 
-def _cores(docs: DataFrame, length: int, core: int) -> DataFrame:
-    """(h, n, k1, k2): how often each core is an anchor in each document."""
+def _searched(data: bytes, length: int, core: int, passage: int) -> Iterator[tuple[bool, bytes, int, int, int]]:
+    """(by words, what is searched, length, core, unit): the bytes, and the words' codes."""
+    if len(data) >= length:
+        yield False, data, length, core, 1
+    if passage and len(data) >= 2 * passage - 1:
+        yield True, word_codes(data), passage * UNIT, min(WORD_CORE, passage) * UNIT, UNIT
+
+
+def _least_bytes(length: int, passage: int) -> int:
+    return min(length, 2 * passage - 1) if passage else length
+
+
+def _cores(docs: DataFrame, length: int, core: int, passage: int) -> DataFrame:
+    """(words, h, n, k1, k2): how often each core is an anchor in each document."""
 
     def rows(cols: dict) -> Iterator[dict]:
-        h, n, k1, k2 = [], [], [], []
+        out: dict[str, list] = {k: [] for k in ("words", "h", "n", "k1", "k2")}
         for a, b, data in _flat(cols, ("k1", "k2")):
-            if len(data) < length:
-                continue
-            value, times = np.unique(anchors(data, length, core)[0], return_counts=True)
-            h.append(value.view(np.int64))
-            n.append(times)
-            k1.append(np.full(len(value), a, np.int64))
-            k2.append(np.full(len(value), b, np.int64))
-        if h:
-            yield {"h": np.concatenate(h), "n": np.concatenate(n), "k1": np.concatenate(k1), "k2": np.concatenate(k2)}
+            for kind, x, *terms in _searched(data, length, core, passage):
+                value, times = np.unique(anchors(x, *terms)[0], return_counts=True)
+                n = len(value)
+                for k, v in zip(out, (np.full(n, kind), value.view(np.int64), times, np.full(n, a, np.int64), np.full(n, b, np.int64)), strict=True):
+                    out[k].append(v)
+        if out["h"]:
+            yield {k: np.concatenate(v) for k, v in out.items()}
 
-    return map_arrow(docs.where(F.octet_length("text") >= length).select("k1", "k2", "text"), rows, "h long, n long, k1 long, k2 long")
+    return map_arrow(docs.where(F.octet_length("text") >= _least_bytes(length, passage)).select("k1", "k2", "text"), rows, "words boolean, h long, n long, k1 long, k2 long")
 
 
-PLACES = "h long, k1 long, k2 long, anchors array<long>, low int, high int, bytes binary"
+PLACES = "words boolean, h long, k1 long, k2 long, anchors array<long>, low int, high int, bytes binary"
 
 
-def _places(docs: DataFrame, length: int, core: int) -> DataFrame:
+def _places(docs: DataFrame, length: int, core: int, passage: int) -> DataFrame:
     """The surroundings of each repeated anchor: starts from `high` to `low` bytes before it, and their bytes. Places of
     one document with equal surroundings share a row."""
 
     def rows(cols: dict) -> Iterator[dict]:
-        out: dict[str, list] = {k: [] for k in ("h", "k1", "k2", "anchors", "low", "high", "bytes")}
+        out: dict[str, list] = {k: [] for k in ("words", "h", "k1", "k2", "anchors", "low", "high", "bytes")}
         for a, b, wanted, data in _flat(cols, ("k1", "k2", "wanted")):
-            h, x, first, last = anchors(data, length, core)
-            h = h.view(np.int64)
-            keep = np.flatnonzero(np.isin(h, np.array(wanted, np.int64)))
-            seen: dict[tuple, list[int]] = {}
-            for i in keep.tolist():
-                p, q, at = int(first[i]), int(last[i]), int(x[i])
-                seen.setdefault((int(h[i]), at - q, at - p, data[p : q + length]), []).append(at)
-            for (v, low, high, part), at in seen.items():
-                for k, y in zip(out, (v, a, b, at, low, high, part), strict=True):
-                    out[k].append(y)
+            wanted = np.array(wanted, np.int64)
+            for kind, text, *terms in _searched(data, length, core, passage):
+                h, x, first, last = anchors(text, *terms)
+                h = h.view(np.int64)
+                seen: dict[tuple, list[int]] = {}
+                for i in np.flatnonzero(np.isin(h, wanted)).tolist():
+                    p, q, at = int(first[i]), int(last[i]), int(x[i])
+                    seen.setdefault((int(h[i]), at - q, at - p, text[p : q + terms[0]]), []).append(at)
+                for (v, low, high, part), at in seen.items():
+                    for k, y in zip(out, (kind, v, a, b, at, low, high, part), strict=True):
+                        out[k].append(y)
         yield out
 
     return map_arrow(docs.select("k1", "k2", "wanted", "text"), rows, PLACES)
@@ -152,8 +175,9 @@ def classes(strings: list[bytes], group: np.ndarray, width: int) -> tuple[np.nda
     return order, lcp
 
 
-def repeated_starts(group: np.ndarray, low: np.ndarray, high: np.ndarray, many: np.ndarray, parts: list[bytes], length: int, core: int) -> Iterator[tuple[int, int, int]]:
-    """(row, from, to): starts so many bytes before the row's anchor whose window occurs again, as runs."""
+def repeated_starts(group: np.ndarray, low: np.ndarray, high: np.ndarray, many: np.ndarray, parts: list[bytes], length: int, core: int, unit: int = 1, doc: np.ndarray | None = None) -> Iterator[tuple[int, int, int]]:
+    """(row, from, to): starts so many bytes before the row's anchor whose window occurs again (if `doc` is given, in another
+    document), as runs."""
     n = len(parts)
     anchor_at = high  # bytes before the anchor in a part
     right, r_lcp = classes([p[k:] for p, k in zip(parts, anchor_at.tolist(), strict=True)], group, length)
@@ -163,7 +187,7 @@ def repeated_starts(group: np.ndarray, low: np.ndarray, high: np.ndarray, many:
     # what a row has in common with its neighbours in either order bounds the starts that may repeat
     neighbour = lambda order, lcp: np.maximum(lcp, np.r_[lcp[1:], -1])[np.argsort(order)]
     r_most, l_most = neighbour(right, r_lcp), neighbour(left, l_lcp)
-    for a in range(int(low.min()), int(high.max()) + 1):
+    for a in range(int(low.min()), int(high.max()) + 1, unit):
         there = (low <= a) & (a <= high)
         hit[there & many, a] = True
         on = np.flatnonzero(there & (r_most >= length - a) & (l_most >= a))
@@ -172,83 +196,105 @@ def repeated_starts(group: np.ndarray, low: np.ndarray, high: np.ndarray, many:
         r_class[right] = np.cumsum(r_lcp < length - a)
         l_class[left] = np.cumsum(l_lcp < a)
         key = l_class[on] * (n + 1) + r_class[on]
-        order = np.argsort(key, kind="stable")
-        same = np.r_[False, key[order][1:] == key[order][:-1]]
-        hit[on[order[same | np.r_[same[1:], False]]], a] = True
+        if doc is None:
+            order = np.argsort(key, kind="stable")
+            same = np.r_[False, key[order][1:] == key[order][:-1]]
+            hit[on[order[same | np.r_[same[1:], False]]], a] = True
+        else:
+            order = np.lexsort((doc[on], key))
+            first = np.flatnonzero(np.r_[True, key[order][1:] != key[order][:-1]])
+            size = np.diff(np.r_[first, len(order)])
+            d = doc[on][order]
+            hit[on[order[np.repeat(d[first] != d[first + size - 1], size)]], a] = True
     edge = np.diff(np.pad(hit, ((0, 0), (1, 1))).astype(np.int8), axis=1)
     row, begin = np.nonzero(edge == 1)
     yield from zip(row.tolist(), begin.tolist(), (np.nonzero(edge == -1)[1] - 1).tolist(), strict=True)
 
 
-SPANS = "k1 long, k2 long, start long, stop long"
+SPANS = "words boolean, k1 long, k2 long, start long, stop long"
 
 
-def _spans(places: DataFrame, length: int, core: int, at_once: int = 20_000) -> DataFrame:
-    """Repeated byte ranges of documents, from places sorted by core."""
-    schema = pa.schema([("k1", pa.int64()), ("k2", pa.int64()), ("start", pa.int64()), ("stop", pa.int64())])
+def _spans(places: DataFrame, length: int, core: int, passage: int, at_once: int = 20_000) -> DataFrame:
+    """Repeated ranges of documents, from places sorted by core."""
+    schema = pa.schema([("words", pa.bool_()), *((c, pa.int64()) for c in ("k1", "k2", "start", "stop"))])
 
-    def solve(h, k1, k2, xs, low, high, parts) -> pa.RecordBatch:
-        h = np.array(h, np.int64)
-        group = np.cumsum(np.r_[True, h[1:] != h[:-1]])
+    def solve(words, h, k1, k2, xs, low, high, parts) -> Iterator[pa.RecordBatch]:
+        words, h, low, high = np.array(words, bool), np.array(h, np.int64), np.array(low, np.int64), np.array(high, np.int64)
         many = np.array([len(x) > 1 for x in xs])
-        out: list[tuple] = []
-        for i, a, b in repeated_starts(group, np.array(low, np.int64), np.array(high, np.int64), many, parts, length, core):
-            out += [(k1[i], k2[i], x - b, x - a + length) for x in xs[i]]
-        cols = list(zip(*out, strict=True)) or [()] * 4
-        return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], schema=schema)
+        _, doc = np.unique(np.stack([k1, k2], 1), axis=0, return_inverse=True)
+        for kind in (False, True):
+            rows = np.flatnonzero(words == kind)
+            if not len(rows):
+                continue
+            group = np.cumsum(np.r_[True, h[rows][1:] != h[rows][:-1]])
+            text = [parts[i] for i in rows.tolist()]
+            if kind:
+                found = repeated_starts(group, low[rows], high[rows], np.zeros(len(rows), bool), text, passage * UNIT, min(WORD_CORE, passage) * UNIT, UNIT, doc.ravel()[rows])
+            else:
+                found = repeated_starts(group, low[rows], high[rows], many[rows], text, length, core)
+            size = passage * UNIT if kind else length
+            out = [(kind, k1[r], k2[r], x - b, x - a + size) for i, a, b in found for r in (int(rows[i]),) for x in xs[r]]
+            cols = list(zip(*out, strict=True)) or [()] * 5
+            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, schema, strict=True)], schema=schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[list] = [[] for _ in range(7)]
+        held: list[list] = [[] for _ in range(8)]
         for b in batches:
             for lo in range(0, b.num_rows, at_once):
-                for c, i in zip(held, range(7), strict=True):
+                for c, i in zip(held, range(8), strict=True):
                     c += b.column(i).slice(lo, at_once).to_pylist()
                 if len(held[0]) < at_once:
                     continue
                 cut = len(held[0]) - 1
-                while cut and held[0][cut - 1] == held[0][cut]:
+                while cut and held[1][cut - 1] == held[1][cut]:
                     cut -= 1
                 if cut:  # the last core may go on
-                    yield solve(*(c[:cut] for c in held))
+                    yield from solve(*(c[:cut] for c in held))
                     held = [c[cut:] for c in held]
         if held[0]:
-            yield solve(*held)
+            yield from solve(*held)
 
-    return places.repartition("h").sortWithinPartitions("h").mapInArrow(run, SPANS)
+    return places.repartition("h").sortWithinPartitions("h", "words").mapInArrow(run, SPANS)
 
 
-def _hot_spans(places: DataFrame, length: int) -> DataFrame:
+def _hot_spans(places: DataFrame, length: int, passage: int) -> DataFrame:
     """The same for places of crowded cores: each window under a hash of its bytes."""
 
     def rows(cols: dict) -> Iterator[dict]:
-        out: dict[str, list] = {k: [] for k in ("w1", "w2", "n", "k1", "k2", "starts")}
-        for a, b, xs, high, part in zip(*(cols[k] for k in ("k1", "k2", "anchors", "high", "bytes")), strict=True):
-            for i in range(len(part) - length + 1):
-                d = xxhash.xxh3_128_intdigest(part[i : i + length])
-                values = ((d >> 64) - (1 << 63), (d & (1 << 64) - 1) - (1 << 63), len(xs), a, b, [x - high + i for x in xs])
+        out: dict[str, list] = {k: [] for k in ("words", "w1", "w2", "n", "k1", "k2", "starts")}
+        for kind, a, b, xs, high, part in zip(*(cols[k] for k in ("words", "k1", "k2", "anchors", "high", "bytes")), strict=True):
+            size, unit = (passage * UNIT, UNIT) if kind else (length, 1)
+            for i in range(0, len(part) - size + 1, unit):
+                d = xxhash.xxh3_128_intdigest(part[i : i + size])
+                values = (kind, (d >> 64) - (1 << 63), (d & (1 << 64) - 1) - (1 << 63), len(xs), a, b, [x - high + i for x in xs])
                 for k, v in zip(out, values, strict=True):
                     out[k].append(v)
         yield out
 
-    windows = map_arrow(places, rows, "w1 long, w2 long, n long, k1 long, k2 long, starts array<long>")
-    again = windows.groupBy("w1", "w2").agg(F.sum("n").alias("n")).where("n > 1").select("w1", "w2")
-    at = windows.join(again, ["w1", "w2"]).select("k1", "k2", F.explode("starts").alias("start"))
-    return at.select("k1", "k2", "start", (F.col("start") + length).alias("stop"))
+    windows = map_arrow(places, rows, "words boolean, w1 long, w2 long, n long, k1 long, k2 long, starts array<long>")
+    doc = F.struct("k1", "k2")
+    again = windows.groupBy("words", "w1", "w2").agg(F.sum("n").alias("n"), F.min(doc).alias("lo"), F.max(doc).alias("hi"))
+    again = again.where((~F.col("words") & (F.col("n") > 1)) | (F.col("words") & (F.col("lo") != F.col("hi")))).select("words", "w1", "w2")
+    at = windows.join(again, ["words", "w1", "w2"]).select("words", "k1", "k2", F.explode("starts").alias("start"))
+    return at.select("words", "k1", "k2", "start", (F.col("start") + F.when(F.col("words"), passage * UNIT).otherwise(length)).alias("stop"))
 
 
-def spans(docs: DataFrame, length: int = LENGTH, core: int = CORE, hot: int = 50_000) -> DataFrame:
-    """(k1, k2, start, stop): ranges of bytes of keyed documents that occur again."""
-    cores = materialise(_cores(docs, length, core), "cores")
-    again = materialise(cores.groupBy("h").agg(F.sum("n").alias("n")).where("n > 1"), "repeated")
+def spans(docs: DataFrame, length: int = LENGTH, core: int = CORE, hot: int = 50_000, passage: int = 0) -> DataFrame:
+    """(words, k1, k2, start, stop): ranges of keyed documents that occur again, in bytes; and, with `passage` words or more,
+    ranges of word codes that another document has."""
+    cores = materialise(_cores(docs, length, core, passage), "cores")
+    counted = cores.groupBy("words", "h").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("docs"))
+    again = materialise(counted.where(F.when(F.col("words"), F.col("docs")).otherwise(F.col("n")) > 1), "repeated")
     # a common core may be on a third of the rows: a join that adaptive execution splits
-    wanted = cores.join(again, "h").groupBy("k1", "k2").agg(F.collect_set("h").alias("wanted"))
-    places = _places(docs.join(wanted, ["k1", "k2"]), length, core)
-    crowded = again.where(F.col("n") > hot).select("h")  # at most the number of anchors over `hot`
+    wanted = cores.join(again, ["words", "h"]).groupBy("k1", "k2").agg(F.collect_set("h").alias("wanted"))
+    places = _places(docs.join(wanted, ["k1", "k2"]), length, core, passage)
+    crowded = again.where(F.col("n") > hot).select("words", "h")  # at most the number of anchors over `hot`
     if not crowded.limit(1).count():
-        return _spans(places, length, core)
+        return _spans(places, length, core, passage)
     places = materialise(places, "places")
-    common = places.join(F.broadcast(crowded), "h", "left_semi")
-    return _spans(places.join(F.broadcast(crowded), "h", "left_anti"), length, core).unionByName(_hot_spans(common, length))
+    common = places.join(F.broadcast(crowded), ["words", "h"], "left_semi")
+    rest = places.join(F.broadcast(crowded), ["words", "h"], "left_anti").select(*places.columns)
+    return _spans(rest, length, core, passage).unionByName(_hot_spans(common, length, passage))
 
 
 def merged(ranges: list, n: int) -> list[tuple[int, int]]:
@@ -261,22 +307,23 @@ def merged(ranges: list, n: int) -> list[tuple[int, int]]:
     return [(a, b) for a, b in out]
 
 
-def remove(docs: DataFrame, length: int = LENGTH, core: int = CORE, hot: int = 50_000, with_text: bool = False) -> DataFrame:
+def remove(docs: DataFrame, length: int = LENGTH, core: int = CORE, hot: int = 50_000, with_text: bool = False, passage: int = PASSAGE) -> DataFrame:
     """One row for each document (see SCHEMA); with_text adds the bytes that stay."""
     d = keyed(docs)
-    found = spans(d, length, core, hot).groupBy("k1", "k2").agg(F.collect_set(F.struct("start", "stop")).alias("ranges"))
+    found = spans(d, length, core, hot, passage).groupBy("k1", "k2").agg(F.collect_set(F.struct("words", "start", "stop")).alias("ranges"))
 
     def rows(cols: dict) -> Iterator[dict]:
-        out: dict[str, list] = {k: [] for k in ("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", *["kept"] * with_text)}
+        out: dict[str, list] = {k: [] for k in ("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "n_passage_words", *["kept"] * with_text)}
         for doc, ranges, text in zip(cols["doc_id"], cols["ranges"], cols["text"], strict=True):
             data = text.encode("utf-8", "surrogatepass")
-            gone = merged(ranges, len(data))
+            gone = merged([r for r in ranges or [] if not r["words"]], len(data))
+            shared = sum(b - a for a, b in merged([r for r in ranges or [] if r["words"]], 1 << 62)) // UNIT
             kept, at = [], 0
             for a, b in gone:
                 kept.append(data[at:a])
                 at = b
             kept = b"".join([*kept, data[at:]])
-            values = (doc, len(data), len(data) - len(kept), len(gone), hashlib.sha256(kept).hexdigest(), *[kept] * with_text)
+            values = (doc, len(data), len(data) - len(kept), len(gone), hashlib.sha256(kept).hexdigest(), shared, *[kept] * with_text)
             for k, v in zip(out, values, strict=True):
                 out[k].append(v)
         yield out

@@ -337,3 +337,28 @@ def test_lines_of_null_and_repeated_ids(make):
     assert sum(shared in t for t in got) == 1 and texts[0] in got
     v = line_chunks.verdicts(make(texts, ids=[None] * 6).select("doc_id", "text"))
     assert v.count() == 6 and all(len(r["gone"]) <= 2 for r in v.collect())
+
+
+def brute_passages(texts, n):
+    """Words of each text that lie in a run of n words found in another text too."""
+    where = {}
+    ws = [t.split() if t else [] for t in texts]
+    for d, w in enumerate(ws):
+        for i in range(len(w) - n + 1):
+            where.setdefault(tuple(w[i : i + n]), set()).add(d)
+    out = []
+    for w in ws:
+        hit = {j for i in range(len(w) - n + 1) if len(where[tuple(w[i : i + n])]) > 1 for j in range(i, i + n)}
+        out.append(len(hit))
+    return out
+
+
+@pytest.mark.parametrize("passage, hot", [(51, 50_000), (12, 50_000), (12, 2)])
+def test_passages_of_other_documents(make, odd, passage, hot):
+    rnd = random.Random(6)
+    word = lambda: "".join(rnd.choice("abcdefghij") for _ in range(rnd.randint(1, 6)))
+    some = [[word() for _ in range(n)] for n in (51, 50, 60, 13, 12, 11)]
+    texts = [" ".join([word() for _ in range(rnd.randint(0, 40))] + rnd.choice(some) + [word() for _ in range(rnd.randint(0, 40))]) for _ in range(40)]
+    texts += ["la " * 300, "na " * 300, " ".join(some[0] + some[2] + some[0]), None, "", *odd[:6], odd[3]]
+    got = {r["doc_id"]: r["n_passage_words"] for r in repeats.remove(make(texts), hot=hot, passage=passage).collect()}
+    assert [got[i] for i in range(len(texts))] == brute_passages(texts, passage)
