@@ -48,7 +48,7 @@ GAINS, WEIGHTS = (0.7, 1.0, 1.4), (0.25, 0.5, 0.25)
 STEPS, EDGE, UNIT = 16, 15, 1e-7
 LEVELS = 2 * EDGE * STEPS + 1
 #: Windows whose logs a worker keeps.
-REMEMBERED = 2_000_000
+REMEMBERED = 1_500_000
 _SPACES = bytes(32 if 9 <= c <= 13 else c for c in range(256))
 
 
@@ -465,7 +465,7 @@ class Model:
             out[lo : lo + at_once] = total
         return out
 
-    def scores(self, texts: list[bytes], limit: int = 3 << 20) -> list[float]:
+    def scores(self, texts: list[bytes], limit: int = 2 << 20) -> list[float]:
         """Log10 probability of each text; windows of a block are evaluated once."""
         out = np.zeros((len(texts), len(GAINS)), np.int64)
         jobs = []  # (text, its part, whether it ends the text): very long texts in parts with their context before

@@ -183,13 +183,14 @@ def repeated_starts(group: np.ndarray, low: np.ndarray, high: np.ndarray, many:
     right, r_lcp = classes([p[k:] for p, k in zip(parts, anchor_at.tolist(), strict=True)], group, length)
     left, l_lcp = classes([p[:k][::-1] for p, k in zip(parts, anchor_at.tolist(), strict=True)], group, length - core)
     r_class, l_class = np.empty(n, np.int64), np.empty(n, np.int64)
-    hit = np.zeros((n, length - core + 2), bool)
+    hit = np.zeros((n, (length - core) // unit + 2), bool)
     # what a row has in common with its neighbours in either order bounds the starts that may repeat
     neighbour = lambda order, lcp: np.maximum(lcp, np.r_[lcp[1:], -1])[np.argsort(order)]
     r_most, l_most = neighbour(right, r_lcp), neighbour(left, l_lcp)
     for a in range(int(low.min()), int(high.max()) + 1, unit):
         there = (low <= a) & (a <= high)
-        hit[there & many, a] = True
+        at = a // unit
+        hit[there & many, at] = True
         on = np.flatnonzero(there & (r_most >= length - a) & (l_most >= a))
         if len(on) < 2:
             continue
@@ -199,16 +200,16 @@ def repeated_starts(group: np.ndarray, low: np.ndarray, high: np.ndarray, many:
         if doc is None:
             order = np.argsort(key, kind="stable")
             same = np.r_[False, key[order][1:] == key[order][:-1]]
-            hit[on[order[same | np.r_[same[1:], False]]], a] = True
+            hit[on[order[same | np.r_[same[1:], False]]], at] = True
         else:
             order = np.lexsort((doc[on], key))
             first = np.flatnonzero(np.r_[True, key[order][1:] != key[order][:-1]])
             size = np.diff(np.r_[first, len(order)])
             d = doc[on][order]
-            hit[on[order[np.repeat(d[first] != d[first + size - 1], size)]], a] = True
+            hit[on[order[np.repeat(d[first] != d[first + size - 1], size)]], at] = True
     edge = np.diff(np.pad(hit, ((0, 0), (1, 1))).astype(np.int8), axis=1)
     row, begin = np.nonzero(edge == 1)
-    yield from zip(row.tolist(), begin.tolist(), (np.nonzero(edge == -1)[1] - 1).tolist(), strict=True)
+    yield from zip(row.tolist(), (begin * unit).tolist(), ((np.nonzero(edge == -1)[1] - 1) * unit).tolist(), strict=True)
 
 
 SPANS = "words boolean, k1 long, k2 long, start long, stop long"
