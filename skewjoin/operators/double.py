@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..model import NODE, Cluster, JoinSpec
 from ..plans.skew import HotSet, hot_set
-from ..sources import measured, settled
+from ..sources import settled
 from .classic import SALT, salted_by_place
 from .hybrid import all_known, at_home, cool_rows, hot_rows
 
@@ -36,7 +36,7 @@ def double_skew_join(
         """Hot rows with the cool rows of the other side that their node asked for."""
         asked = asks.df.select(NODE, *keys)
         back = settled(cool.select(*keys, *cols).join(F.broadcast(asked) if asks.small else asked, keys), "answers")
-        return at_home(rows, back, keys, "inner", measured(back)[1] <= cl.broadcast_limit, cl).select(*out)
+        return at_home(rows, back.df, keys, "inner", back.size <= cl.broadcast_limit, cl).select(*out)
 
     if a_set.rows:
         parts.append(looked_up(a, a_set, b_cool, spec.s_cols))
@@ -44,9 +44,8 @@ def double_skew_join(
         parts.append(looked_up(b, b_set, a_cool, spec.r_cols))
     if a_set.rows and b_set.rows:
         both = settled(a_set.df.select(*keys).intersect(b_set.df.select(*keys)), "both-hot")
-        n, size = measured(both)
-        if n:
-            both = F.broadcast(both) if size <= cl.broadcast_limit else both
+        if both.rows:
+            both = F.broadcast(both.df) if both.size <= cl.broadcast_limit else both.df
             grid_s = salted_by_place(hot_rows(b, keys, b_set, cl).join(both, keys, "left_semi"), salts).select(*keys, *spec.s_cols, SALT)
             grid_r = hot_rows(a, keys, a_set, cl).join(both, keys, "left_semi").select(*keys, *spec.r_cols)
             grid_r = grid_r.withColumn(SALT, F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))

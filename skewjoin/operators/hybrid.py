@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from ..model import NODE, Cluster, JoinSpec
 from ..plans.skew import COUNT, HotSet, hot_set
-from ..sources import measured, settled
+from ..sources import settled
 from .classic import join_sides
 
 MATCHED = "__matched"
@@ -66,8 +66,8 @@ def answers(hot: HotSet, r: DataFrame, spec: JoinSpec, cl: Cluster, empty: bool)
     found = r.join(F.broadcast(asked) if hot.small else asked, spec.keys).withColumn(MATCHED, F.lit(True))
     if empty:
         found = asked.join(found, [NODE, *spec.keys], "left").withColumn(MATCHED, F.coalesce(MATCHED, F.lit(False)))
-    df = settled(found.select(NODE, *spec.keys, *spec.r_cols, MATCHED), "answers")
-    return Answers(df, measured(df)[1] <= cl.broadcast_limit)
+    back = settled(found.select(NODE, *spec.keys, *spec.r_cols, MATCHED), "answers")
+    return Answers(back.df, back.size <= cl.broadcast_limit)
 
 
 def kept_keys(cool: DataFrame | None, hot: HotSet, keys: list[str]) -> DataFrame:

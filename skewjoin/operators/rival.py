@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..model import NODE, Cluster, JoinSpec
 from ..plans.skew import COUNT, HotSet, counts_of
-from ..sources import measured, settled
+from ..sources import settled
 from .classic import join_sides
 from .hybrid import all_known
 
@@ -39,17 +39,17 @@ def hybrid_duplication_join(
     on, known = spec.keys, all_known(spec.keys)
     a, b = spec.r(r).where(known), spec.s(s, cl)
     b_ok = b.where(known)
-    keys = settled(global_keys(b_ok, spec, cl, t, skew, rule), "global-keys")
-    keys = F.broadcast(keys) if measured(keys)[1] <= cl.broadcast_limit else keys
+    found = settled(global_keys(b_ok, spec, cl, t, skew, rule), "global-keys")
+    keys = F.broadcast(found.df) if found.size <= cl.broadcast_limit else found.df
     a_hot, a_cool = settled(a.join(keys, on, "left_semi"), "r-copies"), a.join(keys, on, "left_anti")
     b_hot, b_cool = b_ok.join(keys, on, "left_semi"), b_ok.join(keys, on, "left_anti")
     cool = join_sides(a_cool, b_cool.drop(NODE), on, spec.how).select(*spec.out)
     if respread:  # rows of hot keys go evenly to all nodes first, by their place and not by what they hold
         b_hot = b_hot.withColumn(NODE, F.pmod(F.monotonically_increasing_id(), F.lit(cl.n)).cast("int")).repartitionById(cl.n, F.col(NODE))
-    if measured(a_hot)[1] <= cl.broadcast_limit:
-        hot = join_sides(F.broadcast(a_hot), b_hot, on, spec.how)
+    if a_hot.size <= cl.broadcast_limit:
+        hot = join_sides(F.broadcast(a_hot.df), b_hot, on, spec.how)
     else:
-        copies = a_hot.withColumn(NODE, F.explode(F.sequence(F.lit(0), F.lit(cl.n - 1)))).repartitionById(cl.n, F.col(NODE))
+        copies = a_hot.df.withColumn(NODE, F.explode(F.sequence(F.lit(0), F.lit(cl.n - 1)))).repartitionById(cl.n, F.col(NODE))
         hot = join_sides(copies, b_hot if respread else cl.placed(b_hot), [NODE, *on], spec.how)
     out = cool.unionByName(hot.select(*spec.out))
     if spec.how in ("right", "right_anti"):

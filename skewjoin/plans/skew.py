@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..model import NODE, Cluster, JoinSpec
-from ..sources import measured, settled
+from ..sources import settled
 
 COUNT = "__c"
 
@@ -42,9 +42,8 @@ def hot_set(b: DataFrame, spec: JoinSpec, cl: Cluster, t: int, skew: DataFrame |
     measures them."""
     if isinstance(skew, HotSet):
         return skew
-    df = settled(counts_of(b, spec, skew).where(F.col(COUNT) > t), "hot")
-    rows, size = measured(df)
-    return HotSet(df, rows, size <= cl.broadcast_limit, skew is None, skew is None and t <= 0)
+    hot = settled(counts_of(b, spec, skew).where(F.col(COUNT) > t), "hot")
+    return HotSet(hot.df, hot.rows, hot.size <= cl.broadcast_limit, skew is None, skew is None and t <= 0)
 
 
 def local_counts(s: DataFrame, key: str, cl: Cluster) -> DataFrame:

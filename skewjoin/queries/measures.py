@@ -17,7 +17,9 @@ from . import joins
 N = w.N
 WORKLOADS = ("natural", "zipf0", "zipf1", "zipf14", "linear0", "linear1", "zipf1_range", "zipf14_range", "zipf1_random")
 BIG_N = 192
-THRESHOLDS = [0, 1, 2, 4, 8, 16, 32, 64, 128, 256, 512, 1024]
+SWEPT = ("zipf1", "zipf14", "linear0", "linear1", "zipf1_range", "zipf14_range")
+#: To beyond the greatest local count of any table below some 10^9 rows; larger ones double on (see received_by_threshold).
+THRESHOLDS = [0, *(1 << i for i in range(31))]
 
 
 def _ledger(method: str, x: str):
@@ -54,10 +56,11 @@ def saving(spark: SparkSession, sf: str, x: str) -> DataFrame:
 
 
 def size_scaling(spark: SparkSession, sf: str) -> DataFrame:
-    """Both hybrids' least totals over thresholds above 0, on half of both sides and on all."""
+    """Both hybrids' least totals over thresholds above 0, on half of both sides, on all, and on both doubled (new keys)."""
     r, s = w.inputs(spark, sf, "zipf14_range")
+    twice = lambda df: df.unionByName(df.withColumn("k", F.col("k") + 1_000_000_000_000))
     out = None
-    for size, r_, s_ in (("half", r.where("k % 2 = 0"), s.where("k % 2 = 0")), ("full", r, s)):
+    for size, r_, s_ in (("half", r.where("k % 2 = 0"), s.where("k % 2 = 0")), ("full", r, s), ("double", twice(r), twice(s))):
         for m in ("hybrid_query", "hybrid_duplication"):
             one = lg.received_by_threshold(m, r_, s_, N, THRESHOLDS).where("t > 0").groupBy("method").agg(F.min("total_half").alias("total_half")).withColumn("size", F.lit(size))
             out = one if out is None else out.unionByName(one)
@@ -81,10 +84,30 @@ def _sketch_recall(spark: SparkSession, sf: str) -> DataFrame:
     return heavy.join(got, ["node", "k"], "left").select("node", "k", "c", (F.col("bound") >= F.col("c")).alias("bounded"))
 
 
-def sweep(spark: SparkSession, sf: str, method: str) -> DataFrame:
-    r, s = joins.sides(spark, sf, "zipf1")
-    table = _by_t(method, "zipf1")(spark, sf)
-    return sw.sweep_threshold(lambda t: joins.METHODS[method](r, s, joins.SPEC, t), table.where(F.col("t").isin(1, 16, 256)), [1, 16, 256])
+def sweep(spark: SparkSession, sf: str, method: str, x: str) -> DataFrame:
+    """A run at each of some thresholds: its matches, which never change, beside the ledger's columns; seconds are left to
+    `timed_sweep`."""
+    r, s = joins.sides(spark, sf, x)
+    ts = [1, 16, 256]
+    runs = None
+    for t in ts:
+        one = joins.METHODS[method](r, s, joins.SPEC, t).agg(F.count("*").alias("matches")).select(F.lit(t).cast("long").alias("t"), "matches")
+        runs = one if runs is None else runs.unionByName(one)
+    return _by_t(method, x)(spark, sf).where(F.col("t").isin(ts)).join(runs, "t")
+
+
+def timed_sweep(spark: SparkSession, sf: str) -> DataFrame:
+    """Both hybrids over thresholds: seconds, each one's best, its sensitivity (greatest over least), and the speedup over the
+    rival with both at their best. Seconds, so without an oracle."""
+    r, s = joins.sides(spark, sf, "zipf14_range")
+    best, rows = {}, []
+    for m in ("hybrid_query", "hybrid_duplication"):
+        got = sw.sweep_threshold(lambda t, m=m: joins.METHODS[m](r, s, joins.SPEC, t), _by_t(m, "zipf14_range")(spark, sf), [4, 32, 256])
+        seconds = {x["t"]: x["seconds"] for x in got.collect()}
+        best[m] = min(seconds.values())
+        rows += [(m, t, x, sw.sensitivity(list(seconds.values()))[0]) for t, x in seconds.items()]
+    gain = sw.speedup(best["hybrid_query"], best["hybrid_duplication"])[0]
+    return spark.createDataFrame([(*x, gain) for x in rows], "method string, t long, seconds double, sensitivity double, speedup_over_rival double")
 
 
 def phase_times(spark: SparkSession, sf: str) -> DataFrame:
@@ -135,8 +158,9 @@ def queries() -> dict:
         "count_control_zipf1": lambda spark, sf: lg.count_control(w.inputs(spark, sf, "zipf1")[1], N, 16),
         "suggest_threshold": lambda spark, sf: skew.suggest_threshold(lg.local_counts(w.inputs(spark, sf, "zipf1")[1])),
         "profile_roundtrip": profile_roundtrip, "local_hot_sketch": _sketch_recall, "phase_times_hybrid": phase_times, "speedup_over_hash": scalability, "midskew_receipts": midskew, "size_scaling": size_scaling,
-        "sweep_hybrid_query": lambda spark, sf: sweep(spark, sf, "hybrid_query"), "sweep_hybrid_duplication": lambda spark, sf: sweep(spark, sf, "hybrid_duplication"),
+        "timed_sweep": timed_sweep,
     }
+    q |= {f"sweep_{m}_{x}": (lambda spark, sf, m=m, x=x: sweep(spark, sf, m, x)) for m in ("hybrid_query", "hybrid_duplication") for x in SWEPT}
     return q
 
 
@@ -194,6 +218,9 @@ def oracle_sql() -> dict[str, str]:
     out |= {f"received_by_t_{m}_{x}": f"{_with(x)} {by_t_sql(m, x)}" for m in ("hybrid_query", "hybrid_duplication") for x in ("zipf1", "zipf14", "zipf1_range", "zipf14_range", "linear0", "linear1", "linear0_range", "linear1_range")}
     for m in ("hybrid_query", "hybrid_duplication"):
         out[f"best_threshold_{m}"] = f"{_with('zipf1_range')}, b AS ({by_t_sql(m, 'zipf1_range')}) SELECT method, t, total_half FROM b ORDER BY total_half, t LIMIT 1"
+    for m in ("hybrid_query", "hybrid_duplication"):
+        for x in SWEPT:
+            out[f"sweep_{m}_{x}"] = f"{_with(x)}, b AS ({by_t_sql(m, x)}) SELECT *, (SELECT count(*) FROM r JOIN s ON r.k = s.k) AS matches FROM b WHERE t IN (1, 16, 256)"
     for x in ("zipf1_range", "zipf14_range"):
         both = " UNION ALL ".join(f"({by_t_sql(m, x)})" for m in ("hybrid_query", "hybrid_duplication"))
         out[f"saving_{x}"] = f"{_with(x)}, b AS ({both}) SELECT method, min(total_half) AS total_half FROM b WHERE t > 0 GROUP BY method"
@@ -202,8 +229,10 @@ def oracle_sql() -> dict[str, str]:
         parts = " UNION ALL ".join(f"SELECT method, {avg} AS avg_received, CAST(max_half AS DOUBLE) / 2 AS max_received, CAST(max_half AS DOUBLE) / 2 / ({avg}) AS balance FROM (WITH {ledger_ctes(m, joins.threshold(x), N)} {SUMMARY})" for m in ("hash", "hybrid_duplication", "hybrid_query", "query"))
         out[f"balance_{x}"] = f"{_with(x)} {parts}"
     parts = []
-    for size, few in (("half", " WHERE k % 2 = 0"), ("full", "")):
-        head = f"{w.inputs_sql('zipf14_range')}, r2 AS (SELECT * FROM r{few}), c AS (SELECT node, k, count(*) AS c FROM s{few} GROUP BY node, k)"
+    again = "SELECT k, {} FROM {} UNION ALL SELECT k + 1000000000000 AS k, {} FROM {}"
+    for size, few in (("half", " WHERE k % 2 = 0"), ("full", ""), ("double", "")):
+        r2, s2 = (again.format(c, t, c, t) for c, t in (("r_v", "r"), ("node", "s"))) if size == "double" else (f"SELECT * FROM r{few}", f"SELECT * FROM s{few}")
+        head = f"{w.inputs_sql('zipf14_range')}, r2 AS ({r2}), c AS (SELECT node, k, count(*) AS c FROM ({s2}) GROUP BY node, k)"
         for m in ("hybrid_query", "hybrid_duplication"):
             parts.append(f"SELECT method, min(total_half) AS total_half, '{size}' AS size FROM ({head} {by_t_sql(m, 'zipf14_range').replace('FROM r)', 'FROM r2)').replace('FROM r GROUP', 'FROM r2 GROUP')}) WHERE t > 0 GROUP BY method")
     out["size_scaling"] = " UNION ALL ".join(parts)

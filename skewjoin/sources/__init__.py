@@ -6,8 +6,9 @@ import atexit
 import shutil
 import tempfile
 import uuid
+from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -52,27 +53,28 @@ def clear_scratch(spark: SparkSession) -> int:
     return len(paths)
 
 
-def settled(df: DataFrame, name: str) -> DataFrame:
-    """df, written to a scratch folder and read again: a small table that several steps use, kept through lost executors."""
-    path = scratch(df.sparkSession, name)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+@dataclass(frozen=True)
+class Settled:
+    """A small table that several steps use, written to a scratch folder: kept through lost executors, its rows and bytes known."""
 
+    df: DataFrame
+    rows: int
+    size: int
 
-def measured(df: DataFrame) -> tuple[int, int]:
-    """(rows, bytes) of a table: fixed widths, and the bytes that strings, binaries and nested values have."""
-    fixed, more = 16, []
+
+def settled(df: DataFrame, name: str) -> Settled:
+    """Writes df and reads it again. Rows and bytes (fixed widths, and what strings, binaries and nested values hold) are
+    observed while writing; a task that runs twice can only make them larger."""
+    size = F.lit(16 + 8 * len(df.columns)).cast("long")
     for f in df.schema.fields:
         if isinstance(f.dataType, (T.StringType, T.BinaryType)):
-            more.append(F.coalesce(F.octet_length(f.name), F.lit(0)))
+            size = size + F.coalesce(F.octet_length(f.name), F.lit(0))
         elif isinstance(f.dataType, (T.StructType, T.ArrayType, T.MapType)):
-            more.append(F.coalesce(F.octet_length(F.to_json(F.struct(F.col(f.name)))), F.lit(0)))
-        fixed += 8
-    size = F.lit(fixed).cast("long")
-    for m in more:
-        size = size + m
-    r = df.agg(F.count(F.lit(1)), F.coalesce(F.sum(size), F.lit(0))).first()
-    return r[0], r[1]
+            size = size + F.coalesce(F.octet_length(F.to_json(F.struct(F.col(f.name)))), F.lit(0))
+    seen, path = Observation(), scratch(df.sparkSession, name)
+    df.observe(seen, F.count(F.lit(1)).alias("rows"), F.coalesce(F.sum(size), F.lit(0)).alias("size")).write.parquet(path)
+    got = seen.get
+    return Settled(df.sparkSession.read.schema(df.schema).parquet(path), got["rows"], got["size"])
 
 
 def roundtrip(df: DataFrame, kind: str) -> DataFrame:
