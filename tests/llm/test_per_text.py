@@ -334,12 +334,12 @@ def test_exact_complements_fill():
 def test_large_counts_keep_their_odds(spark):
     pairs = [(100_000, 1_000_000), (3_000_000_000, 70_000), (5_000_000_000, 5_000_000_000), (0, 90_000), (7, 3), (1023, 1), (0, 0)]
     order, bits = mix_score.ORDERS[0]
-    n = np.zeros((2, 1 << mix_score.BLOCK_BITS), np.int64)
-    n[:, : len(pairs)] = np.array(pairs).T
+    n = np.zeros((1 << mix_score.BLOCK_BITS, 2), np.int64)
+    n[: len(pairs)] = pairs
     half = n // 2
-    rows = [(None, None, order, 0, 0, mix_score.squeeze(half)), (None, None, order, 0, 99, mix_score.squeeze(n - half))]
-    model = mix_score.Model(mix_score.tables(spark.createDataFrame(rows, mix_score.GATHERED)), mix_score.Mixer())
+    rows = [(order, 0, 0, mix_score.squeeze(half.ravel())), (order, 0, 99, mix_score.squeeze((n - half).ravel()))]
+    model = mix_score.Model(mix_score.tables(spark.createDataFrame(rows, mix_score.PARTS), 100), mix_score.Mixer())
     state = model.state[order][: len(pairs)]
     odds = (state & 0x3FFF) * (2 * mix_score.SPAN / 16383) - mix_score.SPAN
-    want = np.log((n[1] + mix_score.PRIOR) / (n[0] + mix_score.PRIOR))[: len(pairs)].clip(-mix_score.SPAN, mix_score.SPAN)
+    want = np.log((n[:, 1] + mix_score.PRIOR) / (n[:, 0] + mix_score.PRIOR))[: len(pairs)].clip(-mix_score.SPAN, mix_score.SPAN)
     assert np.abs(odds - want).max() < 0.01 and (state >> 14).tolist() == [3, 3, 3, 3, 3, 3, 0]
