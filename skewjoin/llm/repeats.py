@@ -32,7 +32,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_arrow, materialise
+from .common import discard, map_arrow, materialise
 
 LENGTH, CORE = 400, 50
 #: Words of a passage and of its core; each word is two bytes in the search.
@@ -287,7 +287,8 @@ def spans(docs: DataFrame, length: int = LENGTH, core: int = CORE, hot: int = 50
     counted = cores.groupBy("words", "h").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("docs"))
     again = materialise(counted.where(F.when(F.col("words"), F.col("docs")).otherwise(F.col("n")) > 1), "repeated")
     # a common core may be on a third of the rows: a join that adaptive execution splits
-    wanted = cores.join(again, ["words", "h"]).groupBy("k1", "k2").agg(F.collect_set("h").alias("wanted"))
+    wanted = materialise(cores.join(again, ["words", "h"]).groupBy("k1", "k2").agg(F.collect_set("h").alias("wanted")), "wanted")
+    discard(cores)
     places = _places(docs.join(wanted, ["k1", "k2"]), length, core, passage)
     crowded = again.where(F.col("n") > hot).select("words", "h")  # at most the number of anchors over `hot`
     if not crowded.limit(1).count():
@@ -311,7 +312,9 @@ def merged(ranges: list, n: int) -> list[tuple[int, int]]:
 def remove(docs: DataFrame, length: int = LENGTH, core: int = CORE, hot: int = 50_000, with_text: bool = False, passage: int = PASSAGE) -> DataFrame:
     """One row for each document (see SCHEMA); with_text adds the bytes that stay."""
     d = keyed(docs)
-    found = spans(d, length, core, hot, passage).groupBy("k1", "k2").agg(F.collect_set(F.struct("words", "start", "stop")).alias("ranges"))
+    ranges = spans(d, length, core, hot, passage).groupBy("k1", "k2").agg(F.collect_set(F.struct("words", "start", "stop")).alias("ranges"))
+    # written, so that the exchanged texts and surroundings are gone before the texts are exchanged again
+    found = materialise(ranges, "ranges")
 
     def rows(cols: dict) -> Iterator[dict]:
         out: dict[str, list] = {k: [] for k in ("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "n_passage_words", *["kept"] * with_text)}
