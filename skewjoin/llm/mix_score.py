@@ -36,7 +36,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import LOWER_BYTES, blocks, held_out, lean_memory, map_arrow, materialise, size_of
+from .common import LOWER_BYTES, blocks, discard, held_out, lean_memory, map_arrow, materialise, size_of
 
 #: (bytes of context, slots as a power of two) of the predictors.
 ORDERS = ((1, 18), (2, 20), (3, 21), (4, 22), (5, 23), (6, 23))
@@ -493,7 +493,9 @@ def fit(gathered: DataFrame, n_parts: int) -> tuple:
     parts = materialise(merge(gathered), "parts")
     shared = gathered.sparkSession.sparkContext.broadcast(tables(parts, n_parts))
     mixer = pass_over(parts, shared, Mixer(), "weights")
-    return shared, pass_over(parts, shared, mixer, "map")
+    mixer = pass_over(parts, shared, mixer, "map")
+    discard(parts)
+    return shared, mixer
 
 
 SCORED = "rid long, doc_id long, held_out boolean, n_tokens long, n_bytes long, part_known long, part_sum double, score double, rare array<binary>, times array<long>"
@@ -520,6 +522,7 @@ def score(docs: DataFrame, fold: int = 7, frequent: int = 1 << 18, part_bytes: i
         least = r["o"]
     top = {bytes(r["word"]): r["c"] for r in short.where(octave >= least).toLocalIterator()} if least is not None else {}
     table, mixer = fit(gathered, n_parts)
+    discard(gathered)
     shared = spark.sparkContext.broadcast({"mixer": mixer, "top": top})
 
     def rows(cols: dict) -> Iterator[dict]:
