@@ -14,8 +14,9 @@ an empty table gives no rows. Rows with a null id link others like any row; thei
 has an id.
 
 The pipeline's stage (keep_one) has terms of its own: five-word shingles and a Jaccard similarity of 0.8 or more. Such
-pairs differ in some 10 of 64 bits and in up to 18 or so, for which the blocks would be of three bits and find every pair;
-so its candidates share a band of min-hashes, and each is verified by its exact similarity.
+pairs differ in some 15 of 100 bits, so its fingerprints have 1,024 bits. They are filed under 32 blocks of eight bits, each
+file is joined with itself over the same kind of index, whose nodes hold the range of sizes too, and the pairs within the
+distance are verified by their exact similarity.
 """
 
 from __future__ import annotations
@@ -26,7 +27,7 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import LOWER_BYTES, blocks, components, map_arrow, materialise
@@ -253,10 +254,17 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, differ: int = DIFFE
     return prints.join(label, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-#: The stage's own terms: words of a shingle, least Jaccard similarity; bands of min-hashes and hashes of each. A pair at
-#: just 0.8 shares no band with probability (1 - 0.8**6)**32 = 6e-5.
-WORDS, ALIKE, BANDS, ROWS = 5, 0.8, 32, 6
-_TURN = np.random.default_rng(SEED).integers(0, 1 << 64, (2, BANDS * ROWS), np.uint64) | np.uint64(1)
+#: The stage's own terms: words of a shingle, least Jaccard similarity.
+WORDS, ALIKE = 5, 0.8
+#: Its fingerprints: 64-bit words of each, and blocks of eight bits under which one is filed. Of a pair at just 0.8 a bit
+#: differs with probability acos(0.8 / 0.9) / pi = 0.151, so it shares no block with probability (1 - 0.849**8)**32 = 5e-5. Sets
+#: of up to SMALL shingles may differ in 0.19 of their bits (4 of 5) and are filed three times as often: 2e-9.
+WIDE, BLOCKS, SMALL = 16, 32, 6
+#: Differing bits at most, in all (of such a pair 155 with deviation 11.5) and in the last two words (19.4 with deviation 4.1),
+#: of small sets (192 and 12.5; 24 and 4.4); and in all where similarity is certain but for a few.
+APART, APART_LAST, APART_SMALL, APART_SMALL_LAST, SURE = 205, 38, 245, 46, 110
+_TURN = np.random.default_rng(SEED).integers(0, 1 << 64, WIDE, np.uint64) | np.uint64(1)
+_MIX = np.uint64(0x9E3779B97F4A7C15)
 
 
 def shingle_set(text: str | None, shingle: int = WORDS) -> np.ndarray:
@@ -268,26 +276,167 @@ def set_key(own: np.ndarray) -> int:
     return signed(xxhash.xxh3_64_intdigest(own.tobytes(), SEED))
 
 
-def bands(sets: list[np.ndarray]) -> list[list[int]]:
-    """The bands' hashes of each set; none of an empty one."""
-    full = [s for s in sets if len(s)]
-    if not full:
-        return [[] for _ in sets]
-    h, at = np.concatenate(full), np.cumsum([0, *map(len, full[:-1])])
-    least = np.stack([np.minimum.reduceat(h * a + b, at) for a, b in zip(*_TURN, strict=True)], 1)
-    found = iter([[signed(xxhash.xxh3_64_intdigest(r[k * ROWS : (k + 1) * ROWS].tobytes(), k)) for k in range(BANDS)] for r in least])
-    return [next(found) if len(s) else [] for s in sets]
+def wide_print(own: np.ndarray) -> bytes:
+    """The fingerprint of a set of hashes: a bit is set where over half of them, turned for each word, have it."""
+    ones = np.zeros(64 * WIDE, np.int64)
+    for lo in range(0, len(own), 255):  # so many ones fit in a byte
+        x = own[lo : lo + 255, None] * _TURN
+        x ^= x >> np.uint64(32)
+        x *= _MIX
+        x ^= x >> np.uint64(29)
+        ones += np.add.reduce(np.unpackbits(x.view(np.uint8), axis=1, bitorder="little"), axis=0, dtype=np.uint8)
+    return np.packbits(ones * 2 > len(own), bitorder="little").tobytes()
 
 
 def marks(docs: DataFrame, shingle: int = WORDS) -> DataFrame:
-    """doc_id, key (of the set of shingles), bands."""
+    """doc_id, key (of the set of shingles), n (how many), fp (1,024 bits)."""
 
     def rows(cols: dict) -> Iterator[dict]:
         for lo, hi in blocks(cols["text"], 1 << 20):
             sets = [shingle_set(t, shingle) for t in cols["text"][lo:hi]]
-            yield {"doc_id": cols["doc_id"][lo:hi], "key": [set_key(s) for s in sets], "bands": bands(sets)}
+            yield {"doc_id": cols["doc_id"][lo:hi], "key": [set_key(s) for s in sets], "n": [len(s) for s in sets], "fp": [wide_print(s) for s in sets]}
 
-    return map_arrow(docs.select("doc_id", "text"), rows, "doc_id long, key long, bands array<long>")
+    return map_arrow(docs.select("doc_id", "text"), rows, "doc_id long, key long, n long, fp binary")
+
+
+def nearest(q: np.ndarray, t: np.ndarray, dist: np.ndarray, most: int) -> tuple[np.ndarray, ...]:
+    """Of pairs (q, t) the `most` least distant of each q, in order."""
+    order = np.lexsort((t, dist, q))
+    q, t, dist = q[order], t[order], dist[order]
+    start = np.flatnonzero(np.r_[True, q[1:] != q[:-1]]) if len(q) else np.zeros(0, np.int64)
+    place = np.arange(len(q)) - np.repeat(start, np.diff(np.r_[start, len(q)]))
+    keep = place < most
+    return q[keep], t[keep], dist[keep]
+
+
+def near(codes: np.ndarray, file: np.ndarray, size: np.ndarray, rank: np.ndarray, ask: np.ndarray, most: int, sure: int, least: float = ALIKE, leaf: int = 32, fan: int = 8) -> tuple[np.ndarray, ...]:
+    """(q, t, dist): for each code that asks, up to `most` + 1 of the nearest codes of its file that are before it by rank
+    and near enough in bits and size. `codes` must be sorted by file, then by size, then by Gray rank. A code with one
+    before it within `sure` asks no more; the last result tells which did so."""
+    n = len(codes)
+    tail, small = codes[:, -2:], size <= SMALL
+    up = lambda f, x, by: f.reduceat(x, np.arange(0, len(x), by))
+    # levels of nodes over leaves of neighbours: shared bits of the last two words, their mask, file and size ranges
+    levels, by = [(tail, np.full((n, 2), ~np.uint64(0)), file, file, size, size)], leaf
+    while len(levels) == 1 or len(levels[-1][0]) > 1:
+        shared, mask, first, last, low, high = levels[-1]
+        ones, zeros = up(np.bitwise_and, shared | ~mask, by), up(np.bitwise_or, shared & mask, by)
+        agreed = up(np.bitwise_and, mask, by) & ~(ones ^ zeros)
+        levels.append((zeros & agreed, agreed, up(np.minimum, first, by), up(np.maximum, last, by), up(np.minimum, low, by), up(np.maximum, high, by)))
+        by = fan
+    still = ask.copy()
+
+    def asking() -> list[np.ndarray]:
+        out, by = [still], leaf
+        for _ in levels[1:]:
+            out.append(up(np.logical_or, out[-1], by))
+            by = fan
+        return out
+
+    over = -n % leaf
+    pad = lambda x, v: np.concatenate([x, np.full((over, *x.shape[1:]), v, x.dtype)]).reshape(-1, leaf, *x.shape[1:])
+    p0, p1, f, sm = pad(tail[:, 0], 0), pad(tail[:, 1], 0), pad(file, -1), pad(small, False)
+    found: list[tuple[np.ndarray, ...]] = []
+    held, certain, opened = 0, np.zeros(n, bool), asking()
+    stack, child = [(len(levels) - 1, np.zeros(1, np.int64), np.zeros(1, np.int64))], np.arange(fan)
+    while stack:
+        k, a, b = stack.pop()
+        shared, mask, first, last, low, high = levels[k]
+        bound = np.where(np.minimum(low[a], low[b]) <= SMALL, APART_SMALL_LAST, APART_LAST)
+        differs = np.bitwise_count((shared[a] ^ shared[b]) & mask[a] & mask[b]).sum(1)
+        alike_sizes = (low[b] * least <= high[a] + 1e-9) & (low[a] * least <= high[b] + 1e-9)
+        keep = (differs <= bound) & (first[b] <= last[a]) & alike_sizes & (opened[k][a] | opened[k][b])
+        a, b = a[keep], b[keep]
+        if not len(a):
+            continue
+        if k > 1:
+            ca, cb = (a[:, None, None] * fan + child[None, :, None]).repeat(fan, 2).ravel(), (b[:, None, None] * fan + child[None, None, :]).repeat(fan, 1).ravel()
+            keep = (ca <= cb) & (cb < len(levels[k - 1][0]))
+            ca, cb = ca[keep], cb[keep]
+            order = np.argsort(ca - cb, kind="stable")  # neighbours are on top of the stack
+            cut = 256 if k == 2 else 1 << 15
+            stack += [(k - 1, ca[order[i : i + cut]], cb[order[i : i + cut]]) for i in range(0, len(ca), cut)]
+            continue
+        differs = np.bitwise_count(p0[a][:, :, None] ^ p0[b][:, None, :]) + np.bitwise_count(p1[a][:, :, None] ^ p1[b][:, None, :])
+        bound = np.where(sm[a][:, :, None] | sm[b][:, None, :], APART_SMALL_LAST, APART_LAST)
+        m, i, j = np.nonzero((differs <= bound) & (f[a][:, :, None] == f[b][:, None, :]))
+        i, j = a[m] * leaf + i, b[m] * leaf + j
+        keep = i < j
+        i, j = i[keep], j[keep]
+        keep = (j < n) & (i < n)
+        i, j = i[keep], j[keep]
+        later = rank[i] > rank[j]
+        q, t = np.where(later, i, j), np.where(later, j, i)
+        keep = still[q] & (np.minimum(size[q], size[t]) + 1e-9 >= least * np.maximum(size[q], size[t]))
+        q, t = q[keep], t[keep]
+        dist = np.bitwise_count(codes[q] ^ codes[t]).sum(1, dtype=np.int64)
+        keep = dist <= np.where(small[q] | small[t], APART_SMALL, APART)
+        found.append((q[keep], t[keep], dist[keep]))
+        held += int(keep.sum())
+        if held > 1 << 20:
+            found = [nearest(*map(np.concatenate, zip(*found, strict=True)), most + 1)]
+            held = len(found[0][0])
+        done = q[dist <= sure]
+        if len(done):
+            certain[done] = True
+            still[done] = False
+            opened = asking()
+    none = np.zeros(0, np.int64)
+    q, t, dist = nearest(*map(np.concatenate, zip((none, none, none), *found, strict=True)), most + 1)
+    return q, t, dist, certain
+
+
+def neighbours(nodes: DataFrame, most: int, sure: int, least: float = ALIKE) -> DataFrame:
+    """(key, firsts, dists, more): for nodes (key, rep, n, fp, ask) that ask, file by file, up to `most` of the nearest nodes before them,
+    and whether there may be others."""
+
+    def file_them(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for lo in range(0, whole.num_rows, 2000):
+                b = whole.slice(lo, 2000)
+                fp = np.frombuffer(b"".join(b.column(3).to_pylist()), np.uint8).reshape(-1, 8 * WIDE)
+                times = np.where(np.asarray(b.column(2)) <= SMALL, 3 * BLOCKS, BLOCKS)
+                row = np.repeat(np.arange(b.num_rows), times)
+                block = np.arange(len(row)) - np.repeat(np.cumsum(times) - times, times)
+                out = b.take(pa.array(row))
+                yield pa.RecordBatch.from_arrays([pa.array(block * 256 + fp[row, block], pa.int64()), *out.columns], names=["file", *b.schema.names])
+
+    def join(cols: tuple[np.ndarray, ...]) -> pa.RecordBatch:
+        file, key, rep, n, codes, ask = cols
+        order = np.lexsort((gray_rank(codes[:, -2]), np.floor(np.log(n) * 8), file))
+        file, key, rep, n, codes, ask = (x[order] for x in (file, key, rep, n, codes, ask))
+        rank = np.empty(len(rep), np.int64)
+        rank[np.lexsort((key, rep))] = np.arange(len(rep))
+        # a key lies in many files of a batch: nodes of one file only are compared, so places tell them apart
+        q, t, dist, certain = near(codes, file, n, rank, ask, most, sure, least)
+        start = np.flatnonzero(np.r_[True, q[1:] != q[:-1]]) if len(q) else np.zeros(0, np.int64)
+        place = np.arange(len(q)) - np.repeat(start, np.diff(np.r_[start, len(q)]))
+        keep, whose = place < most, q[start]
+        more = certain[whose] | (np.diff(np.r_[start, len(q)]) > most)
+        ends = np.r_[0, np.cumsum(np.minimum(np.diff(np.r_[start, len(q)]), most))].astype(np.int32)
+        lists = [pa.ListArray.from_arrays(pa.array(ends), pa.array(x[keep])) for x in (key[t], dist)]
+        return pa.RecordBatch.from_arrays([pa.array(key[whose]), *lists, pa.array(more)], names=["key", "firsts", "dists", "more"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple[np.ndarray, ...]] = []
+        for b in batches:
+            codes = np.frombuffer(b"".join(b.column(4).to_pylist()), np.uint64).reshape(-1, WIDE)
+            held.append((*(np.asarray(b.column(i)) for i in range(4)), codes, b.column(5).to_numpy(zero_copy_only=False)))
+            if sum(len(x[0]) for x in held) < 50_000:
+                continue
+            cols = tuple(np.concatenate(x) for x in zip(*held, strict=True))
+            change = np.flatnonzero(cols[0][1:] != cols[0][:-1])
+            held = [cols]
+            if len(change):  # the last file may go on in the next batch
+                at = int(change[-1]) + 1
+                yield join(tuple(c[:at] for c in cols))
+                held = [tuple(c[at:] for c in cols)]
+        if held and sum(len(x[0]) for x in held):
+            yield join(tuple(np.concatenate(x) for x in zip(*held, strict=True)))
+
+    cols = ["key", "rep", "n", "fp", "ask"]
+    filed = nodes.select(*cols).mapInArrow(file_them, "file long, key long, rep long, n long, fp binary, ask boolean")
+    return filed.repartition("file").sortWithinPartitions("file").mapInArrow(run, "key long, firsts array<long>, dists array<long>, more boolean")
 
 
 def alike(pairs: DataFrame, sets: DataFrame, least: float = ALIKE) -> DataFrame:
@@ -309,19 +458,8 @@ def alike(pairs: DataFrame, sets: DataFrame, least: float = ALIKE) -> DataFrame:
     return map_arrow(pairs.join(own, "key").join(other, "first").select("key", "own", "other"), rows, "key long")
 
 
-def later_copies(docs: DataFrame, nodes: DataFrame, shingle: int = WORDS, least: float = ALIKE) -> DataFrame:
-    """(key): nodes (key, rep, bands) that have a near copy before them.
-
-    Nodes that share a band are compared with the first of it; those alike leave all bands, the first leaves its own, and
-    the rest goes on, with four times as many firsts each round, until no band has two nodes. So each node that goes is alike to an earlier one, no two of those that
-    stay share a band and are alike, and a group of near copies takes as many comparisons as it has members."""
-
-    def shared(df: DataFrame) -> DataFrame:
-        many = df.groupBy("band").agg(F.count("*").alias("n")).where("n > 1").select("band")
-        return materialise(df.join(many, "band", "left_semi"), "bands")
-
-    todo = shared(nodes.where("rep is not null").select("key", "rep", F.explode("bands").alias("band")))
-    some = materialise(todo.select("key", "rep").distinct(), "candidates")
+def sets_of(docs: DataFrame, some: DataFrame, shingle: int = WORDS) -> DataFrame:
+    """(key, hashes): the sets of the nodes (key, rep)."""
 
     def rows(cols: dict) -> Iterator[dict]:
         for lo, hi in blocks(cols["text"], 1 << 20):
@@ -332,17 +470,34 @@ def later_copies(docs: DataFrame, nodes: DataFrame, shingle: int = WORDS, least:
     sets = materialise(map_arrow(texts, rows, "rep long, key long, hashes binary").join(some, ["key", "rep"], "left_semi").select("key", "hashes"), "sets")
     if sets.count() > some.count():  # rows with equal ids and texts
         sets = materialise(sets.dropDuplicates(["key"]), "sets")
-    gone, firsts = None, 1
-    while gone is None or todo.limit(1).count():
-        place = F.row_number().over(Window.partitionBy("band").orderBy("rep", "key"))
-        first = todo.withColumn("place", place).where(F.col("place") <= firsts).select("band", F.col("rep").alias("first_rep"), F.col("key").alias("first"))
-        pairs = todo.join(first, "band").where(F.struct("rep", "key") > F.struct(F.col("first_rep").alias("rep"), F.col("first").alias("key")))
-        found = materialise(alike(pairs.select("key", "first").distinct(), sets, least), "alike")
-        gone = found if gone is None else gone.unionByName(found)
-        rest = todo.join(first.select("band", F.col("first").alias("key")), ["band", "key"], "left_anti")
-        todo = shared(rest.join(found, "key", "left_anti").select("key", "rep", "band"))
-        firsts *= 4
-    return gone.distinct()
+    return sets
+
+
+def later_copies(docs: DataFrame, nodes: DataFrame, shingle: int = WORDS, least: float = ALIKE) -> DataFrame:
+    """(key): nodes (key, rep, n, fp) that have a near copy before them.
+
+    Each node asks its files for nodes before it within the distance. Its nearest one is verified first, so a group of near
+    copies takes about as many comparisons as it has members; a node that isn't alike to that one is compared with the
+    others its files gave, and asks for more of them while there are any and none is alike."""
+    pool = nodes.where("rep is not null and n > 0").select("key", "rep", "n", "fp")
+    gone, asked, most = None, pool.withColumn("ask", F.lit(True)), 3
+    while True:
+        found = materialise(neighbours(asked, most, SURE if gone is None else -1, least), "near")
+        some = found.select("key").unionByName(found.select(F.explode("firsts").alias("key"))).distinct()
+        some = materialise(pool.join(some, "key", "left_semi").select("key", "rep"), "candidates")
+        sets = sets_of(docs, some, shingle)
+        one = found.groupBy("key").agg(F.min(F.struct(F.col("dists")[0].alias("dist"), F.col("firsts")[0].alias("first"))).alias("x")).select("key", "x.first")
+        one = materialise(one, "nearest")
+        by_one = materialise(alike(one, sets, least), "alike")
+        rest = found.join(by_one, "key", "left_anti")
+        others = rest.select("key", F.explode("firsts").alias("first")).distinct().join(one, ["key", "first"], "left_anti")
+        by_others = materialise(alike(others, sets, least), "alike")
+        gone = by_one.unionByName(by_others) if gone is None else gone.unionByName(by_one).unionByName(by_others)
+        more = rest.where("more").select("key").distinct().join(by_others, "key", "left_anti")
+        more = materialise(more.withColumn("ask", F.lit(True)), "asking")
+        if not more.limit(1).count():
+            return gone.distinct()
+        asked, most = pool.join(more, "key", "left").withColumn("ask", F.coalesce("ask", F.lit(False))), most * 16
 
 
 def keep_one(docs: DataFrame, shingle: int = WORDS, least: float = ALIKE) -> DataFrame:
@@ -350,7 +505,7 @@ def keep_one(docs: DataFrame, shingle: int = WORDS, least: float = ALIKE) -> Dat
     of docs. Of rows with equal ids those with different shingles are documents of their own; of equal ones the first text
     stays. Rows without an id stay: nothing tells which of them is first."""
     found = materialise(marks(docs, shingle), "marks")
-    nodes = materialise(found.groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands")), "nodes")
+    nodes = materialise(found.groupBy("key").agg(F.min("doc_id").alias("rep"), F.first("n").alias("n"), F.first("fp").alias("fp")), "nodes")
     stay = nodes.join(later_copies(docs, nodes, shingle, least), "key", "left_anti").where("rep is not null").select(F.col("rep").alias("doc_id"), "key")
     stay = materialise(stay, "stay")
     many = found.where("doc_id is not null").groupBy("doc_id").agg(F.count("*").alias("n")).where("n > 1").select("doc_id")
