@@ -21,7 +21,7 @@ distance are verified by their exact similarity.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
@@ -309,10 +309,11 @@ def nearest(q: np.ndarray, t: np.ndarray, dist: np.ndarray, most: int) -> tuple[
     return q[keep], t[keep], dist[keep]
 
 
-def near(codes: np.ndarray, file: np.ndarray, size: np.ndarray, rank: np.ndarray, ask: np.ndarray, most: int, sure: int, least: float = ALIKE, leaf: int = 32, fan: int = 8) -> tuple[np.ndarray, ...]:
-    """(q, t, dist): for each code that asks, up to `most` + 1 of the nearest codes of its file that are before it by rank
+def near(codes: np.ndarray, file: np.ndarray, size: np.ndarray, rank: np.ndarray, ask: np.ndarray, most: int, sure: int, least: float = ALIKE, pick: Callable | None = None, leaf: int = 32, fan: int = 8) -> tuple[np.ndarray, ...]:
+    """(q, t, dist, certain, met): for each code that asks, up to `most` + 1 of the nearest codes of its file that are before it by rank
     and near enough in bits and size. `codes` must be sorted by file, then by size, then by Gray rank. A code with one
-    before it within `sure` asks no more; the last result tells which did so."""
+    before it within `sure` asks no more: certain tells which did so, met which codes were near one that asked. `pick` tells
+    which of the pairs (q, t) count."""
     n = len(codes)
     tail, small = codes[:, -2:], size <= SMALL
     up = lambda f, x, by: f.reduceat(x, np.arange(0, len(x), by))
@@ -337,7 +338,7 @@ def near(codes: np.ndarray, file: np.ndarray, size: np.ndarray, rank: np.ndarray
     pad = lambda x, v: np.concatenate([x, np.full((over, *x.shape[1:]), v, x.dtype)]).reshape(-1, leaf, *x.shape[1:])
     p0, p1, f, sm = pad(tail[:, 0], 0), pad(tail[:, 1], 0), pad(file, -1), pad(small, False)
     found: list[tuple[np.ndarray, ...]] = []
-    held, certain, opened = 0, np.zeros(n, bool), asking()
+    held, certain, met, opened = 0, np.zeros(n, bool), np.zeros(n, bool), asking()
     stack, child = [(len(levels) - 1, np.zeros(1, np.int64), np.zeros(1, np.int64))], np.arange(fan)
     while stack:
         k, a, b = stack.pop()
@@ -371,8 +372,13 @@ def near(codes: np.ndarray, file: np.ndarray, size: np.ndarray, rank: np.ndarray
         q, t = q[keep], t[keep]
         dist = np.bitwise_count(codes[q] ^ codes[t]).sum(1, dtype=np.int64)
         keep = dist <= np.where(small[q] | small[t], APART_SMALL, APART)
-        found.append((q[keep], t[keep], dist[keep]))
-        held += int(keep.sum())
+        q, t, dist = q[keep], t[keep], dist[keep]
+        if pick is not None:
+            keep = pick(q, t)
+            q, t, dist = q[keep], t[keep], dist[keep]
+        met[t] = True
+        found.append((q, t, dist))
+        held += len(q)
         if held > 1 << 20:
             found = [nearest(*map(np.concatenate, zip(*found, strict=True)), most + 1)]
             held = len(found[0][0])
@@ -383,17 +389,36 @@ def near(codes: np.ndarray, file: np.ndarray, size: np.ndarray, rank: np.ndarray
             opened = asking()
     none = np.zeros(0, np.int64)
     q, t, dist = nearest(*map(np.concatenate, zip((none, none, none), *found, strict=True)), most + 1)
-    return q, t, dist, certain
+    return q, t, dist, certain, met
+
+
+def common(own: list[np.ndarray], size: np.ndarray, q: np.ndarray, t: np.ndarray, least: float = ALIKE) -> np.ndarray:
+    """Which pairs may be alike, by 32 bits of each hash: sets whose hashes fall together are taken for nearer than they are."""
+    out = np.zeros(len(q), bool)
+    order = np.argsort(q, kind="stable")
+    edges = np.flatnonzero(np.r_[True, q[order][1:] != q[order][:-1], True]) if len(q) else np.zeros(1, np.int64)
+    for lo, hi in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True):
+        for part in np.array_split(order[lo:hi], -(-(hi - lo) // 1000)):
+            mine, others = own[q[part[0]]], [own[x] for x in t[part].tolist()]
+            n = np.array([len(x) for x in others])
+            cat = np.concatenate(others)
+            hit = mine[np.minimum(np.searchsorted(mine, cat), len(mine) - 1)] == cat
+            a, b = size[q[part[0]]], size[t[part]]
+            both = np.add.reduceat(hit, np.cumsum(n) - n, dtype=np.int64) + (a - len(mine)) + (b - n)
+            out[part] = both + 1e-9 >= least * (a + b - both)
+    return out
 
 
 def neighbours(nodes: DataFrame, most: int, sure: int, least: float = ALIKE) -> DataFrame:
-    """(key, firsts, dists, more): for nodes (key, rep, n, fp, ask) that ask, file by file, up to `most` of the nearest nodes before them,
-    and whether there may be others."""
+    """(key, firsts, dists, certain, more): for nodes (key, rep, n, fp, ask, own) that ask, file by file, up to `most` of the nearest
+    nodes before them, and whether there are others; nodes near one that asks have a row without any. Where own is not
+    null (32 bits of each hash) a pair is compared by it too, in the first file that has both."""
 
     def file_them(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for lo in range(0, whole.num_rows, 2000):
-                b = whole.slice(lo, 2000)
+            step = 2000 if whole.column(5).null_count else 50  # each row is written many times, with its hashes
+            for lo in range(0, whole.num_rows, step):
+                b = whole.slice(lo, step)
                 fp = np.frombuffer(b"".join(b.column(3).to_pylist()), np.uint8).reshape(-1, 8 * WIDE)
                 times = np.where(np.asarray(b.column(2)) <= SMALL, 3 * BLOCKS, BLOCKS)
                 row = np.repeat(np.arange(b.num_rows), times)
@@ -402,27 +427,39 @@ def neighbours(nodes: DataFrame, most: int, sure: int, least: float = ALIKE) ->
                 yield pa.RecordBatch.from_arrays([pa.array(block * 256 + fp[row, block], pa.int64()), *out.columns], names=["file", *b.schema.names])
 
     def join(cols: tuple[np.ndarray, ...]) -> pa.RecordBatch:
-        file, key, rep, n, codes, ask = cols
+        file, key, rep, n, codes, ask, own = cols
         order = np.lexsort((gray_rank(codes[:, -2]), np.floor(np.log(n) * 8), file))
-        file, key, rep, n, codes, ask = (x[order] for x in (file, key, rep, n, codes, ask))
+        file, key, rep, n, codes, ask, own = (x[order] for x in (file, key, rep, n, codes, ask, own))
         rank = np.empty(len(rep), np.int64)
         rank[np.lexsort((key, rep))] = np.arange(len(rep))
+        octets = codes.view(np.uint8)
+
+        def pick(q: np.ndarray, t: np.ndarray) -> np.ndarray:
+            same = octets[q, : 3 * BLOCKS] == octets[t, : 3 * BLOCKS]
+            out = same.argmax(1) == file[q] // 256  # blocks beyond the first are shared only by small sets
+            out[out] = common(own, n, q[out], t[out], least)
+            return out
+
         # a key lies in many files of a batch: nodes of one file only are compared, so places tell them apart
-        q, t, dist, certain = near(codes, file, n, rank, ask, most, sure, least)
+        q, t, dist, certain, met = near(codes, file, n, rank, ask, most, sure, least, pick if len(own) and own[0] is not None else None)
         start = np.flatnonzero(np.r_[True, q[1:] != q[:-1]]) if len(q) else np.zeros(0, np.int64)
         place = np.arange(len(q)) - np.repeat(start, np.diff(np.r_[start, len(q)]))
-        keep, whose = place < most, q[start]
-        more = certain[whose] | (np.diff(np.r_[start, len(q)]) > most)
-        ends = np.r_[0, np.cumsum(np.minimum(np.diff(np.r_[start, len(q)]), most))].astype(np.int32)
+        keep, whose, found = place < most, q[start], np.diff(np.r_[start, len(q)])
+        met[whose] = False
+        alone = np.unique(key[met])
+        ends = np.r_[0, np.cumsum(np.minimum(found, most)), np.full(len(alone), int(keep.sum()))].astype(np.int32)
         lists = [pa.ListArray.from_arrays(pa.array(ends), pa.array(x[keep])) for x in (key[t], dist)]
-        return pa.RecordBatch.from_arrays([pa.array(key[whose]), *lists, pa.array(more)], names=["key", "firsts", "dists", "more"])
+        flags = [pa.array(np.r_[x, np.zeros(len(alone), bool)]) for x in (certain[whose], found > most)]
+        return pa.RecordBatch.from_arrays([pa.array(np.r_[key[whose], alone]), *lists, *flags], names=["key", "firsts", "dists", "certain", "more"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple[np.ndarray, ...]] = []
         for b in batches:
             codes = np.frombuffer(b"".join(b.column(4).to_pylist()), np.uint64).reshape(-1, WIDE)
-            held.append((*(np.asarray(b.column(i)) for i in range(4)), codes, b.column(5).to_numpy(zero_copy_only=False)))
-            if sum(len(x[0]) for x in held) < 50_000:
+            own = np.empty(len(codes), object)
+            own[:] = [None if x is None else np.frombuffer(x, np.uint32) for x in b.column(6).to_pylist()]
+            held.append((*(np.asarray(b.column(i)) for i in range(4)), codes, b.column(5).to_numpy(zero_copy_only=False), own))
+            if sum(len(x[0]) for x in held) < 50_000 and sum(x.nbytes for h in held for x in h[6] if x is not None) < 1 << 26:
                 continue
             cols = tuple(np.concatenate(x) for x in zip(*held, strict=True))
             change = np.flatnonzero(cols[0][1:] != cols[0][:-1])
@@ -434,9 +471,9 @@ def neighbours(nodes: DataFrame, most: int, sure: int, least: float = ALIKE) ->
         if held and sum(len(x[0]) for x in held):
             yield join(tuple(np.concatenate(x) for x in zip(*held, strict=True)))
 
-    cols = ["key", "rep", "n", "fp", "ask"]
-    filed = nodes.select(*cols).mapInArrow(file_them, "file long, key long, rep long, n long, fp binary, ask boolean")
-    return filed.repartition("file").sortWithinPartitions("file").mapInArrow(run, "key long, firsts array<long>, dists array<long>, more boolean")
+    cols = ["key", "rep", "n", "fp", "ask", "own"]
+    filed = nodes.select(*cols).mapInArrow(file_them, "file long, key long, rep long, n long, fp binary, ask boolean, own binary")
+    return filed.repartition("file").sortWithinPartitions("file").mapInArrow(run, "key long, firsts array<long>, dists array<long>, certain boolean, more boolean")
 
 
 def alike(pairs: DataFrame, sets: DataFrame, least: float = ALIKE) -> DataFrame:
@@ -476,28 +513,42 @@ def sets_of(docs: DataFrame, some: DataFrame, shingle: int = WORDS) -> DataFrame
 def later_copies(docs: DataFrame, nodes: DataFrame, shingle: int = WORDS, least: float = ALIKE) -> DataFrame:
     """(key): nodes (key, rep, n, fp) that have a near copy before them.
 
-    Each node asks its files for nodes before it within the distance. Its nearest one is verified first, so a group of near
-    copies takes about as many comparisons as it has members; a node that isn't alike to that one is compared with the
-    others its files gave, and asks for more of them while there are any and none is alike."""
+    Each node asks its files for nodes before it within the distance, and its nearest one is verified: a group of near copies
+    takes as many comparisons as it has members. Those not alike to that one ask again, among the nodes that were near any,
+    which bring their hashes along; the files compare them in place, so a crowd of variants that are not alike makes
+    no rows of pairs."""
     pool = nodes.where("rep is not null and n > 0").select("key", "rep", "n", "fp")
-    gone, asked, most = None, pool.withColumn("ask", F.lit(True)), 3
-    while True:
-        found = materialise(neighbours(asked, most, SURE if gone is None else -1, least), "near")
-        some = found.select("key").unionByName(found.select(F.explode("firsts").alias("key"))).distinct()
-        some = materialise(pool.join(some, "key", "left_semi").select("key", "rep"), "candidates")
-        sets = sets_of(docs, some, shingle)
-        one = found.groupBy("key").agg(F.min(F.struct(F.col("dists")[0].alias("dist"), F.col("firsts")[0].alias("first"))).alias("x")).select("key", "x.first")
-        one = materialise(one, "nearest")
-        by_one = materialise(alike(one, sets, least), "alike")
-        rest = found.join(by_one, "key", "left_anti")
-        others = rest.select("key", F.explode("firsts").alias("first")).distinct().join(one, ["key", "first"], "left_anti")
-        by_others = materialise(alike(others, sets, least), "alike")
-        gone = by_one.unionByName(by_others) if gone is None else gone.unionByName(by_one).unionByName(by_others)
-        more = rest.where("more").select("key").distinct().join(by_others, "key", "left_anti")
-        more = materialise(more.withColumn("ask", F.lit(True)), "asking")
-        if not more.limit(1).count():
-            return gone.distinct()
-        asked, most = pool.join(more, "key", "left").withColumn("ask", F.coalesce("ask", F.lit(False))), most * 16
+    near_any = materialise(neighbours(pool.withColumns({"ask": F.lit(True), "own": F.lit(None).cast("binary")}), 1, SURE, least), "near")
+    found = near_any.where("size(firsts) > 0")
+
+    def known(play: DataFrame) -> DataFrame:
+        return sets_of(docs, materialise(play.select("key", "rep"), "candidates"), shingle)
+
+    def one_each(found: DataFrame) -> DataFrame:
+        least_far = F.min(F.struct(F.col("dists")[0].alias("dist"), F.col("firsts")[0].alias("first")))
+        return materialise(found.groupBy("key").agg(least_far.alias("x")).select("key", "x.first"), "nearest")
+
+    play = pool.join(near_any.select("key").distinct(), "key", "left_semi")
+    sets = known(play)
+    gone = materialise(alike(one_each(found), sets, least), "alike")
+    asking = found.join(gone, "key", "left_anti")
+    if asking.where("certain").limit(1).count():  # it stopped asking, so not all that are near it are known
+        play, sets = pool, known(pool)
+
+    def short(cols: dict) -> Iterator[dict]:
+        yield {"key": cols["key"], "own": [np.unique(np.frombuffer(h, np.uint64).astype(np.uint32)).tobytes() for h in cols["hashes"]]}
+
+    asking, most = materialise(asking.select("key").distinct().withColumn("ask", F.lit(True)), "asking"), 1
+    while asking.limit(1).count():
+        asked = play.join(asking, "key", "left").withColumn("ask", F.coalesce("ask", F.lit(False)))
+        found = materialise(neighbours(asked.join(map_arrow(sets, short, "key long, own binary"), "key"), most, -1, least).where("size(firsts) > 0"), "near")
+        pairs = one_each(found) if most == 1 else found.select("key", F.explode("firsts").alias("first")).distinct()
+        also = materialise(alike(pairs, sets, least), "alike")
+        gone = gone.unionByName(also)
+        # others may be left where more than so many seemed alike by 32 bits of each hash and none was, or files differed
+        rest = found.join(also, "key", "left_anti").where(F.lit(most == 1) | F.col("more"))
+        asking, most = materialise(rest.select("key").distinct().withColumn("ask", F.lit(True)), "asking"), most * 16
+    return gone.distinct()
 
 
 def keep_one(docs: DataFrame, shingle: int = WORDS, least: float = ALIKE) -> DataFrame:
