@@ -3,8 +3,10 @@
 import hashlib
 import math
 import re
+import tracemalloc
 import unicodedata
 import zlib
+from pathlib import Path
 
 import numpy as np
 import pytest
@@ -12,6 +14,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from skewjoin.llm import lang_cnn, mix_score, packing, pii, token_trie
+from skewjoin.llm.common import materialise
 
 
 def by_id(df):
@@ -156,6 +159,28 @@ def test_model_is_a_distribution_and_learns():
     assert model.scores([text])[0] == pytest.approx(model.scores([text], limit=3000)[0], abs=1e-5)
 
 
+def test_scoring_memory_and_crowded_places(monkeypatch):
+    rng = np.random.default_rng(0)
+    texts = [rng.integers(97, 123, 4000).astype(np.uint8).tobytes() for _ in range(600)]
+    _, model = learnt(texts[:3])
+    tracemalloc.start()
+    want = model.scores(texts)
+    peak = tracemalloc.get_traced_memory()[1] + model.met.nbytes + model.met_logs.nbytes
+    tracemalloc.stop()
+    assert peak < 110e6  # 2.4 million windows, nearly all distinct
+    monkeypatch.setattr(mix_score, "REMEMBERED", 3)  # eight places for all windows
+    _, small = learnt(texts[:3])
+    assert small.scores(texts[:5] + texts[:5]) == want[:5] * 2 and len(small.met) == 8
+
+
+def test_scoring_leaves_no_windows_behind(make, odd, monkeypatch):
+    written = []
+    monkeypatch.setattr(mix_score, "materialise", lambda df, name: written.append((name, materialise(df, name))) or written[-1][1])
+    assert mix_score.score(make(odd), frequent=5).count() == len(odd)
+    left = {name: Path(df._written_at.removeprefix("file:")).exists() for name, df in written}
+    assert not left["gathered"] and not left["parts"] and left["scored"]
+
+
 def brute_model(texts, mixer, data):
     """log10 probability of `data`, bit by bit from dictionaries of hashed contexts, with the weights of the gains kept online."""
     seen = {}
