@@ -22,6 +22,7 @@ distance are verified by their exact similarity.
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -263,6 +264,8 @@ WIDE, BLOCKS, SMALL = 16, 32, 6
 #: Differing bits at most, in all (of such a pair 155 with deviation 11.5) and in the last two words (19.4 with deviation 4.1),
 #: of small sets (192 and 12.5; 24 and 4.4); and in all where similarity is certain but for a few.
 APART, APART_LAST, APART_SMALL, APART_SMALL_LAST, SURE = 205, 38, 245, 46, 110
+#: Bytes of a row under one block, without hashes, and what a pass may exchange however small the texts are.
+FILED, ROOM = 176, 1 << 27
 _TURN = np.random.default_rng(SEED).integers(0, 1 << 64, WIDE, np.uint64) | np.uint64(1)
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
@@ -409,12 +412,21 @@ def common(own: list[np.ndarray], size: np.ndarray, q: np.ndarray, t: np.ndarray
     return out
 
 
-def neighbours(nodes: DataFrame, most: int, sure: int, least: float = ALIKE) -> DataFrame:
+def filings(nodes: DataFrame, words: int) -> int:
+    """In how many passes the blocks of nodes (n, own) are filed: each exchanges some two bytes for each of the `words` shingles of
+    all nodes, a third of their text or so, or ROOM."""
+    times = F.when(F.col("n") <= SMALL, 3 * BLOCKS).otherwise(BLOCKS)
+    whole = nodes.agg(F.sum(times * (FILED + F.coalesce(F.octet_length("own"), F.lit(0))))).first()[0] or 0
+    return min(BLOCKS, max(1, -(-whole // max(ROOM, 2 * words))))
+
+
+def neighbours(nodes: DataFrame, most: int, sure: int, least: float = ALIKE, passes: int = 1) -> DataFrame:
     """(key, firsts, dists, certain, more): for nodes (key, rep, n, fp, ask, own) that ask, file by file, up to `most` of the nearest
     nodes before them, and whether there are others; nodes near one that asks have a row without any. Where own is not
-    null (32 bits of each hash) a pair is compared by it too, in the first file that has both."""
+    null (32 bits of each hash) a pair is compared by it too, in the first file that has both. The blocks are filed in passes,
+    one after the other, and written, so that only one pass's files lie on disk at a time."""
 
-    def file_them(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def file_them(batches: Iterator[pa.RecordBatch], now: int) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             step = 2000 if whole.column(5).null_count else 50  # each row is written many times, with its hashes
             for lo in range(0, whole.num_rows, step):
@@ -423,6 +435,7 @@ def neighbours(nodes: DataFrame, most: int, sure: int, least: float = ALIKE) ->
                 times = np.where(np.asarray(b.column(2)) <= SMALL, 3 * BLOCKS, BLOCKS)
                 row = np.repeat(np.arange(b.num_rows), times)
                 block = np.arange(len(row)) - np.repeat(np.cumsum(times) - times, times)
+                row, block = row[block % passes == now], block[block % passes == now]
                 out = b.take(pa.array(row))
                 yield pa.RecordBatch.from_arrays([pa.array(block * 256 + fp[row, block], pa.int64()), *out.columns], names=["file", *b.schema.names])
 
@@ -471,9 +484,12 @@ def neighbours(nodes: DataFrame, most: int, sure: int, least: float = ALIKE) ->
         if held and sum(len(x[0]) for x in held):
             yield join(tuple(np.concatenate(x) for x in zip(*held, strict=True)))
 
-    cols = ["key", "rep", "n", "fp", "ask", "own"]
-    filed = nodes.select(*cols).mapInArrow(file_them, "file long, key long, rep long, n long, fp binary, ask boolean, own binary")
-    return filed.repartition("file").sortWithinPartitions("file").mapInArrow(run, "key long, firsts array<long>, dists array<long>, certain boolean, more boolean")
+    def one(now: int) -> DataFrame:
+        filed = nodes.select("key", "rep", "n", "fp", "ask", "own").mapInArrow(lambda batches: file_them(batches, now), "file long, key long, rep long, n long, fp binary, ask boolean, own binary")
+        joined = filed.repartition("file").sortWithinPartitions("file").mapInArrow(run, "key long, firsts array<long>, dists array<long>, certain boolean, more boolean")
+        return materialise(joined, "near")
+
+    return reduce(DataFrame.unionByName, [one(now) for now in range(passes)])
 
 
 def alike(pairs: DataFrame, sets: DataFrame, least: float = ALIKE) -> DataFrame:
@@ -518,7 +534,9 @@ def later_copies(docs: DataFrame, nodes: DataFrame, shingle: int = WORDS, least:
     which bring their hashes along; the files compare them in place, so a crowd of variants that are not alike makes
     no rows of pairs."""
     pool = nodes.where("rep is not null and n > 0").select("key", "rep", "n", "fp")
-    near_any = materialise(neighbours(pool.withColumns({"ask": F.lit(True), "own": F.lit(None).cast("binary")}), 1, SURE, least), "near")
+    words = nodes.agg(F.sum("n")).first()[0] or 0
+    first = pool.withColumns({"ask": F.lit(True), "own": F.lit(None).cast("binary")})
+    near_any = neighbours(first, 1, SURE, least, filings(first, words))
     found = near_any.where("size(firsts) > 0")
 
     def known(play: DataFrame) -> DataFrame:
@@ -541,7 +559,8 @@ def later_copies(docs: DataFrame, nodes: DataFrame, shingle: int = WORDS, least:
     asking, most = materialise(asking.select("key").distinct().withColumn("ask", F.lit(True)), "asking"), 1
     while asking.limit(1).count():
         asked = play.join(asking, "key", "left").withColumn("ask", F.coalesce("ask", F.lit(False)))
-        found = materialise(neighbours(asked.join(map_arrow(sets, short, "key long, own binary"), "key"), most, -1, least).where("size(firsts) > 0"), "near")
+        asked = materialise(asked.join(map_arrow(sets, short, "key long, own binary"), "key"), "asked")
+        found = neighbours(asked, most, -1, least, filings(asked, words)).where("size(firsts) > 0")
         pairs = one_each(found) if most == 1 else found.select("key", F.explode("firsts").alias("first")).distinct()
         also = materialise(alike(pairs, sets, least), "alike")
         gone = gone.unionByName(also)
