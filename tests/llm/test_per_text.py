@@ -9,6 +9,7 @@ import zlib
 from pathlib import Path
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -173,6 +174,73 @@ def test_scoring_memory_and_crowded_places(monkeypatch):
     assert small.scores(texts[:5] + texts[:5]) == want[:5] * 2 and len(small.met) == 8
 
 
+class Plan:
+    """Stands for a table: hands back the function that its rows would go through."""
+
+    def __getattr__(self, name):
+        return (lambda run, schema: run) if name == "mapInArrow" else lambda *a: self
+
+
+def peak_of(batches):
+    """Rows of all batches, and the most MB that making them took."""
+    tracemalloc.start()
+    got = [r for b in batches for r in b.to_pylist()]
+    peak = tracemalloc.get_traced_memory()[1] / 1e6
+    tracemalloc.stop()
+    return got, peak
+
+
+def test_gathering_and_merging_memory():
+    """1.4 million windows, nearly all distinct, gathered by a task and merged as one part."""
+    rng = np.random.default_rng(1)
+    texts = [rng.integers(97, 123, 7000).astype(np.uint8).tobytes() for _ in range(200)]
+    rows, peak = peak_of(mix_score.gather(Plan(), 3)(iter([pa.record_batch([pa.array([t.decode() for t in texts])], ["text"])])))
+    assert peak < 100
+    sent = [r for r in rows if r["payload"]] * 2
+    sent = [pa.record_batch([pa.array([0], pa.int32()), pa.array([r["payload"]])], ["part", "payload"]) for r in sent]
+    rows, peak = peak_of(mix_score.merge(Plan())(iter(sent)))
+    assert peak < 125
+    k, n = np.unique(mix_score.windows(texts)[0], return_counts=True)
+    got = [mix_score.unpack_windows(r["payload"]) for r in rows if r["ord"] == 0]
+    at = np.argsort(np.concatenate([g[0] for g in got]))
+    assert (np.concatenate([g[0] for g in got])[at] == k).all() and (np.concatenate([g[1] for g in got])[at] == 2 * n).all()
+    for o, bits in mix_score.ORDERS[::5]:
+        table, node = np.zeros(2 << bits, np.int64), np.ones(len(k), np.intp)
+        for i in range(8):
+            bit = (k >> np.uint64(7 - i) & np.uint64(1)).astype(np.intp)
+            np.add.at(table, 2 * (mix_score.context(k, o, bits) ^ node) + bit, 2 * n)
+            node = 2 * node + bit
+        for r in rows:
+            if r["ord"] == o:
+                own = slice(r["block"] * (2 << mix_score.BLOCK_BITS), (r["block"] + 1) * (2 << mix_score.BLOCK_BITS))
+                assert (mix_score.unsqueeze(r["payload"]) == table[own]).all()
+                table[own] = 0
+        assert not table.any()
+
+
+def test_scoring_sends_small_batches(make, odd, spark, monkeypatch):
+    """Rows of a few hundred KB travel some MB at a time, not by Spark's 64; its setting stays as it was."""
+    name, sizes = "spark.sql.execution.arrow.maxBytesPerBatch", []
+    before = spark.conf.get(name)
+    monkeypatch.setattr(mix_score, "materialise", lambda df, to: sizes.append(int(spark.conf.get(name).rstrip("b"))) or materialise(df, to))
+    assert mix_score.score(make(odd)).count() == len(odd)
+    assert len(sizes) == 4 and max(sizes) <= 4 << 20 and spark.conf.get(name) == before
+
+
+def test_counts_are_not_held_twice():
+    """A worker's packed counts go while it opens them, the opened ones while its model is made; the model is the same."""
+    texts = [b"the cat sat on the mat. " * 30]
+    k, n = np.unique(mix_score.windows(texts)[0], return_counts=True)
+    o, bits = mix_score.ORDERS[-1]
+    c = mix_score.coded(mix_score.counts(k, n, o, bits))
+    packed = [(o, i, zlib.compress(c[i * (2 << mix_score.BLOCK_BITS) : (i + 1) * (2 << mix_score.BLOCK_BITS)].tobytes(), 1)) for i in range(1 << bits - mix_score.BLOCK_BITS)]
+    closed, opened = mix_score.Tables(list(packed)), mix_score.Tables(list(packed))
+    assert opened.open()[o].any() and not opened.packed
+    a, b = (mix_score.Model(t, mix_score.Mixer()) for t in (closed, opened))
+    assert all((a.state[o] == b.state[o]).all() for o, _ in mix_score.ORDERS) and a.state[o].std() > 0
+    assert not closed.packed and not opened.opened
+
+
 def test_scoring_leaves_no_windows_behind(make, odd, monkeypatch):
     written = []
     monkeypatch.setattr(mix_score, "materialise", lambda df, name: written.append((name, materialise(df, name))) or written[-1][1])
