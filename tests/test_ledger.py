@@ -2,6 +2,7 @@
 
 import pytest
 
+from pyspark.sql import functions as F
 from skewjoin.functions import ledger as lg
 from skewjoin.model import Cluster
 from skewjoin.plans import skew
@@ -69,6 +70,18 @@ def test_workload_sizes(spark, sf):
     assert w.inputs(spark, sf, "linear1")[1].count() <= n
 
 
+@pytest.mark.parametrize("placement", w.PLACEMENTS)
+def test_homes_of_large_row_numbers(spark, placement):
+    """As in SQL, also where products exceed the whole numbers that a double holds."""
+    import duckdb
+
+    lo, hi, total = 36_000_000, 36_200_000, 40_000_000
+    df = spark.range(lo, hi).select(F.col("id").alias("i"), F.lit(lo - 5).cast("long").alias("lo"), F.lit(7).cast("long").alias("key"), F.lit(9).cast("long").alias("pos"), F.lit(total).cast("long").alias("total"))
+    got = df.groupBy(w.home(placement, 8).alias("node")).agg(F.count("*"), F.sum("i"), F.sum(F.col("i") % 10007 * (F.col("i") % 97))).collect()
+    sql = f"select {w.home_sql(placement, 8)} as node, count(*), sum(i), sum(i % 10007 * (i % 97)) from (select range as i, {lo - 5} as lo, 7 as key, 9 as pos, {total} as total from range({lo}, {hi})) group by 1"
+    assert sorted(map(tuple, got)) == sorted(duckdb.sql(sql).fetchall())
+
+
 def test_sketch_bounds_counts(spark, sf):
     s = w.inputs(spark, sf, "zipf14")[1]
     exact = {(r["node"], r["k"]): r["c"] for r in lg.local_counts(s).collect()}
