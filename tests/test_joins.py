@@ -134,6 +134,16 @@ def test_equal_rows_use_all_salts(spark):
         assert f(r, s, spec(), CL).count() == 100_000
 
 
+def test_copies_are_not_broadcast(sides):
+    """Copies of r are taken for no more than r, so a broadcast of them may not fit: they are exchanged."""
+    joins = (J.salt_join, lambda *a: J.double_skew_join(*a, 0, 3), lambda r, s, sp, cl: J.hybrid_duplication_join(r, s, sp, J.Cluster(3, broadcast_limit=0), 3))
+    for f in joins:
+        plan = f(*sides, spec(), CL)._jdf.queryExecution().optimizedPlan().toString()
+        explodes = plan.count("Generate explode")
+        assert explodes and plan.count("leftHint=(strategy=merge)") == explodes
+    assert "Broadcast" not in J.salt_join(*sides, spec(), CL)._jdf.queryExecution().executedPlan().toString()
+
+
 def test_no_match_answers_are_sent(sides):
     """The query form answers every request, the retrieval form only those with a match."""
     r, s = sides
