@@ -64,6 +64,32 @@ def test_double_skew_and_residual_and_count(sides):
     assert rows(J.semijoin_reduction(*sides, spec(), CL)) == want
 
 
+def test_double_skew_counts(spark, sides):
+    """Matches by key are those of the rows, whichever keys are hot; rows of a key hot on both sides are never paired."""
+    r, s = sides
+    want = Counter(x["a"] for x in native_join(*sides, spec(), CL).collect())
+    some = skew.local_counts_sampled(s, "b", CL, 0.3)
+    for t_r, t_s, kw in ((0, 3, {}), (1, 1, {}), (0, 0, {}), (99, 99, {}), (0, 2, {"skew": some}), (0, 0, {"cl": J.Cluster(3, broadcast_limit=0)})):
+        got = J.double_skew_counts(r, s, spec(), kw.pop("cl", CL), t_r, t_s, **kw).collect()
+        assert {x["a"]: x["matches"] for x in got} == want and len(got) == len(want)
+    wide = spark.range(300_000).select(F.pmod("id", F.lit(3)).cast("int").alias("node"), F.lit(7).cast("long").alias("b"), F.col("id").alias("sv"))
+    many = wide.select(F.col("b").alias("a"), F.lit("x").alias("rv"))
+    assert J.double_skew_counts(many, wide, spec(), CL, 1, 16).collect() == [(7, 90_000_000_000)]
+    assert J.double_skew_counts(r.limit(0), s, spec(), CL, 1, 1).count() == 0
+    with pytest.raises(ValueError):
+        J.double_skew_counts(r, s, spec("left"), CL, 1, 1)
+
+
+def test_query_of_two_skewed_sides_counts(spark, monkeypatch):
+    """The registered queries make no row for each pair: a key of a million rows meets its 15,625 others by counts."""
+    from skewjoin.queries import joins
+
+    one = spark.range(1_000_000).select(F.pmod("id", F.lit(8)).cast("int").alias("node"), F.lit(7).cast("long").alias("k"), F.col("id").alias("s_v"))
+    monkeypatch.setattr(joins.w, "inputs", lambda *a: (None, one))
+    df = joins.double_zipf(spark, "", "zipf14")
+    assert df.collect() == [(7, 15_625_000_000)] and df.dtypes == [("k", "bigint"), ("n", "bigint")]
+
+
 def test_empty_sides(spark, sides):
     r, s = sides
     for how in ("inner", "full", "right_anti"):
