@@ -80,6 +80,29 @@ def test_double_skew_counts(spark, sides):
         J.double_skew_counts(r, s, spec("left"), CL, 1, 1)
 
 
+def test_double_skew_counts_reads_each_side_once(spark, sides):
+    """No side is scanned again for its cool rows, and nothing is written on the way."""
+    import os
+
+    root = spark.sparkContext.getConf().get("spark.checkpoint.dir").removeprefix("file://")
+    before = set(os.listdir(root))
+    df = J.double_skew_counts(*sides, spec(), CL, 1, 1)
+    assert df._jdf.queryExecution().optimizedPlan().toString().count("InMemoryRelation") == 2
+    assert df.count() and set(os.listdir(root)) == before
+
+
+def test_derived_facts_are_made_by_several_tasks(spark, sf):
+    """The frequency plan lies in one partition, a fact made from it does not: its chunks are dealt by row number."""
+    from skewjoin.plans import workloads as w
+
+    for kind, placement in (("zipf:1", "even"), ("zipf:1.4", "range"), ("linear1", "even")):
+        fact = w.skewed_fact(spark, sf, kind, placement, 7, 500)
+        tasks = fact.groupBy(F.spark_partition_id().alias("p")).agg(F.count("*").alias("c"), F.sum("s_v").alias("v")).collect()
+        n = sum(x["c"] for x in tasks)
+        assert len(tasks) == 4 and max(x["c"] for x in tasks) < n / 2
+        assert sum(x["v"] for x in tasks) == n * (n - 1) // 2 and fact.select("s_v").distinct().count() == n
+
+
 def test_query_of_two_skewed_sides_counts(spark, monkeypatch):
     """The registered queries make no row for each pair: a key of a million rows meets its 15,625 others by counts."""
     from skewjoin.queries import joins
